@@ -6,7 +6,14 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from sampleforge.llm.digest import with_neighbours
+from sampleforge.llm.license_scan import license_scan
 from sampleforge.llm.minhash_forest import Forest, near_duplicates
+from sampleforge.llm.packing import pack
+from sampleforge.llm.secret_scan import RULES, secret_digest
+from sampleforge.llm.tiling import contaminated
+from sampleforge.llm.toxicity import toxicity
+from sampleforge.llm.url_filter import filter_urls
 
 
 def documents(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -34,9 +41,78 @@ FROM w JOIN m ON m.a = w.doc_id LEFT JOIN n ON n.doc_id = w.doc_id
 """
 
 
+
+def op2_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return license_scan(documents(spark, sf_dir))
+
+
+def op4_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secret_digest(documents(spark, sf_dir))
+
+
+def _op4_sql() -> str:
+    """Per rule: pieces between the matches and the matches give every place."""
+    parts = []
+    for i, r in enumerate(RULES):
+        p = r.pattern.replace("'", "''")
+        parts.append(f"""SELECT row, {i} AS ord, '{r.kind}' AS kind, unnest(list_transform(range(1, len(m) + 1), lambda i: {{'s': list_sum(list_transform(g[1:i], lambda x: length(x))) + coalesce(list_sum(list_transform(m[1:i-1], lambda x: length(x))), 0),
+  'n': length(m[i]), 'k': length(q[i])}})) AS x
+  FROM (SELECT row, regexp_split_to_array(text, '{p}') AS g, regexp_extract_all(text, '{p}') AS m, regexp_extract_all(text, '{p}', {r.group}) AS q FROM d WHERE regexp_matches(text, '{p}'))""")
+    least = " ".join(f"WHEN {i} THEN {r.least}" for i, r in enumerate(RULES))
+    return f"""
+WITH d AS (SELECT row_number() OVER () AS row, doc_id, coalesce(text, '') AS text FROM documents),
+x AS ({' UNION ALL '.join(parts)}),
+s AS (SELECT row, ord, kind, x.s::BIGINT AS s, (x.s + x.n)::BIGINT AS e FROM x WHERE x.k >= CASE ord {least} END),
+a AS (SELECT row, count(*) FILTER (ord = 0) AS n0, count(*) FILTER (ord = 1) AS n1, count(*) FILTER (ord = 2) AS n2,
+  string_agg(kind || ':' || s || ':' || e, ',' ORDER BY s, ord) FILTER (ord < 3) AS b, string_agg(kind || ':' || s || ':' || e, ',' ORDER BY s, ord) AS t FROM s GROUP BY row)
+SELECT doc_id, coalesce(n0, 0)::BIGINT AS n_assign, coalesce(n1, 0)::BIGINT AS n_access, coalesce(n2, 0)::BIGINT AS n_hex, sha256(coalesce(b, '')) AS base_sha256, coalesce(t, '') AS spans
+FROM d LEFT JOIN a USING (row)
+"""
+
+
+def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return contaminated(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
+
+
+def op7_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pack(documents(spark, sf_dir))
+
+
+def op8_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return with_neighbours(documents(spark, sf_dir))
+
+
+# The rules of the contract (host, path start, verdict), and listed hosts of unwanted kinds.
+URL_RULES = [("com", "/", "allow"), ("example.com", "/en/", "block"), ("www.example.com", "/en/", "allow"), ("net", "/es/", "block"), ("net", "/fr/", "block")]
+URL_LIST = [f"{name}.example.{top}" for name in ("ads-track", "adult-x", "casino-win", "cheap-pills", "free-bets", "spam-farm") for top in ("com", "net", "org")]
+
+
+def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rules = spark.createDataFrame(URL_RULES, "host string, path string, verdict string")
+    listed = spark.createDataFrame([(h, "") for h in URL_LIST], "host string, path string")
+    return filter_urls(spark.read.parquet(f"{sf_dir}/pages.parquet"), rules, listed)
+
+
+OP9_SQL = f"""
+WITH u AS (SELECT row_number() OVER () AS row, page_id,
+  translate(coalesce(regexp_extract(url, '(?s)^.*?://([^/?#]*)', 1), ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS host,
+  coalesce(regexp_extract(url, '(?s)^.*?://[^/?#]*([^?#]*)', 1), '') AS path FROM pages),
+r(rh, rp, v) AS (VALUES {", ".join(str(x) for x in URL_RULES)}),
+l(lh) AS (VALUES {", ".join(f"('{h}')" for h in URL_LIST)}),
+f AS (SELECT row, arg_max(rh || rp, length(rh || rp)) AS rule, arg_max(v, length(rh || rp)) AS v FROM u JOIN r ON (host = rh OR ends_with(host, '.' || rh)) AND starts_with(path, rp) GROUP BY row)
+SELECT page_id, host, path, rule, coalesce(v, CASE WHEN EXISTS (SELECT 1 FROM l WHERE host = lh OR ends_with(host, '.' || lh)) THEN 'block' ELSE 'allow' END) AS verdict
+FROM u LEFT JOIN f USING (row)
+"""
+
+
+def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/labels.parquet"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {"op1_near_duplicates": op1_near_duplicates}
+    own = (op1_near_duplicates, op2_license_scan, op4_secret_scan, op5_decontamination, op7_best_fit_packing, op8_fingerprints, op9_url_filter, op10_toxicity)
+    return {f.__name__: f for f in own}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_near_duplicates": OP1_SQL}
+    return {"op1_near_duplicates": OP1_SQL, "op4_secret_scan": _op4_sql(), "op9_url_filter": OP9_SQL}
