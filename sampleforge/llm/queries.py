@@ -5,7 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
+from sampleforge.llm import ppm
 from sampleforge.llm.digest import with_neighbours
 from sampleforge.llm.license_scan import license_scan
 from sampleforge.llm.minhash_forest import Forest, near_duplicates
@@ -46,6 +48,10 @@ def op2_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return license_scan(documents(spark, sf_dir))
 
 
+def op3_ppm_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return ppm.score(documents(spark, sf_dir), F.crc32(F.col("doc_id").cast("string").cast("binary")) % 10 == 0)
+
+
 def op4_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secret_digest(documents(spark, sf_dir))
 
@@ -110,7 +116,7 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = (op1_near_duplicates, op2_license_scan, op4_secret_scan, op5_decontamination, op7_best_fit_packing, op8_fingerprints, op9_url_filter, op10_toxicity)
+    own = (op1_near_duplicates, op2_license_scan, op3_ppm_scores, op4_secret_scan, op5_decontamination, op7_best_fit_packing, op8_fingerprints, op9_url_filter, op10_toxicity)
     return {f.__name__: f for f in own}
 
 
