@@ -7,8 +7,9 @@ that order documents that share a long prefix are neighbours.  Work goes in thre
    next in the order when they share at least ``base`` minima, and confirm on full shingle sets;
 2. contract the confirmed links to components;
 3. in each region (documents that share ``base`` minima of a tree) that still holds several components, compare across the
-   components.  A region above ``crowd`` documents is split at greater depth until it is small; what is still crowded at full
-   depth is compared in full, all documents outside its largest component against the rest.
+   components. Small regions list their pairs. Crowded ones are compared in blocks of bounded size, every document outside
+   the region's largest component with all others, on full sets. A region above ``split`` documents is first split at
+   greater depth, each part on its own, until it is smaller or the key ends.
 
 Equal word sequences are one node from the start, so copies never meet in pairs.  At similarity 0.85 a pair shares three
 minima in none of 16 trees with probability (1 - 0.85**3)**16 = 2.5e-7; in step 3 a second filter on the signature passes a
@@ -24,6 +25,7 @@ from __future__ import annotations
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
@@ -40,7 +42,9 @@ class Forest:
     trees: int = 20
     depth: int = 6  # minima in a tree's key
     base: int = 3  # minima that neighbours must share
-    crowd: int = 64  # documents of a region that may be compared freely
+    crowd: int = 16  # documents of a region up to which pairs are listed
+    split: int = 4096  # documents of a region above which it is split at greater depth
+    block: int = 512  # documents of one side of a block
     seed: int = 20240229
     broadcast_ids: int = 1_000_000  # ids broadcast at most (8 bytes each)
 
@@ -153,28 +157,82 @@ def _prefix(depth: int):
     return F.xxhash64("tree", F.substring("key", 1, 4 * depth))
 
 
-def _across(members: DataFrame, how: Forest, scratch: Scratch) -> DataFrame:
-    """Pairs (a, b) of different components that share a region, each region at the depth where it is small."""
-    out, rest = None, members
+def _regions(members: DataFrame, how: Forest, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
+    """(region, n, node, comp) of regions that hold several components: those for pairs, and those for blocks."""
+    few, many, rest = None, None, members
     for depth in range(how.base, how.depth + 1):
         at = rest.withColumn("region", _prefix(depth))
         stat = at.groupBy("region").agg(F.count("*").alias("n"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi")
-        placed = at.join(stat.select("region", "n"), "region")
-        last = depth == how.depth
-        few = placed.where(F.col("n") <= how.crowd) if not last else placed
-        one = few.select("region", F.col("node").alias("a"), F.col("comp").alias("ca"))
-        two = few.select("region", F.col("node").alias("b"), F.col("comp").alias("cb"))
-        if last:  # crowded at full depth: only documents outside the largest component are compared, with all others
-            size = few.groupBy("region", "comp").agg(F.count("*").alias("m"))
-            main = size.groupBy("region").agg(F.max(F.struct("m", "comp")).alias("top")).select("region", F.col("top.comp").alias("main"))
-            one = one.join(main, "region").where("ca <> main").drop("main")
-        met = one.join(two, "region").where("ca <> cb" if last else "ca < cb").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).where("a < b")
-        out = met if out is None else out.unionByName(met)
-        if not last:
-            rest = scratch.write(placed.where(F.col("n") > how.crowd).select("tree", "key", "node", "comp"), "crowded")
-            if rest.isEmpty():
-                break
-    return out.distinct()
+        placed = scratch.write(at.join(stat.select("region", "n"), "region"), "regions")
+        most = 2**62 if depth == how.depth else how.split
+        own = [placed.where(c).select("region", "n", "node", "comp") for c in (F.col("n") <= how.crowd, (F.col("n") > how.crowd) & (F.col("n") <= most))]
+        few, many = own if few is None else [x.unionByName(y) for x, y in zip((few, many), own, strict=True)]
+        rest = placed.where(F.col("n") > most).select("tree", "key", "node", "comp")
+        if depth < how.depth and rest.isEmpty():
+            break
+    return few, many
+
+
+def _pairs(few: DataFrame) -> DataFrame:
+    """Pairs (a, b) of different components within small regions."""
+    one, two = (few.select("region", F.col("node").alias(x), F.col("comp").alias(f"c{x}")) for x in "ab")
+    return one.join(two, "region").where("ca < cb").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+
+
+def _blocks(many: DataFrame, docs: DataFrame, how: Forest) -> DataFrame:
+    """Links (u, v) in crowded regions: documents outside the largest component against all, block by block, on full sets.
+
+    A block compares at most about `block` documents with as many; common shingles are counted by one matrix product, and
+    only links that tie components together leave it.
+    """
+    size = many.groupBy("region", "comp").agg(F.count("*").alias("m"), F.max("n").alias("n"))
+    main = size.groupBy("region").agg(F.max(F.struct("m", "comp")).alias("top"), F.max("n").alias("n"))
+    main = main.select("region", F.col("top.comp").alias("main"), F.ceil((F.col("n") - F.col("top.m")) / how.block).alias("qa"), F.ceil(F.col("n") / how.block).alias("qs"))
+    placed = many.select("region", "node", "comp").join(main, "region").withColumn("h", F.xxhash64("node", F.lit(5)))
+    stands = placed.select("region", "node", "comp", F.lit(False).alias("asks"), F.explode(F.expr("sequence(0, qa - 1)")).alias("x"), F.pmod("h", F.col("qs")).alias("y"))
+    asks = placed.where("comp <> main").select("region", "node", "comp", F.lit(True).alias("asks"), F.pmod("h", F.col("qa")).alias("x"), F.explode(F.expr("sequence(0, qs - 1)")).alias("y"))
+    rows = stands.unionByName(asks)
+    ids = many.select("node").distinct()
+    named = docs.select(F.col("doc_id").cast("long").alias("node"), F.col("text").cast("string"))
+    texts = narrow_semi(named, ids, "node", how.broadcast_ids).groupBy("node").agg(F.first("text").alias("text"))
+
+    def run(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values(["node", "asks"])
+        sets: dict[int, np.ndarray] = {}
+        for node, text in zip(pdf["node"].tolist(), pdf["text"].tolist(), strict=True):
+            if node not in sets:
+                sets[node] = shingle_set(text, how.width)
+        names, asked = pdf["node"].to_numpy(), pdf["asks"].to_numpy()
+        a, s = names[asked], names[~asked]
+        if not len(a) or not len(s):
+            return pd.DataFrame({"u": [], "v": []})
+        vocabulary, count = np.unique(np.concatenate(list(sets.values())), return_counts=True)
+        vocabulary = vocabulary[count > 1]  # what one document alone has is in no intersection
+        inter = np.zeros((len(a), len(s)), np.float32)
+        for k in range(0, len(vocabulary), 4096):
+            part = vocabulary[k : k + 4096]
+            left, right = (np.stack([np.isin(part, sets[x], assume_unique=True) for x in side]).astype(np.float32) for side in (a, s))
+            inter += left @ right.T
+        na, ns = (np.array([len(sets[x]) for x in side], np.float64) for side in (a, s))
+        inter = inter.astype(np.float64)
+        near = (inter > 0) & (100 * inter >= how.percent * (na[:, None] + ns[None, :] - inter))
+        comp = dict(zip(names.tolist(), pdf["comp"].tolist(), strict=True))
+        top: dict[int, int] = {}
+
+        def root(c: int) -> int:
+            while top.get(c, c) != c:
+                c = top[c]
+            return c
+
+        out = []
+        for i, j in np.argwhere(near).tolist():
+            x, y = root(comp[int(a[i])]), root(comp[int(s[j])])
+            if x != y:
+                top[max(x, y)] = min(x, y)
+                out.append((int(a[i]), int(s[j])))
+        return pd.DataFrame(out, columns=["u", "v"])
+
+    return rows.join(texts, "node").groupBy("region", "x", "y").applyInPandas(run, "u long, v long")
 
 
 def _alike(pairs: DataFrame, nodes: DataFrame, how: Forest) -> DataFrame:
@@ -223,8 +281,13 @@ def near_duplicates(docs: DataFrame, how: Forest = Forest()) -> DataFrame:  # no
     stars = components(links, scratch)
 
     members = walked.where("kind = 3").select("tree", "key", F.col("a").alias("node")).unionByName(spark.createDataFrame(seam_members, "tree int, key binary, node long")).distinct()
-    members = members.join(stars, "node", "left").select("tree", "key", "node", F.coalesce("comp", "node").alias("comp"))
-    more = scratch.write(_alike(_across(members, how, scratch), nodes, how).join(pairs, ["a", "b"], "left_anti"), "across")
+    own = F.coalesce("comp", "node").alias("comp")
+    few, many = _regions(members.join(stars, "node", "left").select("tree", "key", "node", own), how, scratch)
+    if not many.isEmpty():
+        links = links.unionByName(scratch.write(_blocks(many, docs, how), "blocks"))
+        stars = components(links, scratch)
+        few = few.select("region", "node").join(stars, "node", "left").select("region", "node", own)
+    more = scratch.write(_alike(_pairs(few), nodes, how).join(pairs, ["a", "b"], "left_anti"), "across")
     if not more.isEmpty():
         found = scratch.write(_confirm(more, _texts(docs, more, how), how), "confirmed")
         stars = components(links.unionByName(found), scratch)
