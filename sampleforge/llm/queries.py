@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sampleforge.llm import ppm
+from sampleforge.llm import ppm, suffix_levels
 from sampleforge.llm.digest import with_neighbours
 from sampleforge.llm.license_scan import license_scan
 from sampleforge.llm.minhash_forest import Forest, near_duplicates
@@ -80,6 +80,27 @@ def op5_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return contaminated(documents(spark, sf_dir), spark.read.parquet(f"{sf_dir}/benchmark.parquet"))
 
 
+def op6_repeated_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_levels.digest(documents(spark, sf_dir))
+
+
+# Each document's runs of 50 bytes, in hex so that SQL counts bytes; a run's first document keeps it.
+OP6_SQL = """
+WITH d AS (SELECT row_number() OVER () AS row, doc_id, hex(encode(coalesce(text, ''))) AS h FROM documents),
+w AS (SELECT row, doc_id, i, substr(h, 2 * i + 1, 100) AS s FROM (SELECT row, doc_id, h, unnest(range(0, length(h) // 2 - 49)) AS i FROM d)),
+m AS (SELECT s, min(doc_id) AS m FROM w GROUP BY s HAVING min(doc_id) < max(doc_id)),
+g AS (SELECT row, i, i - lag(i, 1, -1000) OVER (PARTITION BY row ORDER BY i) AS step, lead(i, 1, i + 1000) OVER (PARTITION BY row ORDER BY i) AS nx FROM w JOIN m USING (s) WHERE m < doc_id),
+b AS (SELECT row, unnest(range(i, least(nx, i + 50))) AS p FROM g),
+x AS (SELECT row, count(*) AS n FROM b GROUP BY row),
+y AS (SELECT row, count(*) FILTER (step > 50) AS k FROM g GROUP BY row),
+a AS (SELECT q.row, q.p FROM (SELECT row, unnest(range(0, length(h) // 2)) AS p FROM d WHERE row IN (SELECT row FROM x)) q ANTI JOIN b ON b.row = q.row AND b.p = q.p),
+k AS (SELECT row, string_agg(substr(h, 2 * p + 1, 2), '' ORDER BY p) AS kept FROM a JOIN d USING (row) GROUP BY row)
+SELECT doc_id, (length(h) // 2)::BIGINT AS n_bytes, coalesce(n, 0)::BIGINT AS n_removed, coalesce(k.k, 0)::BIGINT AS n_spans,
+  sha256(unhex(CASE WHEN n IS NULL THEN h ELSE coalesce(kept, '') END)) AS kept_sha256
+FROM d LEFT JOIN x USING (row) LEFT JOIN (SELECT row, k FROM y) k USING (row) LEFT JOIN k AS kk USING (row)
+"""
+
+
 def op7_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(documents(spark, sf_dir))
 
@@ -116,9 +137,9 @@ def op10_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    own = (op1_near_duplicates, op2_license_scan, op3_ppm_scores, op4_secret_scan, op5_decontamination, op7_best_fit_packing, op8_fingerprints, op9_url_filter, op10_toxicity)
+    own = (op1_near_duplicates, op2_license_scan, op3_ppm_scores, op4_secret_scan, op5_decontamination, op6_repeated_passages, op7_best_fit_packing, op8_fingerprints, op9_url_filter, op10_toxicity)
     return {f.__name__: f for f in own}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_near_duplicates": OP1_SQL, "op4_secret_scan": _op4_sql(), "op9_url_filter": OP9_SQL}
+    return {"op1_near_duplicates": OP1_SQL, "op4_secret_scan": _op4_sql(), "op6_repeated_passages": OP6_SQL, "op9_url_filter": OP9_SQL}
