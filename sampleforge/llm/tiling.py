@@ -159,14 +159,38 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, how: Tiling = Tiling())
 
         return rows.mapInArrow(run, schema)
 
-    out, block, size = None, [], 0
+    out = None
+    for items in _blocks(benchmark, how):
+        found = passing(items)
+        out = found if out is None else out.unionByName(found)
+    return out
+
+
+def _blocks(benchmark: DataFrame, how: Tiling):
+    """Lists of (item_id, text) of bounded size; one empty list where there is no item."""
+    block, size, any_block = [], 0, False
     items = benchmark.select(F.col("item_id").cast("long"), F.col("text").cast("string")).where("item_id is not null and text is not null")
     for item_id, text in items.orderBy("item_id", "text").toLocalIterator():
         n = text.count(" ") + 1
         if block and size + n > how.block_words:
-            found = passing(block)
-            out, block, size = found if out is None else out.unionByName(found), [], 0
+            yield block
+            block, size, any_block = [], 0, True
         block.append((item_id, text))
         size += n
-    found = passing(block)
-    return found if out is None else out.unionByName(found)
+    if block or not any_block:
+        yield block
+
+
+def uncontaminated(docs: DataFrame, benchmark: DataFrame, how: Tiling = Tiling()) -> DataFrame:  # noqa: B008
+    """The rows of docs, with all columns, whose text covers no benchmark item."""
+    out = docs
+    for items in _blocks(benchmark, how):
+
+        def run(batches, items=items):
+            block = Block(items, how)
+            for batch in batches:
+                clean = [not block.find(t) for t in batch.column(batch.num_columns - 1).to_pylist()]
+                yield batch.filter(pa.array(clean, pa.bool_())).select(list(range(batch.num_columns - 1)))
+
+        out = out.select("*", F.col("text").cast("string").alias("__text")).mapInArrow(run, docs.schema)
+    return out
