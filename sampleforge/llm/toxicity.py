@@ -45,7 +45,8 @@ _TOKEN = re.compile(rb"[a-z0-9'\x80-\xff]+|[.!?;\n]")
 class Grammar:
     fit_rows: int = 2500  # labelled rows of each class that are learned from
     least_odds: float = 3.5
-    least_docs: int = 4
+    least_docs: int = 3
+    sure_docs: int = 40  # documents from which a stem has its full weight; with few, one hit alone stays under 0.3
     shortest: int = 4  # bytes of a stem
     longest: int = 8
     most_stems: int = 4000
@@ -123,10 +124,10 @@ def learn(docs: DataFrame, labels: DataFrame, g: Grammar) -> dict[bytes, float]:
     odds = F.log((F.col("pos") + 0.5) / (p + 1)) - F.log((F.col("neg") + 0.5) / (n + 1))
     found = counts.where(F.col("pos") >= g.least_docs).withColumn("odds", odds).where(F.col("odds") >= g.least_odds).orderBy(F.desc("pos"), "stem").limit(g.most_stems).collect()
     lexicon: dict[bytes, float] = {}
-    for row in sorted(found, key=lambda r: len(r["stem"])):  # the shortest pure stem stands for its extensions
+    for row in sorted(found, key=lambda r: (-round(r["odds"], 6), len(r["stem"]), bytes(r["stem"]))):  # the purest of a chain of stems stands for it
         stem = bytes(row["stem"])
-        if not any(stem[:k] in lexicon for k in range(g.shortest, len(stem))):
-            lexicon[stem] = min(1.0, row["odds"] / 5)
+        if not any(stem.startswith(s) or s.startswith(stem) for s in lexicon):
+            lexicon[stem] = min(1.0, row["odds"] / 5) * min(1.0, 0.35 + 0.65 * row["pos"] / g.sure_docs)
     return lexicon
 
 
