@@ -153,7 +153,8 @@ def candidates(index: DataFrame, rules: list[Rule]) -> DataFrame:
     """(id, kinds): for each document that some rule's query accepts, those rules."""
     lists = index.groupBy("block").agg(F.map_from_entries(F.collect_list(F.struct("tri", "ids"))).alias("lists"))
     each = F.array(*[F.struct(F.lit(r.kind).alias("kind"), _answer(trigram_query(r.pattern), "lists").alias("ids")) for r in rules])
-    return lists.select(F.explode(each).alias("c")).select("c.kind", F.explode("c.ids").alias("id")).groupBy("id").agg(F.collect_set("kind").alias("kinds"))
+    answered = lists.select(F.transform(F.array(F.lit(0)), lambda _: each)[0].alias("c"))  # one evaluation a block; too much code to compile
+    return answered.select(F.explode("c").alias("c")).select("c.kind", F.explode("c.ids").alias("id")).groupBy("id").agg(F.collect_set("kind").alias("kinds"))
 
 
 def _spans(rule: Rule, order: int, text: Column) -> Column:
