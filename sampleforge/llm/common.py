@@ -8,7 +8,7 @@ import uuid
 
 import numpy as np
 import xxhash
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
@@ -50,8 +50,11 @@ def shingle_set(text: str | None, width: int) -> np.ndarray:
     return np.unique(shingle_hashes(word_hashes(lowered(text).split()), width))
 
 
-def key_of(*cols: str | Column) -> Column:
-    return F.xxhash64(*cols)
+def small(batches, rows: int = 1000):
+    """Arrow batches in slices of a few rows, so that a task holds few texts as Python objects at a time."""
+    for batch in batches:
+        for k in range(0, batch.num_rows, rows):
+            yield batch.slice(k, rows)
 
 
 def checkpoint_root(spark: SparkSession) -> str:

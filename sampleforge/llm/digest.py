@@ -25,7 +25,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.llm.common import finish, parts_of
+from sampleforge.llm.common import finish, parts_of, small
 
 WINDOW, REACH, LEAST_RUN, BITS, HASHES, FILL = 64, 64, 16, 2048, 5, 160
 _SCALE = 1 << 16
@@ -141,7 +141,7 @@ def fingerprints(docs: DataFrame) -> DataFrame:
     """(doc_id, fingerprint) for every row of docs(doc_id, text)."""
 
     def run(batches):
-        for batch in batches:
+        for batch in small(batches):
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([fingerprint_text(t) for t in batch.column(1).to_pylist()], pa.string())], ["doc_id", "fingerprint"])
 
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, fingerprint string")
@@ -180,7 +180,7 @@ def with_neighbours(docs: DataFrame, buckets_a_part: int = 3) -> DataFrame:
 
     def run(batches):
         held, bucket = None, None  # the row that waits for the next: id, text, filters
-        for batch in batches:
+        for batch in small(batches):
             out: list[list] = [[] for _ in range(7)]
             for doc, text, b, guest in zip(*(c.to_pylist() for c in batch.columns[:4]), strict=True):
                 if b != bucket:

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.llm.common import LOWER, shingle_hashes, word_hashes
+from sampleforge.llm.common import LOWER, shingle_hashes, small, word_hashes
 
 # Public license notices, by SPDX name.
 TEMPLATES = {
@@ -100,7 +100,7 @@ def license_scan(docs: DataFrame, templates: dict[str, str] = TEMPLATES, how: Sc
 
     def run(batches):
         catalog = Catalog(templates, how)
-        for batch in batches:
+        for batch in small(batches):
             out: list[list] = [[], [], [], [], []]
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 for row in catalog.scan(text):

@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.llm.common import Scratch, lowered, narrow_semi, parts_of, shingle_hashes, shingle_set, word_hashes
+from sampleforge.llm.common import Scratch, lowered, narrow_semi, parts_of, shingle_hashes, shingle_set, small, word_hashes
 from sampleforge.llm.components import components
 
 
@@ -74,7 +74,7 @@ def sketch(docs: DataFrame, how: Forest) -> DataFrame:
 
     def run(batches):
         a, b = how.factors()
-        for batch in batches:
+        for batch in small(batches):
             hi, lo, n, sig = [], [], [], []
             for text in batch.column(1).to_pylist():
                 words = lowered(text).split()
@@ -130,7 +130,7 @@ def _confirm(pairs: DataFrame, texts: DataFrame, how: Forest) -> DataFrame:
 
     def run(batches):
         held: tuple[str | None, np.ndarray] = (None, np.empty(0, np.uint64))
-        for batch in batches:
+        for batch in small(batches, 500):
             u, v = [], []
             for a, b, ta, tb in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 if held[0] != ta:

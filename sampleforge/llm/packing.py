@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.llm.common import Scratch, lowered
+from sampleforge.llm.common import Scratch, lowered, small
 
 
 @dataclass(frozen=True)
@@ -95,7 +95,7 @@ def pack(docs: DataFrame, how: Packing = Packing(), tokens: str | None = None, s
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"), F.col(source).cast("string").alias("source"), (F.col(tokens) if tokens else F.lit(None)).cast("long").alias("tokens"))
 
     def measure(batches):
-        for batch in batches:
+        for batch in small(batches):
             given = batch.column(3).to_pylist()
             n = [g if g is not None else len(lowered(t).split()) for g, t in zip(given, batch.column(1).to_pylist(), strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), batch.column(4), pa.array(n, pa.int64())], ["doc_id", "source", "cluster", "n_tokens"])

@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.llm.common import Scratch, lowered
+from sampleforge.llm.common import Scratch, lowered, small
 
 SYMBOLS, BITS = 257, 9  # 0 ends a text, a byte b is b + 1
 _ONE = np.uint64(1)
@@ -40,7 +40,7 @@ class Ppm:
     order: int = 4
     most_nodes: int = 4_000_000
     hot_words: int = 200_000
-    chunk_bytes: int = 4 << 20
+    chunk_bytes: int = 1 << 20
 
 
 def _chunks(texts: list[bytes], order: int, most: int):
@@ -99,7 +99,7 @@ def corpus_counts(docs: DataFrame, how: Ppm) -> DataFrame:
                 for k in range(0, len(g), 1 << 17):
                     yield pa.RecordBatch.from_arrays([g[k : k + (1 << 17)], w[k : k + (1 << 17)], pa.array(c[k : k + (1 << 17)], pa.int64())], ["gram", "word", "n"])
 
-        for batch in batches:
+        for batch in small(batches):
             texts = [lowered(t) for t in batch.column(0).to_pylist()]
             for t in texts:
                 words.update(t.split())
@@ -277,7 +277,7 @@ def score(docs: DataFrame, held_out, how: Ppm = Ppm()) -> DataFrame:  # noqa: B0
     def run(batches):
         model, logs = shared.value
         end = logs.get(b"")
-        for batch in batches:
+        for batch in small(batches):
             texts = [lowered(t) for t in batch.column(2).to_pylist()]
             tokens, known, base, rare = [], [], [], []
             for t in texts:
@@ -333,7 +333,7 @@ def adaptive_scores(docs: DataFrame, order: int = 4) -> DataFrame:
     """(doc_id, score): each text coded by itself, without any corpus."""
 
     def run(batches):
-        for batch in batches:
+        for batch in small(batches):
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([adaptive_log_prob(t, order) for t in batch.column(1).to_pylist()], pa.float64())], ["doc_id", "score"])
 
     return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, score double")

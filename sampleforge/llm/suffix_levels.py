@@ -6,10 +6,10 @@ Suffixes are sampled by content: in each run of `span` bytes the suffix whose fi
 equal runs hold the same anchor at the same place. The steps:
 
 1. whole copies of a text are found by hash; all but the least id go at once (when `span` long) and take no further part;
-2. documents enter in batches of rising ids. A batch becomes a suffix array, its anchors sorted by their key in a bucketed
-   table; it is merge-scanned against every level of the family (a sort-merge join without shuffle, as all levels share their
-   buckets) and against itself, which gives the keys that several documents share. Levels of about equal size are merged
-   before the next batch comes, so a suffix is rewritten a logarithmic number of times;
+2. anchors are dealt by key, packed in blocks of whole arrays, so that no engine row stands for a single suffix. Each deal of keys
+   holds its own family: batches of documents enter by rising id, each as a suffix array sorted by key; it is merge-scanned
+   against every level and against itself, which gives the keys that several documents share; levels of equal size are
+   merged before the next batch comes, so a suffix is rewritten a logarithmic number of times;
 3. around each shared anchor, the runs for which it is the anchor are compared in full: runs are hashed and the least id of
    each is found, key by key. Keys that more than ``hot`` documents share first fold equal surroundings to one, in SQL;
 4. the removed runs are joined to their documents and cut.
@@ -22,7 +22,6 @@ empty result. Offsets are bytes; a cut may split a character, which only the kep
 from __future__ import annotations
 
 import hashlib
-import uuid
 from dataclasses import dataclass
 
 import numpy as np
@@ -30,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.llm.common import Scratch, finish, parts_of
+from sampleforge.llm.common import Scratch, finish, parts_of, small
 
 
 @dataclass(frozen=True)
@@ -38,9 +37,10 @@ class Levels:
     span: int = 50  # bytes of a repeated run
     gram: int = 20  # bytes of an anchor
     batches: int = 4
-    hot: int = 5000  # documents of a key above which equal surroundings are folded first
-    chunk_bytes: int = 4 << 20
-    broadcast_rows: int = 500_000
+    hot: int = 100_000  # entries of a key (about 80 bytes each) above which equal surroundings are folded first
+    chunk_bytes: int = 1 << 20
+    broadcast_rows: int = 200_000  # copied texts (24 bytes each)
+    broadcast_spans: int = 20_000  # documents with cuts
 
 
 _R = 0x9E3779B97F4A7C15
@@ -127,97 +127,146 @@ def _named(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), text.alias("text"), F.xxhash64(text).alias("t1"), F.xxhash64(F.lit(1), text).alias("t2"))
 
 
-def _sampled(docs: DataFrame, how: Levels) -> DataFrame:
-    """(key, doc): the distinct anchors of each document."""
+def _anchored(texts: list[bytes], how: Levels):
+    """(index of the text, first run, last run, key, bytes, their start) for all anchors; long texts come by themselves.
+
+    Places are within the bytes yielded; `start` holds for each text where it begins in them (below 0 if before).
+    """
+    small = [k for k, t in enumerate(texts) if len(t) <= how.chunk_bytes]
+    i = 0
+    for n, data, ends in _layouts([texts[k] for k in small], how.chunk_bytes):
+        first, last, key = anchors(data, ends, how)
+        own = np.searchsorted(ends, first, "right")
+        begins = np.concatenate([[0], ends[:-1]])
+        yield np.array(small[n : n + len(ends)], np.int64)[own], first, last, key, data, begins[own]
+    for i, t in enumerate(texts):
+        if len(t) > how.chunk_bytes:
+            for start, first, last, key in _stretches(t, how):
+                data = np.frombuffer(t, np.uint8)[start : start + (1 << 23)]
+                yield np.full(len(first), i, np.int64), first, last, key, data, np.full(len(first), -start, np.int64)
+
+
+def _bucket(keys: np.ndarray, buckets: int) -> np.ndarray:
+    return ((keys >> np.uint64(40)) * np.uint64(buckets) >> np.uint64(24)).astype(np.int64)  # by range of the key
+
+
+def _sampled(docs: DataFrame, how: Levels, buckets: int) -> DataFrame:
+    """(bucket, batch, keys, docs): the anchors of docs(doc_id, text, batch), packed in arrays of 64-bit numbers."""
 
     def run(batches):
-        for batch in batches:
-            ids, texts = batch.column(0).to_pylist(), _bytes(batch.column(1).to_pylist())
-            keys, owners = [], []
-            small = [k for k, t in enumerate(texts) if len(t) <= how.chunk_bytes]
-            for i, data, ends in _layouts([texts[k] for k in small], how.chunk_bytes):
-                first, _, key = anchors(data, ends, how)
-                own = np.searchsorted(ends, first, "right") + i
-                both = np.unique(np.rec.fromarrays([own, key]))
-                keys.append(both.f1)
-                owners.append(np.array([ids[small[k]] for k in both.f0.tolist()], np.int64))
-            for k, t in enumerate(texts):
-                if len(t) > how.chunk_bytes:
-                    key = np.unique(np.concatenate([x[3] for x in _stretches(t, how)]))
-                    keys.append(key)
-                    owners.append(np.full(len(key), ids[k], np.int64))
-            key, own = (np.concatenate(x) if x else np.empty(0, np.int64) for x in (keys, owners))
-            for k in range(0, len(key), 1 << 18):
-                yield pa.RecordBatch.from_arrays([pa.array(key[k : k + (1 << 18)].astype(np.int64)), pa.array(own[k : k + (1 << 18)])], ["key", "doc"])
-
-    return docs.select("doc_id", "text").mapInArrow(run, "key long, doc long")
+        for batch in small(batches, 1500):
+            yield from packed(batch)
+
+    def packed(batch):
+        keys, owners, numbers = [], [], []
+        ids, number = batch.column(0).to_numpy(), batch.column(2).to_numpy()
+        for own, _, _, key, _, _ in _anchored(_bytes(batch.column(1).to_pylist()), how):
+            keys.append(key)
+            owners.append(ids[own])
+            numbers.append(number[own])
+        if not keys:
+            return
+        key, own, number = np.concatenate(keys), np.concatenate(owners), np.concatenate(numbers).astype(np.int64)
+        place = number * buckets + _bucket(key, buckets)
+        order = np.argsort(place, kind="stable")
+        key, own, place = key[order], own[order], place[order]
+        first = np.flatnonzero(np.append(True, place[1:] != place[:-1])) if len(place) else []
+        last = np.append(first[1:], len(place)) if len(place) else []
+        cuts = [(int(place[a]), key[a:b].tobytes(), own[a:b].tobytes()) for a, b in zip(first, last, strict=True)]
+        yield pa.RecordBatch.from_arrays([pa.array([p % buckets for p, _, _ in cuts], pa.int32()), pa.array([p // buckets for p, _, _ in cuts], pa.int32()), pa.array([k for _, k, _ in cuts], pa.binary()), pa.array([d for _, _, d in cuts], pa.binary())], ["bucket", "batch", "keys", "docs"])
+
+    return docs.select("doc_id", "text", "batch").mapInArrow(run, "bucket int, batch int, keys binary, docs binary")
 
 
 class Family:
-    """Levels of sampled suffix arrays: bucketed tables of (key, lo, hi, n), one row a key with its least and greatest id."""
+    """Levels of sampled suffix arrays: each holds its keys in order, with their least and greatest id and their entries."""
 
-    def __init__(self, spark, buckets: int):
-        self.spark, self.buckets, self.name = spark, buckets, f"suffix_{uuid.uuid4().hex[:10]}"
-        self.levels: list[tuple[int, str]] = []  # (batches held, table), largest first
-        self.made = 0
+    def __init__(self):
+        self.levels: list[tuple[int, np.ndarray, np.ndarray, np.ndarray, np.ndarray]] = []  # (batches, keys, lo, hi, n), largest first
 
-    def _store(self, df: DataFrame) -> str:
-        self.made += 1
-        table = f"{self.name}_{self.made}"
-        df.write.bucketBy(self.buckets, "key").sortBy("key").format("parquet").saveAsTable(table)
-        return table
+    @staticmethod
+    def _fold(keys, lo, hi, n):
+        order = np.argsort(keys, kind="stable")  # two sorted runs are merged in one pass
+        keys, lo, hi, n = keys[order], lo[order], hi[order], n[order]
+        first = np.flatnonzero(np.append(True, keys[1:] != keys[:-1]))
+        return keys[first], np.minimum.reduceat(lo, first), np.maximum.reduceat(hi, first), np.add.reduceat(n, first)
 
-    def _merge(self) -> None:
+    def add(self, keys: np.ndarray, docs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(key, n) of the batch's keys that an older document or another of the batch has; n counts the entries met."""
         while len(self.levels) > 1 and self.levels[-1][0] >= self.levels[-2][0]:
-            (n, a), (m, b) = self.levels.pop(), self.levels.pop()
-            x, y = self.spark.table(a).alias("x"), self.spark.table(b).alias("y")
-            total = F.coalesce("x.n", F.lit(0)) + F.coalesce("y.n", F.lit(0))
-            both = x.join(y.hint("merge"), "key", "full").select("key", F.least("x.lo", "y.lo").alias("lo"), F.greatest("x.hi", "y.hi").alias("hi"), total.alias("n"))
-            self.levels.append((n + m, self._store(both)))
-            for t in (a, b):
-                self.spark.sql(f"DROP TABLE {t}")
-
-    def add(self, sampled: DataFrame) -> DataFrame:
-        """(key, n) of the batch's keys that an older document or another of the batch has; n counts both sides' documents."""
-        self._merge()
-        rows = sampled.groupBy("key").agg(F.min("doc").alias("lo"), F.max("doc").alias("hi"), F.count("*").alias("n"))
-        table = self._store(rows)
-        own = self.spark.table(table)
-        found = own.where("lo < hi").select("key", "n")
-        for _, older in self.levels:
-            old = self.spark.table(older).select("key", F.col("lo").alias("olo"), F.col("hi").alias("ohi"), F.col("n").alias("m"))
-            met = own.join(old.hint("merge"), "key").where(F.least("lo", "olo") < F.greatest("hi", "ohi"))
-            found = found.unionByName(met.select("key", (F.col("n") + F.col("m")).alias("n")))
-        self.levels.append((1, table))
-        return found
-
-    def drop(self) -> None:
-        for _, t in self.levels:
-            self.spark.sql(f"DROP TABLE IF EXISTS {t}")
-        self.levels = []
+            b, a = self.levels.pop(), self.levels.pop()
+            self.levels.append((a[0] + b[0], *self._fold(*(np.concatenate([x, y]) for x, y in zip(a[1:], b[1:], strict=True)))))
+        if not len(keys):
+            return keys, np.empty(0, np.int64)
+        own, lo, hi, n = self._fold(keys, docs, docs, np.ones(len(keys), np.int64))
+        self.levels.append((1, own, lo, hi, n))
+        met, low, high, total = np.zeros(len(own), bool), lo.copy(), hi.copy(), n.copy()
+        for _, old, olo, ohi, on in self.levels[:-1]:
+            at = np.minimum(np.searchsorted(old, own), len(old) - 1)
+            hit = old[at] == own
+            at = at[hit]
+            low[hit], high[hit] = np.minimum(low[hit], olo[at]), np.maximum(high[hit], ohi[at])
+            total[hit] += on[at]
+            met |= hit
+        shared = low < high
+        return own[shared], total[shared]
+
+
+def _shared(blocks: DataFrame, how: Levels, buckets: int) -> DataFrame:
+    """(doc, key, busy): every entry of a key that several documents have; busy marks keys of more than `hot` entries."""
+
+    def bucket_rows(held: list[tuple[int, bytes, bytes]]):
+        family, found, counts = Family(), [], []
+        arrays = [(b, np.frombuffer(k, np.uint64), np.frombuffer(d, np.int64)) for b, k, d in held]
+        for number in sorted({b for b, _, _ in arrays}):
+            own = [(k, d) for b, k, d in arrays if b == number]
+            key, n = family.add(np.concatenate([k for k, _ in own]), np.concatenate([d for _, d in own]))
+            found.append(key)
+            counts.append(n)
+        key, n = np.concatenate(found), np.concatenate(counts)
+        if not len(key):
+            return
+        order = np.argsort(key, kind="stable")
+        key, n = key[order], n[order]
+        first = np.flatnonzero(np.append(True, key[1:] != key[:-1]))
+        key, n = key[first], np.maximum.reduceat(n, first)
+        for _, k, d in arrays:
+            at = np.minimum(np.searchsorted(key, k), len(key) - 1)
+            hit = key[at] == k
+            yield pa.RecordBatch.from_arrays([pa.array(d[hit]), pa.array(k[hit].astype(np.int64)), pa.array(n[at[hit]] > how.hot)], ["doc", "key", "busy"])
+
+    def run(batches):
+        held, bucket = [], None
+        for batch in small(batches, 16):
+            for b, number, keys, docs in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                if b != bucket and held:
+                    yield from bucket_rows(held)
+                    held = []
+                bucket = b
+                held.append((number, keys, docs))
+        if held:
+            yield from bucket_rows(held)
+
+    dealt = blocks.repartition(buckets, "bucket").sortWithinPartitions("bucket", "batch")
+    return dealt.mapInArrow(run, "doc long, key long, busy boolean")
 
 
 def _surroundings(docs: DataFrame, how: Levels) -> DataFrame:
-    """(key, doc, t1, at, part): for each shared anchor, the bytes of the runs it stands for, and where they start."""
+    """(key, doc, t1, at, part, busy): for each shared anchor, the bytes of the runs it stands for, and where they start."""
 
     def run(batches):
-        for batch in batches:
-            keys, rows, at, parts = [], [], [], []
-            for k, (text, shared) in enumerate(zip(_bytes(batch.column(1).to_pylist()), batch.column(3), strict=True)):
-                want = np.unique(shared.values.to_numpy().astype(np.uint64))
-                for start, first, last, key in _stretches(text, how):
-                    pick = np.flatnonzero(want[np.minimum(np.searchsorted(want, key), len(want) - 1)] == key)
-                    for i in pick.tolist():
-                        a, b = start + int(first[i]), start + int(last[i])
-                        at.append(a)
-                        parts.append(text[a : b + how.span])
-                    keys.append(key[pick])
-                    rows += [k] * len(pick)
-            take = pa.array(rows, pa.int64())
-            key = np.concatenate(keys) if keys else np.empty(0, np.uint64)
-            yield pa.RecordBatch.from_arrays([pa.array(key.astype(np.int64), pa.int64()), batch.column(0).take(take), batch.column(2).take(take), pa.array(at, pa.int64()), pa.array(parts, pa.binary())], ["key", "doc", "t1", "at", "part"])
-
-    return docs.select("doc_id", "text", "t1", "keys").mapInArrow(run, "key long, doc long, t1 long, at long, part binary")
+        for batch in small(batches, 500):
+            want = np.unique(batch.column(3).flatten().to_numpy())
+            hot = np.unique(batch.column(4).flatten().to_numpy())  # a key shared in one text is shared in all
+            ids, t1 = batch.column(0).to_numpy(), batch.column(2).to_numpy()
+            for own, first, last, key, data, begins in _anchored(_bytes(batch.column(1).to_pylist()), how):
+                key = key.astype(np.int64)
+                pick = np.flatnonzero(want[np.minimum(np.searchsorted(want, key), len(want) - 1)] == key)
+                own, first, buffer = own[pick], first[pick], data.tobytes()
+                parts = [buffer[a:b] for a, b in zip(first.tolist(), (last[pick] + how.span).tolist(), strict=True)]
+                yield pa.RecordBatch.from_arrays([pa.array(key[pick]), pa.array(ids[own]), pa.array(t1[own]), pa.array(first - begins[pick]), pa.array(parts, pa.binary()), pa.array(np.isin(key[pick], hot))], ["key", "doc", "t1", "at", "part", "busy"])
+
+    return docs.select("doc_id", "text", "t1", "keys", "hots").mapInArrow(run, "key long, doc long, t1 long, at long, part binary, busy boolean")
 
 
 def _compare(how: Levels):
@@ -292,39 +341,24 @@ def removed(docs: DataFrame, how: Levels = Levels()) -> tuple[DataFrame, DataFra
     rows = rows.join(F.broadcast(least) if few else least, ["t1", "t2"], "left").select("doc_id", "text", "t1", "t2", F.coalesce(F.col("least") < F.col("doc_id"), F.lit(False)).alias("copy"))
     unique = rows.where(f"not copy and doc_id is not null and octet_length(text) >= {how.span}")
 
-    cuts = rows.agg(F.percentile_approx("doc_id", [k / how.batches for k in range(1, how.batches)], 1000)).first()[0] or []
-    bounds = [None, *sorted(set(cuts)), None]
-    family, shared = Family(spark, parts_of(docs)), []
-    anchors_of = []
-    for lo, hi in zip(bounds, bounds[1:], strict=False):
-        batch = unique if lo is None else unique.where(F.col("doc_id") > lo)
-        batch = batch if hi is None else batch.where(F.col("doc_id") <= hi)
-        sampled = scratch.write(_sampled(batch, how).repartition(parts_of(docs), "key"), "anchors")
-        anchors_of.append(sampled)
-        shared.append(scratch.write(family.add(sampled), "shared"))
-    keys = shared[0]
-    for more in shared[1:]:
-        keys = keys.unionByName(more)
-    keys = scratch.write(keys.groupBy("key").agg(F.max("n").alias("n")), "keys")
-    family.drop()
-
-    sampled = anchors_of[0]
-    for more in anchors_of[1:]:
-        sampled = sampled.unionByName(more)
-    owned = scratch.write(sampled.join(keys.select("key"), "key", "left_semi").groupBy("doc").agg(F.collect_list("key").alias("keys")), "owned")
-    scratch.drop(*anchors_of)
+    cuts = docs.agg(F.percentile_approx(F.col("doc_id").cast("long"), [k / how.batches for k in range(1, how.batches)], 1000)).first()[0] if how.batches > 1 else None
+    bounds = sorted(set(cuts or []))
+    number = F.size(F.filter(F.array(*map(F.lit, bounds)).cast("array<long>"), lambda x: x < F.col("doc_id"))) if bounds else F.lit(0)
+    buckets = 4 * parts_of(docs)  # a task holds one at a time, and small batches cost the engine less memory
+    pairs = _shared(_sampled(unique.withColumn("batch", number), how, buckets), how, buckets)
+    owned = scratch.write(pairs.groupBy("doc").agg(F.collect_list("key").alias("keys"), F.collect_list(F.when(F.col("busy"), F.col("key"))).alias("hots")), "owned")
     spark.sparkContext._jvm.System.gc()  # lets Spark's cleaner delete the shuffle files of the steps above
 
-    near = unique.join(owned.withColumnRenamed("doc", "doc_id"), "doc_id")
-    around = _surroundings(near, how)
-    if keys.where(F.col("n") > how.hot).isEmpty():
-        found = around.repartition(parts_of(docs), "key").sortWithinPartitions("key").mapInArrow(_compare(how), "doc long, t1 long, lo long, hi long")
+    around = _surroundings(unique.join(owned.withColumnRenamed("doc", "doc_id"), "doc_id"), how)
+
+    def compared(x):
+        return x.drop("busy").repartition(parts_of(docs), "key").sortWithinPartitions("key").mapInArrow(_compare(how), "doc long, t1 long, lo long, hi long")
+
+    if owned.where(F.size("hots") > 0).isEmpty():
+        found = compared(around)
     else:
-        busy = keys.where(F.col("n") > how.hot).select("key", F.lit(True).alias("busy"))
         around = scratch.write(around, "around")
-        marked = around.join(busy, "key", "left")
-        found = marked.where("busy is null").drop("busy").repartition(parts_of(docs), "key").sortWithinPartitions("key").mapInArrow(_compare(how), "doc long, t1 long, lo long, hi long")
-        found = found.unionByName(_compare_hot(marked.where("busy").drop("busy"), how))
+        found = compared(around.where("not busy")).unionByName(_compare_hot(around.where("busy").drop("busy"), how))
     spans = found.groupBy("doc", "t1").agg(F.array_sort(F.collect_set(F.struct("lo", "hi"))).alias("cuts"))
     return rows, scratch.write(spans, "spans")
 
@@ -361,7 +395,7 @@ def digest(docs: DataFrame, how: Levels = Levels()) -> DataFrame:  # noqa: B008
     rows, spans = removed(docs, how)
 
     def run(batches):
-        for batch in batches:
+        for batch in small(batches):
             out: list[list] = [[], [], [], []]
             for text, copy, cuts in zip(_bytes(batch.column(1).to_pylist()), batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
                 own, kept = _cut(text, copy, cuts, how.span)
@@ -369,7 +403,7 @@ def digest(docs: DataFrame, how: Levels = Levels()) -> DataFrame:  # noqa: B008
                     column.append(x)
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, t) for c, t in zip(out, (pa.int64(), pa.int64(), pa.int64(), pa.string()), strict=True))], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
-    return _with_cuts(rows, spans, how.broadcast_rows).mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return _with_cuts(rows, spans, how.broadcast_spans).mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
 
 
 def kept_texts(docs: DataFrame, how: Levels = Levels()) -> DataFrame:  # noqa: B008
@@ -377,8 +411,8 @@ def kept_texts(docs: DataFrame, how: Levels = Levels()) -> DataFrame:  # noqa: B
     rows, spans = removed(docs, how)
 
     def run(batches):
-        for batch in batches:
+        for batch in small(batches):
             texts = [_cut(t, copy, cuts, how.span)[1].decode("utf-8", "replace") for t, copy, cuts in zip(_bytes(batch.column(1).to_pylist()), batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(texts, pa.string())], ["doc_id", "text"])
 
-    return _with_cuts(rows, spans, how.broadcast_rows).mapInArrow(run, "doc_id long, text string")
+    return _with_cuts(rows, spans, how.broadcast_spans).mapInArrow(run, "doc_id long, text string")

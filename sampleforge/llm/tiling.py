@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.llm.common import LOWER, shingle_hashes, word_hashes
+from sampleforge.llm.common import LOWER, shingle_hashes, small, word_hashes
 
 _SPACED = bytes(LOWER[b] if chr(LOWER[b]).isalnum() or b >= 128 else 32 for b in range(256))
 
@@ -149,7 +149,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, how: Tiling = Tiling())
     def passing(items):
         def run(batches):
             block = Block(items, how)
-            for batch in batches:
+            for batch in small(batches):
                 out: list[list] = [[], [], [], [], []]
                 for doc, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                     for found in block.find(text):
@@ -188,7 +188,7 @@ def uncontaminated(docs: DataFrame, benchmark: DataFrame, how: Tiling = Tiling()
 
         def run(batches, items=items):
             block = Block(items, how)
-            for batch in batches:
+            for batch in small(batches):
                 clean = [not block.find(t) for t in batch.column(batch.num_columns - 1).to_pylist()]
                 yield batch.filter(pa.array(clean, pa.bool_())).select(list(range(batch.num_columns - 1)))
 

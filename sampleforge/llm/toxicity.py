@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.llm.common import LOWER, lowered, shingle_hashes, word_hashes
+from sampleforge.llm.common import LOWER, lowered, shingle_hashes, small, word_hashes
 
 # Function words of the grammar.
 TARGETS = "you your yours he she they them him her his their we us these those du ihr sie er dein euch tu vous il elle ils elles tú usted ustedes él ella ellos".split()
@@ -106,7 +106,7 @@ def learn(docs: DataFrame, labels: DataFrame, g: Grammar) -> dict[bytes, float]:
     chosen = picks[0].unionByName(picks[1])
 
     def run(batches):
-        for batch in batches:
+        for batch in small(batches):
             name, toxic, stems = [], [], []
             for text, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
                 words = (text or "").encode("utf-8", "surrogatepass").translate(_SPACED).split()
@@ -171,7 +171,7 @@ def with_scores(docs: DataFrame, lexicon: dict[bytes, float], g: Grammar = Gramm
 
     def run(batches):
         heads, (step, weight) = {s[: g.shortest] for s in lexicon}, (x.tolist() for x in compose(g))
-        for batch in batches:
+        for batch in small(batches):
             scores = [_score(lowered(t), lexicon, words, heads, step, weight, g) for t in batch.column(0).to_pylist()]
             yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(scores, pa.float64())], schema.names)
 

@@ -254,14 +254,15 @@ def test_repeated_passages_equal_brute_force(spark, how):
     assert suffix_levels.digest(frame(spark, EMPTY), how).count() == 0
 
 
-def test_family_levels_grow_geometrically(spark):
-    family = suffix_levels.Family(spark, 2)
-    sizes = []
+def test_family_levels_grow_geometrically():
+    family, sizes, found = suffix_levels.Family(), [], []
     for k in range(5):
-        family.add(spark.createDataFrame([(k, k), (99, k)], "key long, doc long"))
-        sizes.append([n for n, _ in family.levels])
+        keys, n = family.add(np.array([99, k], np.uint64), np.array([k, k]))
+        found.append(list(zip(keys.tolist(), n.tolist(), strict=True)))
+        sizes.append([level[0] for level in family.levels])
     assert sizes == [[1], [1, 1], [2, 1], [2, 1, 1], [4, 1]]
-    family.drop()
+    assert found == [[], [(99, 2)], [(99, 3)], [(99, 4)], [(99, 5)]]
+    assert all((np.diff(level[1].astype(np.int64)) > 0).all() for level in family.levels)
 
 
 def test_packing_is_whole_and_keeps_its_rules(spark):
