@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import re
 import tempfile
 import uuid
 
@@ -50,6 +51,17 @@ def shingle_set(text: str | None, width: int) -> np.ndarray:
     return np.unique(shingle_hashes(word_hashes(lowered(text).split()), width))
 
 
+def through(df: DataFrame, run, schema) -> DataFrame:
+    """df.mapInArrow, with batches bounded for whole texts: the default of 10,000 rows holds tens of MB on either side of the
+    pipe, many times that for long texts. Both settings may change at any time; values a user has lowered stay."""
+    conf = df.sparkSession.conf
+    for key, most in (("spark.sql.execution.arrow.maxRecordsPerBatch", 1000), ("spark.sql.execution.arrow.maxBytesPerBatch", 8 << 20)):
+        now = re.match(r"-?\d+", str(conf.get(key, None) or ""))
+        if not now or not 0 < int(now[0]) <= most:
+            conf.set(key, str(most))
+    return df.mapInArrow(run, schema)
+
+
 def small(batches, rows: int = 1000):
     """Arrow batches in slices of a few rows, so that a task holds few texts as Python objects at a time."""
     for batch in batches:

@@ -25,7 +25,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.llm.common import finish, parts_of, small
+from sampleforge.llm.common import finish, parts_of, small, through
 
 WINDOW, REACH, LEAST_RUN, BITS, HASHES, FILL = 64, 64, 16, 2048, 5, 160
 _SCALE = 1 << 16
@@ -144,7 +144,7 @@ def fingerprints(docs: DataFrame) -> DataFrame:
         for batch in small(batches):
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([fingerprint_text(t) for t in batch.column(1).to_pylist()], pa.string())], ["doc_id", "fingerprint"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, fingerprint string")
+    return through(docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")), run, "doc_id long, fingerprint string")
 
 
 def edited(text: str, following: str) -> str:
@@ -199,4 +199,4 @@ def with_neighbours(docs: DataFrame, buckets_a_part: int = 3) -> DataFrame:
             if out[0]:
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64()), strict=True)], [x.split()[0] for x in _OUT.split(", ")])
 
-    return dealt.select("doc_id", "text", "bucket", "guest").mapInArrow(run, _OUT)
+    return through(dealt.select("doc_id", "text", "bucket", "guest"), run, _OUT)

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.llm.common import LOWER, shingle_hashes, small, word_hashes
+from sampleforge.llm.common import LOWER, shingle_hashes, small, through, word_hashes
 
 # Public license notices, by SPDX name.
 TEMPLATES = {
@@ -109,4 +109,4 @@ def license_scan(docs: DataFrame, templates: dict[str, str] = TEMPLATES, how: Sc
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, (pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.float64()), strict=True)], ["doc_id", "template", "first_shingle", "n_windows", "containment"])
 
     rows = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string"))
-    return rows.mapInArrow(run, "doc_id long, template string, first_shingle long, n_windows long, containment double")
+    return through(rows, run, "doc_id long, template string, first_shingle long, n_windows long, containment double")

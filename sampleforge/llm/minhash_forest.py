@@ -31,7 +31,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.llm.common import Scratch, lowered, narrow_semi, parts_of, shingle_hashes, shingle_set, small, word_hashes
+from sampleforge.llm.common import Scratch, lowered, narrow_semi, parts_of, shingle_hashes, shingle_set, small, through, word_hashes
 from sampleforge.llm.components import components
 
 
@@ -86,7 +86,7 @@ def sketch(docs: DataFrame, how: Forest) -> DataFrame:
                 sig.append(minima(own, a, b) if len(own) else None)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(hi, pa.int64()), pa.array(lo, pa.int64()), pa.array(n, pa.int64()), pa.array(sig, pa.binary())], ["doc_id", "hi", "lo", "n_shingles", "sig"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, hi long, lo long, n_shingles long, sig binary")
+    return through(docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")), run, "doc_id long, hi long, lo long, n_shingles long, sig binary")
 
 
 def _walk(base: int):
@@ -144,7 +144,7 @@ def _confirm(pairs: DataFrame, texts: DataFrame, how: Forest) -> DataFrame:
 
     left = texts.select(F.col("node").alias("a"), F.col("text").alias("ta"))
     right = texts.select(F.col("node").alias("b"), F.col("text").alias("tb"))
-    return pairs.join(right, "b").join(left, "a").select("a", "b", "ta", "tb").mapInArrow(run, "u long, v long")
+    return through(pairs.join(right, "b").join(left, "a").select("a", "b", "ta", "tb"), run, "u long, v long")
 
 
 def _texts(docs: DataFrame, pairs: DataFrame, how: Forest) -> DataFrame:
@@ -247,7 +247,7 @@ def _alike(pairs: DataFrame, nodes: DataFrame, how: Forest) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(mask), batch.column(1).filter(mask)], ["a", "b"])
 
     left, right = nodes.select(F.col("node").alias("a"), F.col("sig").alias("sa")), nodes.select(F.col("node").alias("b"), F.col("sig").alias("sb"))
-    return pairs.join(left, "a").join(right, "b").select("a", "b", "sa", "sb").mapInArrow(run, "a long, b long").distinct()
+    return through(pairs.join(left, "a").join(right, "b").select("a", "b", "sa", "sb"), run, "a long, b long").distinct()
 
 
 def near_duplicates(docs: DataFrame, how: Forest = Forest()) -> DataFrame:  # noqa: B008 - frozen
@@ -265,7 +265,7 @@ def near_duplicates(docs: DataFrame, how: Forest = Forest()) -> DataFrame:  # no
         .repartitionByRange(parts_of(nodes), "tree", "key", "node")
         .sortWithinPartitions("tree", "key", "node")
     )
-    walked = scratch.write(ordered.mapInArrow(_walk(how.base), "kind int, tree int, key binary, a long, b long"), "walk")
+    walked = scratch.write(through(ordered, _walk(how.base), "kind int, tree int, key binary, a long, b long"), "walk")
     ends = sorted(walked.where("kind in (1, 2)").collect(), key=lambda r: (r["b"], r["kind"]))  # two rows a partition
     seam_pairs, seam_members = [], []
     for left, right in zip(ends[1::2], ends[2::2], strict=False):

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.llm.common import Scratch, lowered, small
+from sampleforge.llm.common import Scratch, lowered, small, through
 
 
 @dataclass(frozen=True)
@@ -101,7 +101,7 @@ def pack(docs: DataFrame, how: Packing = Packing(), tokens: str | None = None, s
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), batch.column(4), pa.array(n, pa.int64())], ["doc_id", "source", "cluster", "n_tokens"])
 
     named = rows.withColumn("cluster", F.xxhash64(F.coalesce("text", F.lit(""))))
-    sized = scratch.write(named.mapInArrow(measure, "doc_id long, source string, cluster long, n_tokens long"), "sizes")
+    sized = scratch.write(through(named, measure, "doc_id long, source string, cluster long, n_tokens long"), "sizes")
     cap = how.capacity
     cuts = F.sequence(F.lit(0), F.greatest(F.lit(0), F.expr(f"(n_tokens - 1) div {cap}")))
     pieces = sized.select("doc_id", "source", "cluster", "n_tokens", F.explode(cuts).alias("piece"))

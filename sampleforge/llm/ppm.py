@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.llm.common import Scratch, lowered, small
+from sampleforge.llm.common import Scratch, lowered, small, through
 
 SYMBOLS, BITS = 257, 9  # 0 ends a text, a byte b is b + 1
 _ONE = np.uint64(1)
@@ -113,7 +113,7 @@ def corpus_counts(docs: DataFrame, how: Ppm) -> DataFrame:
                 keys, counts, words = keys[:0], counts[:0], Counter()
         yield from rows(keys, counts, words)
 
-    return docs.select(F.col("text").cast("string")).mapInArrow(run, "gram long, word binary, n long").groupBy("gram", "word").agg(F.sum("n").alias("n"))
+    return through(docs.select(F.col("text").cast("string")), run, "gram long, word binary, n long").groupBy("gram", "word").agg(F.sum("n").alias("n"))
 
 
 class Table:
@@ -294,7 +294,7 @@ def score(docs: DataFrame, held_out, how: Ppm = Ppm()) -> DataFrame:  # noqa: B0
             )
 
     scored = rows.select(F.monotonically_increasing_id().alias("row"), "doc_id", "text", "held_out")
-    scored = scratch.write(scored.mapInArrow(run, "row long, doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double, rare array<binary>"), "scored")
+    scored = scratch.write(through(scored, run, "row long, doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double, rare array<binary>"), "scored")
     met = scored.select("row", F.explode("rare").alias("word")).join(words, "word", "left")
     value = F.coalesce(F.log10((F.col("n") + 0.1) / F.lit(whole)), F.lit(never))
     more = met.groupBy("row").agg(F.sum(value).alias("base"), F.count("n").alias("found"))
@@ -336,4 +336,4 @@ def adaptive_scores(docs: DataFrame, order: int = 4) -> DataFrame:
         for batch in small(batches):
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([adaptive_log_prob(t, order) for t in batch.column(1).to_pylist()], pa.float64())], ["doc_id", "score"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(run, "doc_id long, score double")
+    return through(docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")), run, "doc_id long, score double")

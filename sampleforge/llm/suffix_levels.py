@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.llm.common import Scratch, finish, parts_of, small
+from sampleforge.llm.common import Scratch, finish, parts_of, small, through
 
 
 @dataclass(frozen=True)
@@ -175,7 +175,7 @@ def _sampled(docs: DataFrame, how: Levels, buckets: int) -> DataFrame:
         cuts = [(int(place[a]), key[a:b].tobytes(), own[a:b].tobytes()) for a, b in zip(first, last, strict=True)]
         yield pa.RecordBatch.from_arrays([pa.array([p % buckets for p, _, _ in cuts], pa.int32()), pa.array([p // buckets for p, _, _ in cuts], pa.int32()), pa.array([k for _, k, _ in cuts], pa.binary()), pa.array([d for _, _, d in cuts], pa.binary())], ["bucket", "batch", "keys", "docs"])
 
-    return docs.select("doc_id", "text", "batch").mapInArrow(run, "bucket int, batch int, keys binary, docs binary")
+    return through(docs.select("doc_id", "text", "batch"), run, "bucket int, batch int, keys binary, docs binary")
 
 
 class Family:
@@ -248,7 +248,7 @@ def _shared(blocks: DataFrame, how: Levels, buckets: int) -> DataFrame:
             yield from bucket_rows(held)
 
     dealt = blocks.repartition(buckets, "bucket").sortWithinPartitions("bucket", "batch")
-    return dealt.mapInArrow(run, "doc long, key long, busy boolean")
+    return through(dealt, run, "doc long, key long, busy boolean")
 
 
 def _surroundings(docs: DataFrame, how: Levels) -> DataFrame:
@@ -266,7 +266,7 @@ def _surroundings(docs: DataFrame, how: Levels) -> DataFrame:
                 parts = [buffer[a:b] for a, b in zip(first.tolist(), (last[pick] + how.span).tolist(), strict=True)]
                 yield pa.RecordBatch.from_arrays([pa.array(key[pick]), pa.array(ids[own]), pa.array(t1[own]), pa.array(first - begins[pick]), pa.array(parts, pa.binary()), pa.array(np.isin(key[pick], hot))], ["key", "doc", "t1", "at", "part", "busy"])
 
-    return docs.select("doc_id", "text", "t1", "keys", "hots").mapInArrow(run, "key long, doc long, t1 long, at long, part binary, busy boolean")
+    return through(docs.select("doc_id", "text", "t1", "keys", "hots"), run, "key long, doc long, t1 long, at long, part binary, busy boolean")
 
 
 def _compare(how: Levels):
@@ -352,7 +352,7 @@ def removed(docs: DataFrame, how: Levels = Levels()) -> tuple[DataFrame, DataFra
     around = _surroundings(unique.join(owned.withColumnRenamed("doc", "doc_id"), "doc_id"), how)
 
     def compared(x):
-        return x.drop("busy").repartition(parts_of(docs), "key").sortWithinPartitions("key").mapInArrow(_compare(how), "doc long, t1 long, lo long, hi long")
+        return through(x.drop("busy").repartition(parts_of(docs), "key").sortWithinPartitions("key"), _compare(how), "doc long, t1 long, lo long, hi long")
 
     if owned.where(F.size("hots") > 0).isEmpty():
         found = compared(around)
@@ -403,7 +403,7 @@ def digest(docs: DataFrame, how: Levels = Levels()) -> DataFrame:  # noqa: B008
                     column.append(x)
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, t) for c, t in zip(out, (pa.int64(), pa.int64(), pa.int64(), pa.string()), strict=True))], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
-    return _with_cuts(rows, spans, how.broadcast_spans).mapInArrow(run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
+    return through(_with_cuts(rows, spans, how.broadcast_spans), run, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
 
 
 def kept_texts(docs: DataFrame, how: Levels = Levels()) -> DataFrame:  # noqa: B008
@@ -415,4 +415,4 @@ def kept_texts(docs: DataFrame, how: Levels = Levels()) -> DataFrame:  # noqa: B
             texts = [_cut(t, copy, cuts, how.span)[1].decode("utf-8", "replace") for t, copy, cuts in zip(_bytes(batch.column(1).to_pylist()), batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(texts, pa.string())], ["doc_id", "text"])
 
-    return _with_cuts(rows, spans, how.broadcast_spans).mapInArrow(run, "doc_id long, text string")
+    return through(_with_cuts(rows, spans, how.broadcast_spans), run, "doc_id long, text string")

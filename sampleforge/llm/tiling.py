@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.llm.common import LOWER, shingle_hashes, small, word_hashes
+from sampleforge.llm.common import LOWER, shingle_hashes, small, through, word_hashes
 
 _SPACED = bytes(LOWER[b] if chr(LOWER[b]).isalnum() or b >= 128 else 32 for b in range(256))
 
@@ -157,7 +157,7 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, how: Tiling = Tiling())
                             column.append(x)
                 yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in out], names)
 
-        return rows.mapInArrow(run, schema)
+        return through(rows, run, schema)
 
     out = None
     for items in _blocks(benchmark, how):
@@ -192,5 +192,5 @@ def uncontaminated(docs: DataFrame, benchmark: DataFrame, how: Tiling = Tiling()
                 clean = [not block.find(t) for t in batch.column(batch.num_columns - 1).to_pylist()]
                 yield batch.filter(pa.array(clean, pa.bool_())).select(list(range(batch.num_columns - 1)))
 
-        out = out.select("*", F.col("text").cast("string").alias("__text")).mapInArrow(run, docs.schema)
+        out = through(out.select("*", F.col("text").cast("string").alias("__text")), run, docs.schema)
     return out

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.llm.common import LOWER, lowered, shingle_hashes, small, word_hashes
+from sampleforge.llm.common import LOWER, lowered, shingle_hashes, small, through, word_hashes
 
 # Function words of the grammar.
 TARGETS = "you your yours he she they them him her his their we us these those du ihr sie er dein euch tu vous il elle ils elles tú usted ustedes él ella ellos".split()
@@ -117,7 +117,7 @@ def learn(docs: DataFrame, labels: DataFrame, g: Grammar) -> dict[bytes, float]:
             yield pa.RecordBatch.from_arrays([pa.array(name, pa.int64()), pa.array(toxic, pa.int32()), pa.array(stems, pa.list_(pa.binary()))], ["name", "toxic", "stems"])
 
     texts = docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).join(F.broadcast(chosen), "doc_id")  # 2 * fit_rows ids
-    seen = texts.select("text", "toxic").mapInArrow(run, "name long, toxic int, stems array<binary>").groupBy("name", "toxic").agg(F.first("stems").alias("stems"))
+    seen = through(texts.select("text", "toxic"), run, "name long, toxic int, stems array<binary>").groupBy("name", "toxic").agg(F.first("stems").alias("stems"))
     counts = seen.select("name", "toxic", F.explode("stems").alias("stem")).groupBy("stem").agg(F.sum("toxic").alias("pos"), F.sum(1 - F.col("toxic")).alias("neg"))
     totals = seen.agg(F.sum("toxic"), F.sum(1 - F.col("toxic"))).first()
     p, n = totals[0] or 0, totals[1] or 0
@@ -175,7 +175,7 @@ def with_scores(docs: DataFrame, lexicon: dict[bytes, float], g: Grammar = Gramm
             scores = [_score(lowered(t), lexicon, words, heads, step, weight, g) for t in batch.column(0).to_pylist()]
             yield pa.RecordBatch.from_arrays([*batch.columns[1:], pa.array(scores, pa.float64())], schema.names)
 
-    return docs.select(F.col("text").cast("string").alias("__text"), *keep).mapInArrow(run, schema)
+    return through(docs.select(F.col("text").cast("string").alias("__text"), *keep), run, schema)
 
 
 def fold(doc_id: str = "doc_id", mod: int = 4):
