@@ -105,8 +105,7 @@ def tag_by_intervals(df: DataFrame, workload: Workload) -> DataFrame:
         lookup = spark.createDataFrame(table, f"__slot{c} int, __own{c} array<long>")
         array = F.array(*[F.lit(float(p)) for p in points])
         x = F.expr(number)
-        below = F.size(F.filter(array, lambda p, x=x: p < x))
-        at = F.exists(array, lambda p, x=x: p == x)
+        below, at = _place(array, x)
         out = out.withColumn(f"__slot{c}", F.when(x.isNotNull(), 2 * below + at.cast("int"))).join(F.broadcast(lookup), f"__slot{c}", "left")
         merged = F.zip_with("__bits", f"__own{c}", lambda p, q: p.bitwiseAND(F.coalesce(q, F.lit(0).cast("long"))))
         never = F.array(*[F.lit(sum(1 << (k - 62 * w) for k in range(62 * w, min(n, 62 * w + 62)) if k not in limited)).cast("long") for w in range(words)])
@@ -115,6 +114,11 @@ def tag_by_intervals(df: DataFrame, workload: Workload) -> DataFrame:
     return out.withColumn("tag", F.concat_ws(",", *names)).drop("__bits")
 
 
+def _place(array: Column, x: Column) -> tuple[Column, Column]:
+    """How many points lie below x, and whether x is one of them."""
+    return F.size(F.filter(array, lambda p: p < x)), F.exists(array, lambda p: p == x)
+
+
 def _day(text: str) -> float:
     import datetime
 

@@ -341,7 +341,7 @@ NESTED = Workload((AggQuery(1, "big_order"), AggQuery(2, "big_order AND l_discou
 def lifted_nested(s, d):
     """Queries with an IN subquery: the subquery is evaluated exactly, its flag is tagged like any condition."""
     df = rewrite.exists_flag(line(s, d), s.read.parquet(f"{d}/orders.parquet").where("o_totalprice > 300000"), "l_orderkey", "o_orderkey", "big_order")
-    return estimate.estimate(lifted.build(df, NESTED, budget(df), PARAMS).rows, NESTED).select("qid", "e", F.col("est").alias("answer"))
+    return estimate.estimate(lifted.build(df, NESTED, budget(df), PARAMS).rows, NESTED).select("qid", "e", F.round("est", 4).alias("answer"))
 
 
 ORDERS = Workload((AggQuery(1, "o_orderpriority = '1-URGENT'", relation="orders"), AggQuery(2, "o_totalprice > 200000", relation="orders")), {}).normalised()
