@@ -17,11 +17,17 @@ TOXIC = 0.3  # score from which a document is rejected
 BROADCAST_IDS = 1_000_000
 
 
+def _whole(docs: DataFrame) -> DataFrame:
+    """What operators read, and the row as it is: other columns cannot clash with theirs."""
+    return docs.select("doc_id", "text", F.struct(*docs.columns).alias("__row"))
+
+
 def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rejects documents with a toxicity score of TOXIC or more."""
     g = Grammar()
     lexicon = learn(docs, spark.read.parquet(f"{sf_dir}/labels.parquet").where(fold() != 2), g)
-    return with_scores(docs, lexicon, g, keep=tuple(docs.columns)).where(F.col("score") < TOXIC).drop("score")
+    scored = with_scores(_whole(docs), lexicon, g, keep=("__row",))
+    return scored.where(F.col("score") < TOXIC).select("__row.*")
 
 
 def near_duplicate(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -41,9 +47,9 @@ def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Replaces secrets by a mark and counts the characters anew; texts without secrets stay as they are."""
-    others = [c for c in docs.columns if c != "text"]
-    found = find_secrets(docs, keep=tuple(others)).withColumn("text", redacted(F.col("text"), F.col("spans")))
-    return found.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)).select(*docs.columns)
+    found = find_secrets(_whole(docs), keep=("__row",)).select("__row", redacted(F.col("text"), F.col("spans")).alias("text"))
+    new = {"text": F.col("text"), "n_chars": F.length("text").cast(docs.schema["n_chars"].dataType)}
+    return found.select(*[new.get(c, F.col(f"__row.`{c}`")).alias(c) for c in docs.columns])
 
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -65,7 +65,7 @@ def test_stages_equal_plain_python(spark):
 
 
 def test_stages_take_odd_rows(spark):
-    docs = spark.createDataFrame([(1, None, "en", "s", 0), (1, None, "en", "s", 0), (None, "a b", None, None, None), (2, "", "en", None, 0)], "doc_id long, text string, lang string, source string, n_chars long")
+    docs = spark.createDataFrame([(1, None, "en", "s", 0, 1.0, "x"), (1, None, "en", "s", 0, 1.0, "x"), (None, "a b", None, None, None, None, None), (2, "", "en", None, 0, None, "y")], "doc_id long, text string, lang string, source string, n_chars long, score double, spans string")
     for frame in (docs, docs.limit(0)):
         for _, stage in pipeline.STAGES[:-1]:
             frame = stage(spark, frame, SF)
