@@ -139,7 +139,7 @@ def lattice_allocation(df: DataFrame, groups: list[str], k: int, subsets: str =
         m = sizes.count()
         keys = [F.col(c).eqNullSafe(F.col(f"__{i}_{c}")) for c in t]
         named = sizes.select(*[F.col(c).alias(f"__{i}_{c}") for c in t], f"__n{i}")
-        out = out.join(F.broadcast(named), keys) if keys else out.crossJoin(F.broadcast(named))  # one row
+        out = out.join(named, keys) if keys else out.crossJoin(F.broadcast(named))  # one row
         shares.append(F.lit(k / m) * F.col("n") / F.col(f"__n{i}"))
     out = out.select(*groups, "n", (F.greatest(*shares) if len(shares) > 1 else shares[0]).alias("share"))
     total = out.agg(F.sum("share")).first()[0] or 1.0

@@ -20,6 +20,19 @@ def grid(deltas: int, gammas: int) -> list[LiftParams]:
     return [LiftParams(0.5 + 0.5 * i / max(1, deltas - 1), 0.5 * j / max(1, gammas - 1)) for i in range(deltas) for j in range(gammas)]
 
 
+def grid_udtf():
+    """The grid as a table function of the two side lengths, for use in SQL and lateral joins."""
+
+    @F.udtf(returnType="delta double, gamma double")
+    class GridPoints:
+        def eval(self, deltas: int, gammas: int):
+            for i in range(deltas):
+                for j in range(gammas):
+                    yield 0.5 + 0.5 * i / max(1, deltas - 1), 0.5 * j / max(1, gammas - 1)
+
+    return GridPoints
+
+
 def surface(df: DataFrame, train: Workload, test: Workload, k: int, points: list[LiftParams], relation: str = "lineitem", seed: int = 42) -> DataFrame:
     """(gp, delta, gamma, train_err, test_err): mean relative error of both halves for each point.
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import random
 import shutil
 import tempfile
 from collections.abc import Callable
@@ -11,9 +12,9 @@ from pyspark.sql import functions as F
 
 from sampleforge.functions.columns import CELLS, hash60, row_hash, with_skewed_price, zipf_values
 from sampleforge.operators import allocate, baselines, estimate, lifted, merge, model, regions, relational, strata, summary, tagging
-from sampleforge.operators.lifting import LiftParams, splits
+from sampleforge.operators.lifting import LiftParams, draw_query, splits
 from sampleforge.plans import experiments, oracle, rewrite, tuning
-from sampleforge.plans.workload import Agg, AggQuery, Workload, parse
+from sampleforge.plans.workload import Agg, AggQuery, Workload
 from sampleforge.sources import io
 from sampleforge.sources.workgen import Shape, generate
 from sampleforge.streaming import windows
@@ -182,7 +183,7 @@ def summary_case_b_fitted(s, d):
 _SUBSET = "l_quantity > 25"
 
 
-@query("SELECT * FROM (" + " UNION ALL ".join(f"SELECT {q.qid} AS qid, count_if(({q.where}) AND {_SUBSET}) AS kept, count_if(({q.where}) AND NOT {_SUBSET}) AS missed, count_if(NOT ({q.where}) AND {_SUBSET}) AS added, count_if(NOT ({q.where}) AND NOT {_SUBSET}) AS neither FROM lineitem" for q in SEL.queries) + ")")
+@query("SELECT * FROM (" + " UNION ALL ".join(f"SELECT {q.qid} AS qid, count_if(({q.where}) AND {_SUBSET})::BIGINT AS kept, count_if(({q.where}) AND NOT {_SUBSET})::BIGINT AS missed, count_if(NOT ({q.where}) AND {_SUBSET})::BIGINT AS added, count_if(NOT ({q.where}) AND NOT {_SUBSET})::BIGINT AS neither FROM lineitem" for q in SEL.queries) + ")")
 def lift_splits(s, d):
     got = splits(line(s, d), _SUBSET, SEL)
     return got.select("qid", *[F.col(c).cast("decimal(38,0)").cast("long").alias(c) for c in ("kept", "missed", "added", "neither")])
@@ -536,6 +537,48 @@ def stream_interval_join(s, d):
     return _drained(s, windows.within(left, right), "append").agg(F.count("*").alias("n"))
 
 
+@query("SELECT user_id, count(*) AS n FROM (SELECT user_id, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS g FROM (SELECT user_id, ts, event_id, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 6 HOURS THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, g")
+def stream_session(s, d):
+    return _drained(s, windows.session(_stream(s, d))).select("user_id", "n")
+
+
+@query("SELECT event_type, upper(event_type) AS label, count(*) AS n FROM events GROUP BY ALL")
+def stream_static_join(s, d):
+    names = s.read.parquet(f"{d}/events.parquet").select("event_type").distinct().withColumn("label", F.upper("event_type"))
+    return _drained(s, windows.with_static(_stream(s, d), names, "event_type").groupBy("event_type", "label").agg(F.count("*").alias("n")))
+
+
+@query("SELECT round((0.5 + 0.5 * i / 2)::DOUBLE, 9) AS delta, round((0.5 * j / 3)::DOUBLE, 9) AS gamma FROM range(3) a(i), range(4) b(j)")
+def op_grid_udtf(s, d):
+    return tuning.grid_udtf()(F.lit(3), F.lit(4)).select(F.round("delta", 9).alias("delta"), F.round("gamma", 9).alias("gamma"))
+
+
+_DRAWN = random.Random(5).choices(SEL.queries, [q.weight for q in SEL.queries])[0]
+
+
+@query(f"SELECT inside, count(*) AS n, count_if(u < CASE WHEN inside THEN 0.9 ELSE 0.01 END)::BIGINT AS drawn FROM (SELECT ({_DRAWN.where}) AS inside, ({hash60(f'cast({row_hash("lineitem", 5, "duckdb")} as varchar)', 'duckdb')} % 1000003 + 0.5) / 1000003 AS u FROM lineitem) GROUP BY inside")
+def lift_draw_query(s, d):
+    """One random query of the lifted workload: how many records it keeps of the known query and takes in beside it."""
+    got = draw_query(line(s, d), SEL, PARAMS, "lineitem", 5)
+    return got.groupBy(F.expr(_DRAWN.where).alias("inside")).agg(F.count("*").alias("n"), F.count_if("drawn").alias("drawn"))
+
+
+@query()
+def model_simulation(s, d):
+    """The modelled error beside the observed one over random queries and samples, for the regions of one query."""
+    w = Workload(TINY.queries[:1], CENTS)
+    own = allocate.allocate(model.alpha(_regions(s, d, w), w, PARAMS).persist(), 60).orderBy("region_id").collect()
+    seen = model.simulate_mse([r.n for r in own], [r.k for r in own], [r.region_id != "" for r in own], PARAMS, 5000)
+    return s.createDataFrame([(sum(r.alpha / r.k for r in own), seen)], "modelled double, observed double")
+
+
+@query()
+def objective_l1(s, d):
+    """Weights after one step towards mean absolute error."""
+    sq = {r.qid: r.sq_err for r in _errors(s, d).collect()}
+    return s.createDataFrame([(q.qid, q.weight) for q in model.weights_for_l1(sq, GROUPED).queries], "qid int, weight double")
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
     return dict(QUERIES)
 

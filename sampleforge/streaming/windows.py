@@ -33,7 +33,7 @@ def without_repeats(events: DataFrame, delay: str = "1 day") -> DataFrame:
 
 
 def with_static(events: DataFrame, static: DataFrame, key: str) -> DataFrame:
-    return events.join(F.broadcast(static), key, "left")
+    return events.join(static, key, "left")
 
 
 def within(left: DataFrame, right: DataFrame, interval: str = "1 hour", delay: str = "1 day") -> DataFrame:
