@@ -1,14 +1,16 @@
 """Document fingerprints from improbable byte windows.
 
 Every 64-byte window is ranked by how far its entropy lies from what text usually has (windows of almost no entropy are the most
-common of all and come last), ties by the window's hash. A window that is the best-ranked of at least 16 consecutive
-neighbourhoods of 64 windows becomes a feature. Features, in text order, set five bits each in a chain of 2048-bit Bloom
+common of all and come last), ties by the window's hash. A window that is the best-ranked of at least 8 consecutive
+neighbourhoods of 32 windows becomes a feature. Features, in text order, set five bits each in a chain of 2048-bit Bloom
 filters, 160 features a filter. The likeness of two digests is the mean over the filters of the shorter of the best
 overlap with a filter of the other, normalised so that 0 is what chance gives and 1 is full containment.
 
 The rank is a fixed rule, not a corpus statistic, so fingerprints of different runs compare and equal texts have equal ones.
 
-Edge cases: null and empty texts have the empty fingerprint (likeness 1 to another empty one, 0 to others); texts under 64 bytes
+Texts under 256 bytes have too few windows to choose from: every 12-byte window is a feature there.
+
+Edge cases: null and empty texts have the empty fingerprint (likeness 1 to another empty one, 0 to others); texts under 12 bytes
 have one feature, the whole text; null ids come last in the order; rows that repeat an id are ordered by text; a single
 row is its own next document; an empty table gives an empty result.
 """
@@ -27,7 +29,8 @@ from pyspark.sql import functions as F
 
 from sampleforge.llm.common import finish, parts_of, small, through
 
-WINDOW, REACH, LEAST_RUN, BITS, HASHES, FILL = 64, 64, 16, 2048, 5, 160
+WINDOW, REACH, LEAST_RUN, BITS, HASHES, FILL = 64, 32, 8, 2048, 5, 160
+SHORT, SHORT_WINDOW = 256, 12  # texts under so many bytes keep every window of so many
 _SCALE = 1 << 16
 _CLOGC = np.array([0] + [round(c * np.log2(c) * _SCALE) for c in range(1, WINDOW + 1)], np.int64)
 _USUAL, _STEP, _LEVELS, _POOR = 3.9, 64, 255, 1.0  # bits of entropy: usual value, levels a bit, levels, below this a window is poor
@@ -78,8 +81,9 @@ def _entropy_levels(b: np.ndarray) -> np.ndarray:
 def features(data: bytes) -> np.ndarray:
     """Feature hashes in text order."""
     n = len(data)
-    if n < WINDOW:
-        return np.array([xxhash.xxh3_64_intdigest(data)] if n else [], np.uint64)
+    if n < SHORT:
+        width = min(SHORT_WINDOW, n)
+        return np.array([xxhash.xxh3_64_intdigest(data[k : k + width]) for k in range(n - width + 1)] if n else [], np.uint64)
     b = np.frombuffer(data, np.uint8)
     p = _powers_to(n + 1)
     sums = np.zeros(n + 1, np.uint64)
