@@ -64,21 +64,24 @@ def integers(strata: DataFrame, k: int, min_one: bool = True, method: str = "gre
         out = strata.withColumn("__f", whole).withColumn("__c", run)
         extra = F.floor(F.col("__c") / 1e9 + offset) - F.floor((F.col("__c") - F.col("__f")) / 1e9 + offset)
         return out.withColumn("k", F.least(F.col("n"), start + extra.cast("long"))).drop("__f", "__c")
-    out = strata.withColumn("k", F.least(F.col("n"), F.greatest(start, F.lit(1 if min_one else 0).cast("long"))))
+    out = strata.withColumn("k", F.least(F.col("n"), F.greatest(start, F.lit(1 if min_one else 0).cast("long")))).persist()
     for _ in range(64):
-        have, rows = out.agg(F.sum("k"), F.sum("n")).first()
+        have, rows, count = out.agg(F.sum("k"), F.sum("n"), F.count("*")).first()
         left = min(k, rows or 0) - (have or 0)
         if left > 0:
-            picked = out.where("k < n").withColumn("__g", gain()).orderBy(F.desc("__g"), "region_id").limit(left).select("region_id", F.lit(1).alias("__d"))
+            order, fit, step = -gain(), F.col("k") < F.col("n"), 1
         elif left < 0:
-            loss = F.when(F.col("k") == 1, F.lit(float("inf"))).otherwise(F.col("alpha") / (F.col("k") * (F.col("k") - 1)))
-            floor = 1 if min_one and out.where("n > 0").count() <= k else 0
-            picked = out.where(F.col("k") > floor).withColumn("__g", loss).orderBy("__g", "region_id").limit(-left).select("region_id", F.lit(-1).alias("__d"))
+            order = F.when(F.col("k") == 1, F.lit(float("inf"))).otherwise(F.col("alpha") / (F.col("k") * (F.col("k") - 1)))
+            fit, step = F.col("k") > (1 if min_one and count <= k else 0), -1
         else:
             return out
-        if picked.isEmpty():
+        # The last of the first |left| strata in order is the bound; comparing with it needs no join of the table with itself.
+        first = out.where(fit).select(order.alias("o"), "region_id").orderBy("o", "region_id").limit(abs(left))
+        bound = first.agg(F.max(F.struct("o", "region_id")).alias("b")).first()["b"]
+        if bound is None:
             return out
-        out = out.join(picked, "region_id", "left").withColumn("k", F.col("k") + F.coalesce("__d", F.lit(0))).drop("__d")
+        within = fit & ((order < bound["o"]) | ((order == bound["o"]) & (F.col("region_id") <= bound["region_id"])))
+        out = out.withColumn("k", F.when(within, F.col("k") + step).otherwise(F.col("k"))).persist()
     return out
 
 

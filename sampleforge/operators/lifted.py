@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from sampleforge.functions.columns import row_hash
+from sampleforge.functions.tables import settle
 from sampleforge.operators import allocate, draw, merge, model, strata
 from sampleforge.operators.lifting import LiftParams
 from sampleforge.operators.regions import find_regions, prune_regions, region_id, with_frequency
@@ -61,15 +62,15 @@ def build(
     the model.
     """
     tagged = with_hash(tag_records(df, workload), relation, seed)
-    regions = find_regions(tagged, workload).persist()
+    regions = settle(find_regions(tagged, workload))
     total, r = regions.agg(F.sum("n"), F.count("*")).first()
     total = total or 0
     meta = {"method": "lifted", "k": k, "seed": seed, "delta": params.delta, "gamma": params.gamma, "rows": total, "regions": r, "h": h, "merge": merge_how}
     if h > 1:
         m = band_measure or next(iter(workload.measures))
-        cut = strata.bands(tagged, regions, m, workload.measures[m], h, band_method, cut_if)
+        cut = settle(strata.bands(tagged, regions, m, workload.measures[m], h, band_method, cut_if))
         rows = strata.with_band(tagged, regions, cut, m, workload.measures[m]).withColumn("region_id", strata.stratum_of_band()).drop("band")
-        cells = strata.band_strata(strata.with_band(tagged, regions, cut, m, workload.measures[m]), workload.measures).persist()
+        cells = settle(strata.band_strata(strata.with_band(tagged, regions, cut, m, workload.measures[m]), workload.measures))
     else:
         rows, cells = tagged.withColumn("region_id", region_id()), regions
     if k >= total:
@@ -84,7 +85,7 @@ def build(
         weighed = weighed.withColumn("alpha", F.when(F.col("__keep"), F.col("alpha")).otherwise(0.0)).drop("__keep", "__base")
     if proportional or not workload.queries:
         weighed = weighed.withColumn("alpha", F.pow(F.col("n").cast("double"), F.lit(2)))
-    weighed = weighed.persist()
+    weighed = settle(weighed)
     cell_count = weighed.count()
     if cell_count > k and merge_how == "tag_order":
         mapping = merge.merge_by_tag_order(weighed, k, query_order, banded=h > 1)
@@ -92,11 +93,11 @@ def build(
         # Strata of coefficient 0 may stay without rows under "none"; elsewhere each gets one where the budget allows.
         first = allocate.allocate(weighed, k, min_one=min_one and cell_count <= k)
         if merge_how == "none" or first.where("k = 0 and n > 0").isEmpty():
-            got = first.persist()
+            got = settle(first)
             return Sample(draw.draw(rows, got), got, meta | {"strata": cell_count})
-        mapping = (merge.merge_nearest if merge_how == "nearest" else merge.merge_residual)(first.persist())
-    mapping = mapping.persist()
-    got = allocate.allocate(merge.merged_strata(cells, mapping, workload, params), k, min_one).persist()
+        mapping = (merge.merge_nearest if merge_how == "nearest" else merge.merge_residual)(settle(first))
+    mapping = settle(mapping)
+    got = settle(allocate.allocate(settle(merge.merged_strata(cells, mapping, workload, params)), k, min_one))
     moved = rows.join(mapping, "region_id").drop("region_id").withColumnRenamed("stratum", "region_id")
     return Sample(draw.draw(moved, got), got, meta | {"strata": got.count()})
 
@@ -108,7 +109,7 @@ def build_multi(relations: dict[str, tuple[DataFrame, Workload]], k: int, params
         tagged[name] = with_hash(tag_records(df, w), name, seed).withColumn("region_id", F.concat(F.lit(f"{name}/"), region_id()))
         own = model.alpha(find_regions(tag_records(df, w), w), w, params).select(F.concat(F.lit(f"{name}/"), "region_id").alias("region_id"), "n", "alpha")
         weighed = own if weighed is None else weighed.unionByName(own)
-    got = allocate.allocate(weighed.persist(), k).persist()
+    got = settle(allocate.allocate(settle(weighed), k))
     return {name: Sample(draw.draw(rows, got.where(F.col("region_id").startswith(f"{name}/"))), got.where(F.col("region_id").startswith(f"{name}/")), {"method": "lifted", "k": k, "relation": name}) for name, rows in tagged.items()}
 
 
