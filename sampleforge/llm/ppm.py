@@ -9,8 +9,11 @@ excluded after an escape are exactly those of the context escaped from, so each
 one, and scoring is a few array lookups a byte: seen grams have their finished log probability in a hash table, the rest walk
 down the orders.
 
-The trie goes to the tasks by broadcast. Its bound is ``most_nodes`` leaves: where the corpus has more at the wanted order, the
-order is lowered until it fits (order 1 has at most 257**2). No text and no gram is left out at the order used.
+The order is the same at every size. A trie of up to ``hot_grams`` leaves goes to the tasks by broadcast, whole. Of a larger one
+the most frequent leaves are broadcast with their finished log probabilities, and the other grams of a text (each once a text)
+meet the trie in a shuffle: it is dealt by the last two symbols of the context, so that orders from two up of a gram are in one
+part, and orders 1 and 0, at most 257**2 grams whatever the corpus, go to every part. Both ways give the same scores. Only a
+caller that sets ``most_nodes`` asks for a smaller model: then the order is lowered until the trie has no more leaves.
 
 The unigram base needs the count of every word: the ``hot_words`` most frequent are broadcast, all other words meet
 their counts in a shuffled join.
@@ -29,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.llm.common import Scratch, lowered, small, through
+from sampleforge.llm.common import Scratch, lowered, parts_of, small, through
 
 SYMBOLS, BITS = 257, 9  # 0 ends a text, a byte b is b + 1
 _ONE = np.uint64(1)
@@ -38,7 +41,8 @@ _ONE = np.uint64(1)
 @dataclass(frozen=True)
 class Ppm:
     order: int = 4
-    most_nodes: int = 4_000_000
+    most_nodes: int | None = None  # where set, the order is lowered until the trie has at most so many leaves
+    hot_grams: int = 4_000_000  # leaves broadcast at most; the results do not depend on it
     hot_words: int = 200_000
     chunk_bytes: int = 1 << 20
 
@@ -181,11 +185,16 @@ def _at(keys: np.ndarray, asked: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 class Model:
-    """The finished trie: `log_prob` gives log10 probabilities of packed grams."""
+    """The finished trie: `log_prob` gives log10 probabilities of packed grams.
 
-    def __init__(self, grams: np.ndarray, n: np.ndarray, order: int):
+    Of a part of the trie, which has all grams of some last two context symbols, `low` has the whole trie's order 1.
+    """
+
+    def __init__(self, grams: np.ndarray, n: np.ndarray, order: int, low: tuple[np.ndarray, np.ndarray] | None = None):
         self.order, self.levels = order, []
         for k in range(order, -1, -1):
+            if k == 1 and low is not None:
+                grams, n = low
             grams, n = _merge(grams & np.uint64((1 << (BITS * (k + 1))) - 1), n)
             contexts, first = np.unique(grams >> np.uint64(BITS), return_index=True)
             total = np.add.reduceat(n, first) if len(first) else n
@@ -250,14 +259,85 @@ class Model:
         return out
 
 
-def train(counts: DataFrame, how: Ppm) -> Model:
-    """The trie of corpus_counts' grams, at the highest order that keeps within the bound."""
+def _fit(counts: DataFrame, how: Ppm) -> tuple[DataFrame, int]:
+    """(gram, n) of corpus_counts and their order: the wanted one, or a lower one where `most_nodes` asks for it."""
     order, grams = how.order, counts.where("gram is not null").select("gram", "n")
-    while order > 1 and grams.count() > how.most_nodes:
-        grams = grams.groupBy(F.col("gram").bitwiseAND((1 << (BITS * order)) - 1).alias("gram")).agg(F.sum("n").alias("n"))
+    while how.most_nodes is not None and order > 1 and grams.count() > how.most_nodes:
+        grams = _lower(grams, order - 1)
         order -= 1
+    return grams, order
+
+
+def _lower(grams: DataFrame, order: int) -> DataFrame:
+    return grams.groupBy(F.col("gram").bitwiseAND((1 << (BITS * (order + 1))) - 1).alias("gram")).agg(F.sum("n").alias("n"))
+
+
+def _held(grams: DataFrame) -> tuple[np.ndarray, np.ndarray]:
     held = grams.toArrow()
-    return Model(held.column("gram").to_numpy().astype(np.uint64), held.column("n").to_numpy().astype(np.int64), order)
+    return held.column("gram").to_numpy().astype(np.uint64), held.column("n").to_numpy().astype(np.int64)
+
+
+def train(counts: DataFrame, how: Ppm) -> Model:
+    """The whole trie of corpus_counts' grams."""
+    grams, order = _fit(counts, how)
+    return Model(*_held(grams), order)
+
+
+@dataclass
+class Hot:
+    """Finished log probabilities of a large trie's most frequent grams; `sums` also lists what is not among them."""
+
+    order: int
+    table: Table
+
+    def sums(self, texts: list[bytes], chunk: int) -> tuple[list[float], list[np.ndarray], list[np.ndarray]]:
+        """Per text: the sum over its hot grams, its other grams, and how often it has each."""
+        out, grams, times = [], [], []
+        for starts, lengths, symbols in _chunks(texts, self.order, chunk):
+            asked = _grams(symbols, self.order)
+            p, seen = self.table.find(asked, 0.0)
+            for a, b in zip((starts - self.order).tolist(), (starts - self.order + lengths + 1).tolist(), strict=True):
+                own, n = np.unique(asked[a:b][~seen[a:b]], return_counts=True)
+                out.append(float(p[a:b].sum(dtype=np.float64)))
+                grams.append(own.astype(np.int64))
+                times.append(n)
+        return out, grams, times
+
+
+def _hot(grams: DataFrame, order: int, most: int) -> Hot:
+    """The grams of the highest counts, at most `most`; ties at the border are all left out."""
+    step = F.floor(F.log2("n") * 16)  # counts in steps, so that few rows come back
+    least, total = None, 0
+    for r in grams.groupBy(step.alias("step")).count().orderBy(F.desc("step")).collect():
+        total += r["count"]
+        if total > most:
+            break
+        least = r["step"]
+    contexts = grams.groupBy(F.shiftright("gram", BITS).alias("context")).agg((F.sum("n") + F.count("*")).alias("whole"))
+    chosen = grams.where(step >= least if least is not None else F.lit(False)).withColumn("context", F.shiftright("gram", BITS))
+    held = chosen.join(contexts, "context").select("gram", F.log10(F.col("n") / F.col("whole")).cast("float").alias("p")).toArrow()
+    return Hot(order, Table(held.column("gram").to_numpy().astype(np.uint64), held.column("p").to_numpy().astype(np.float32)))
+
+
+def _part(parts: int):
+    """The part of the trie that has a gram: all grams with the same last two context symbols are in one."""
+    return F.pmod(F.xxhash64(F.shiftright("gram", BITS).bitwiseAND((1 << (2 * BITS)) - 1)), F.lit(parts))
+
+
+def _cold(asked: DataFrame, grams: DataFrame, n_grams: int, order: int, part_grams: int = 250_000) -> DataFrame:
+    """(gram, p) for asked(gram), each once, from the trie dealt to parts."""
+    low = asked.sparkSession.sparkContext.broadcast(_held(_lower(grams, 1)))
+    parts = max(parts_of(asked), -(-n_grams // part_grams))
+
+    def run(left: pa.Table, right: pa.Table) -> pa.Table:
+        own = left.column("gram").to_numpy()
+        if not len(own):
+            return pa.table({"gram": pa.array([], pa.int64()), "p": pa.array([], pa.float64())})
+        model = Model(right.column("gram").to_numpy().astype(np.uint64), right.column("n").to_numpy().astype(np.int64), order, low.value)
+        return pa.table({"gram": pa.array(own, pa.int64()), "p": pa.array(model.log_prob(own.astype(np.uint64)), pa.float64())})
+
+    one, two = (x.withColumn("part", _part(parts)).groupBy("part") for x in (asked, grams))
+    return one.cogroup(two).applyInArrow(run, "gram long, p double")
 
 
 def score(docs: DataFrame, held_out, how: Ppm = Ppm()) -> DataFrame:  # noqa: B008
@@ -272,7 +352,12 @@ def score(docs: DataFrame, held_out, how: Ppm = Ppm()) -> DataFrame:  # noqa: B0
     hot = words.orderBy(F.desc("n"), "word").limit(how.hot_words).toArrow()
     hot_log = dict(zip(hot.column("word").to_pylist(), np.log10((hot.column("n").to_numpy() + 0.1) / whole).tolist(), strict=True))
     never = float(np.log10(0.1 / whole))
-    shared = spark.sparkContext.broadcast((train(counts, how), hot_log))
+    grams, order = _fit(counts, how)
+    n_grams = grams.count()
+    large = n_grams > how.hot_grams and order > 1
+    if large and order < how.order:
+        grams = scratch.write(grams, "grams")
+    shared = spark.sparkContext.broadcast((_hot(grams, order, how.hot_grams) if large else Model(*_held(grams), order), hot_log))
 
     def run(batches):
         model, logs = shared.value
@@ -288,17 +373,27 @@ def score(docs: DataFrame, held_out, how: Ppm = Ppm()) -> DataFrame:  # noqa: B0
                 known.append(len(own) - len(rest) + (end is not None))
                 base.append(sum(v for v in values if v is not None) + (never if end is None else end))
                 rare.append(rest)
+            cold, times = [[]] * len(texts), [[]] * len(texts)
+            if large:
+                scores, cold, times = model.sums(texts, how.chunk_bytes)
+            else:
+                scores = model.score(texts, how.chunk_bytes)
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), batch.column(1), batch.column(3), pa.array(tokens, pa.int64()), pa.array(known, pa.int64()), pa.array(base, pa.float64()), pa.array(model.score(texts, how.chunk_bytes), pa.float64()), pa.array(rare, pa.list_(pa.binary()))],
-                ["row", "doc_id", "held_out", "n_tokens", "n_known", "base_score", "score", "rare"],
+                [batch.column(0), batch.column(1), batch.column(3), pa.array(tokens, pa.int64()), pa.array(known, pa.int64()), pa.array(base, pa.float64()), pa.array(scores, pa.float64()), pa.array(rare, pa.list_(pa.binary())), pa.array(cold, pa.list_(pa.int64())), pa.array(times, pa.list_(pa.int64()))],
+                ["row", "doc_id", "held_out", "n_tokens", "n_known", "base_score", "score", "rare", "cold", "times"],
             )
 
     scored = rows.select(F.monotonically_increasing_id().alias("row"), "doc_id", "text", "held_out")
-    scored = scratch.write(through(scored, run, "row long, doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double, rare array<binary>"), "scored")
+    scored = scratch.write(through(scored, run, "row long, doc_id long, held_out boolean, n_tokens long, n_known long, base_score double, score double, rare array<binary>, cold array<long>, times array<long>"), "scored")
     met = scored.select("row", F.explode("rare").alias("word")).join(words, "word", "left")
     value = F.coalesce(F.log10((F.col("n") + 0.1) / F.lit(whole)), F.lit(never))
     more = met.groupBy("row").agg(F.sum(value).alias("base"), F.count("n").alias("found"))
-    out = scored.drop("rare").join(more, "row", "left")
+    out = scored.drop("rare", "cold", "times").join(more, "row", "left")
+    if large:
+        asked = scored.select("row", F.explode(F.arrays_zip("cold", "times")).alias("x")).select("row", F.col("x.cold").alias("gram"), F.col("x.times").alias("times"))
+        found = scratch.write(_cold(asked.select("gram").distinct(), grams, n_grams, order), "cold")
+        rest = asked.join(found, "gram").groupBy("row").agg(F.sum(F.col("times") * F.col("p")).alias("rest"))
+        out = out.join(rest, "row", "left").withColumn("score", F.col("score") + F.coalesce("rest", F.lit(0.0)))
     return out.select("doc_id", "held_out", "n_tokens", (F.col("n_known") + F.coalesce("found", F.lit(0))).alias("n_known"), F.lit(n_train).cast("long").alias("train_tokens"), (F.col("base_score") + F.coalesce("base", F.lit(0.0))).alias("base_score"), "score")
 
 

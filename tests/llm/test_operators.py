@@ -155,6 +155,23 @@ def test_ppm_equals_brute_force(spark, hot, nodes):
     assert ppm.score(frame(spark, EMPTY), held, how).count() == 0
 
 
+@pytest.mark.parametrize("hot", [0, 300, 10**6])
+def test_ppm_order_does_not_depend_on_the_size_of_the_trie(spark, hot):
+    rows = [(i, t) for i, t in corpus(n=12) if i not in (1005, None)]
+    got = ppm.score(frame(spark, rows), F.col("doc_id") % 3 == 0, ppm.Ppm(order=4, hot_grams=hot, chunk_bytes=500)).collect()
+    trie = {}
+    for t in (ppm.lowered(t) for i, t in rows if i % 3):
+        past = [0] * 4
+        for s in [b + 1 for b in t] + [0]:
+            for k in range(5):
+                trie.setdefault(tuple(past[4 - k :]), Counter())[s] += 1
+            past = [*past[1:], s]
+    texts = dict(rows)
+    assert len(got) == len(rows) and sum(len(c) for k, c in trie.items() if len(k) == 4) > 300
+    for r in got:
+        assert r.score == pytest.approx(_brute_ppm(trie, 4, [b + 1 for b in ppm.lowered(texts[r.doc_id])] + [0]), rel=1e-5)
+
+
 def test_ppm_probabilities_sum_to_one():
     keys = ppm._grams(np.array([0, 0, 5, 6, 7, 5, 6, 8, 0, 0], np.uint64), 2)
     grams, n = np.unique(keys, return_counts=True)
