@@ -9,11 +9,12 @@ that order documents that share a long prefix are neighbours.  Work goes in thre
 3. in each region (documents that share ``base`` minima of a tree) that still holds several components, compare across the
    components. Small regions list their pairs. Crowded ones are compared in blocks of bounded size, every document outside
    the region's largest component with all others, on full sets. A region above ``split`` documents is first split at
-   greater depth, each part on its own, until it is smaller or the key ends.
+   greater depth, each part on its own, until it is smaller or the key ends; the links found so leave fewer components, and
+   those are then compared across the whole region, whatever its size.
 
 Equal word sequences are one node from the start, so copies never meet in pairs.  At similarity 0.85 a pair shares three
 minima in none of 16 trees with probability (1 - 0.85**3)**16 = 2.5e-7; in step 3 a second filter on the signature passes a
-pair of that similarity with probability above 1 - 1e-6.
+pair of that similarity, where pairs are listed, with probability above 1 - 1e-6. Crowded regions have no such filter.
 
 Edge cases: null text is empty; texts without words link with nothing and keep their own id; rows with a null id are kept
 and unlinked (component null, kept true); rows that repeat an id count as one document with several texts; ties do not
@@ -157,20 +158,27 @@ def _prefix(depth: int):
     return F.xxhash64("tree", F.substring("key", 1, 4 * depth))
 
 
-def _regions(members: DataFrame, how: Forest, scratch: Scratch) -> tuple[DataFrame, DataFrame]:
-    """(region, n, node, comp) of regions that hold several components: those for pairs, and those for blocks."""
-    few, many, rest = None, None, members
+def _regions(members: DataFrame, how: Forest, scratch: Scratch) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """(region, n, node, comp) of regions that hold several components: those for pairs, those for blocks, and whole those that
+    were split."""
+    few, many, whole, rest = None, None, None, members
     for depth in range(how.base, how.depth + 1):
         at = rest.withColumn("region", _prefix(depth))
-        stat = at.groupBy("region").agg(F.count("*").alias("n"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi")
-        placed = scratch.write(at.join(stat.select("region", "n"), "region"), "regions")
+        placed = scratch.write(at.join(_mixed(at), "region"), "regions")
         most = 2**62 if depth == how.depth else how.split
         own = [placed.where(c).select("region", "n", "node", "comp") for c in (F.col("n") <= how.crowd, (F.col("n") > how.crowd) & (F.col("n") <= most))]
         few, many = own if few is None else [x.unionByName(y) for x, y in zip((few, many), own, strict=True)]
         rest = placed.where(F.col("n") > most).select("tree", "key", "node", "comp")
+        if whole is None:
+            whole = placed.where(F.col("n") > most).select("region", "node", "comp")
         if depth < how.depth and rest.isEmpty():
             break
-    return few, many
+    return few, many, whole
+
+
+def _mixed(placed: DataFrame) -> DataFrame:
+    """(region, n) of the regions of placed(region, comp) that hold several components."""
+    return placed.groupBy("region").agg(F.count("*").alias("n"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo < hi").select("region", "n")
 
 
 def _pairs(few: DataFrame) -> DataFrame:
@@ -282,10 +290,15 @@ def near_duplicates(docs: DataFrame, how: Forest = Forest()) -> DataFrame:  # no
 
     members = walked.where("kind = 3").select("tree", "key", F.col("a").alias("node")).unionByName(spark.createDataFrame(seam_members, "tree int, key binary, node long")).distinct()
     own = F.coalesce("comp", "node").alias("comp")
-    few, many = _regions(members.join(stars, "node", "left").select("tree", "key", "node", own), how, scratch)
+    few, many, whole = _regions(members.join(stars, "node", "left").select("tree", "key", "node", own), how, scratch)
     if not many.isEmpty():
         links = links.unionByName(scratch.write(_blocks(many, docs, how), "blocks"))
         stars = components(links, scratch)
+        few, whole = (x.select("region", "node").join(stars, "node", "left").select("region", "node", own) for x in (few, whole))
+    if not whole.isEmpty():
+        whole = scratch.write(whole.join(_mixed(whole), "region"), "whole")
+        links = links.unionByName(scratch.write(_blocks(whole, docs, how), "blocks"))
+        stars = components(links, scratch)
         few = few.select("region", "node").join(stars, "node", "left").select("region", "node", own)
     more = scratch.write(_alike(_pairs(few), nodes, how).join(pairs, ["a", "b"], "left_anti"), "across")
     if not more.isEmpty():

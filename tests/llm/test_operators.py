@@ -88,6 +88,29 @@ def test_crowded_group_links_only_similar_texts(spark):
     assert got == dict(enumerate(comp)) and len(set(comp)) > 3
 
 
+def test_split_regions_lose_no_links(spark):
+    rnd = random.Random(6)
+    base = [f"w{k}" for k in range(60)]
+    rows = []
+    for k in range(120):
+        own = list(base)
+        for _ in range(rnd.randrange(1, 7)):
+            own[rnd.randrange(60)] = f"v{rnd.randrange(10**6)}"
+        rows.append((k, " ".join(own)))
+    how = minhash_forest.Forest(width=3, percent=70, trees=1, base=1, crowd=2, split=4, block=16)
+    sets = [shingle_set(t, 3) for _, t in rows]
+    first = [minhash_forest.minima(s, *how.factors())[:4] for s in sets]
+    comp = list(range(120))
+    for a in range(120):
+        for b in range(a):
+            common = len(np.intersect1d(sets[a], sets[b]))
+            if first[a] == first[b] and 100 * common >= 70 * (len(sets[a]) + len(sets[b]) - common) and comp[a] != comp[b]:
+                x, y = sorted((comp[a], comp[b]))
+                comp = [x if c == y else c for c in comp]
+    got = {r.doc_id: r.component_id for r in minhash_forest.near_duplicates(frame(spark, rows), how).collect()}
+    assert got == dict(enumerate(comp))
+
+
 def test_license_templates(spark):
     filler = " ".join(f"w{k}" for k in range(300))
     rows = [(1, f"{filler} Licensed under the Apache License, Version 2.0. {filler}"), (2, filler), (3, "released UNDER the mit license"), (4, None), (5, license_scan.TEMPLATES["MIT-text"].replace("free of charge", "free of charges"))]
