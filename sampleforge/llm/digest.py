@@ -8,7 +8,8 @@ overlap with a filter of the other, normalised so that 0 is what chance gives an
 
 The rank is a fixed rule, not a corpus statistic, so fingerprints of different runs compare and equal texts have equal ones.
 
-Texts under 256 bytes have too few windows to choose from: every 12-byte window is a feature there.
+Texts under 256 bytes have too few windows to choose from: every 12-byte window is a feature there. Such a text and one of 256
+bytes or more are compared on the 12-byte windows of both texts (`likeness_of`); their fingerprints alone do not compare.
 
 Edge cases: null and empty texts have the empty fingerprint (likeness 1 to another empty one, 0 to others); texts under 12 bytes
 have one feature, the whole text; null ids come last in the order; rows that repeat an id are ordered by text; a single
@@ -78,10 +79,10 @@ def _entropy_levels(b: np.ndarray) -> np.ndarray:
     return level
 
 
-def features(data: bytes) -> np.ndarray:
-    """Feature hashes in text order."""
+def features(data: bytes, every: bool = False) -> np.ndarray:
+    """Feature hashes in text order; `every` takes all short windows of a text of any length."""
     n = len(data)
-    if n < SHORT:
+    if every or n < SHORT:
         width = min(SHORT_WINDOW, n)
         return np.array([xxhash.xxh3_64_intdigest(data[k : k + width]) for k in range(n - width + 1)] if n else [], np.uint64)
     b = np.frombuffer(data, np.uint8)
@@ -129,6 +130,24 @@ def likeness(a: np.ndarray, b: np.ndarray) -> float:
     return float(np.clip((score * na).sum() / na.sum(), 0, 1))
 
 
+def likeness_of(one: bytes, two: bytes, a: np.ndarray, b: np.ndarray) -> float:
+    """The likeness of two texts with filters a and b. Where one is short and one not, of the short windows of both, the longer
+    text's a piece at a time."""
+    if (len(one) < SHORT) == (len(two) < SHORT) or not one or not two:
+        return likeness(a, b)
+    one, two = sorted((one, two), key=len)
+    a, step = filters(features(one, True)), 400 * FILL
+    width = min(SHORT_WINDOW, len(one))
+    na, best = a.sum(axis=1, dtype=np.int64).astype(float), np.full(len(a), -1.0)
+    for k in range(0, len(two) - SHORT_WINDOW + 1, step):
+        piece = two[k : k + step + SHORT_WINDOW - 1]
+        found = features(piece, True) if width == SHORT_WINDOW else np.array([xxhash.xxh3_64_intdigest(piece[i : i + width]) for i in range(len(piece) - width + 1)], np.uint64)
+        b = filters(found)
+        chance, most = na[:, None] * b.sum(axis=1) / BITS, np.minimum(na[:, None], b.sum(axis=1))
+        best = np.maximum(best, ((a.astype(np.float32) @ b.astype(np.float32).T - chance) / np.maximum(most - chance, 1e-9)).max(axis=1))
+    return float(np.clip((best * na).sum() / na.sum(), 0, 1))
+
+
 def written(f: np.ndarray) -> str:
     return base64.b64encode(np.packbits(f, axis=1).tobytes()).decode()
 
@@ -183,7 +202,7 @@ def with_neighbours(docs: DataFrame, buckets_a_part: int = 3) -> DataFrame:
     dealt = dealt.select("doc_id", "text", F.col("x.b").alias("bucket"), F.col("x.guest").alias("guest"), "at").repartition(parts, "bucket").sortWithinPartitions("bucket", "guest", F.desc("at"), "text")
 
     def run(batches):
-        held, bucket = None, None  # the row that waits for the next: id, text, filters
+        held, bucket = None, None  # the row that waits for the next: id, text, filters, bytes
         for batch in small(batches):
             out: list[list] = [[] for _ in range(7)]
             for doc, text, b, guest in zip(*(c.to_pylist() for c in batch.columns[:4]), strict=True):
@@ -191,15 +210,16 @@ def with_neighbours(docs: DataFrame, buckets_a_part: int = 3) -> DataFrame:
                     held, bucket = None, b
                 elif held is None:
                     continue  # a second guest
-                own = filters(features(text.encode("utf-8", "surrogatepass")))
+                raw = text.encode("utf-8", "surrogatepass")
+                own = filters(features(raw))
                 if held is not None:
                     new = edited(held[1], text)
                     data = new.encode("utf-8", "surrogatepass")
                     changed = filters(features(data))
-                    row = (held[0], len(held[1]), hashlib.sha256(data).hexdigest(), written(held[2]), written(changed), likeness(held[2], changed), likeness(held[2], own))
+                    row = (held[0], len(held[1]), hashlib.sha256(data).hexdigest(), written(held[2]), written(changed), likeness_of(held[3], data, held[2], changed), likeness_of(held[3], raw, held[2], own))
                     for column, x in zip(out, row, strict=True):
                         column.append(x)
-                held = None if guest else (doc, text, own)
+                held = None if guest else (doc, text, own, raw)
             if out[0]:
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.float64(), pa.float64()), strict=True)], [x.split()[0] for x in _OUT.split(", ")])
 

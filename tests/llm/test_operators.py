@@ -357,6 +357,19 @@ def test_fingerprints(spark):
     assert digest.with_neighbours(frame(spark, [(1, "one")])).first().near_next == 1
 
 
+def test_likeness_holds_across_the_border_of_short_texts(spark):
+    rnd = random.Random(9)
+    text = "".join(rnd.choice("abcdefghijklmnopqrstuvwxyz ") for _ in range(255))
+    other = "".join(rnd.choice("abcdefghijklmnopqrstuvwxyz ") for _ in range(70_000))
+    got = {r.doc_id: r for r in digest.with_neighbours(frame(spark, [(3, text), (2, text + "x"), (1, other)])).collect()}
+    assert got[3].near_next > 0.95 and got[2].near_next < 0.2 and got[1].near_next < 0.3
+    made = digest.with_neighbours(frame(spark, [(2, "é" + text[:253]), (1, "é" * 200)])).collect()
+    assert next(r for r in made if r.doc_id == 2).near_edited > 0.3  # 255 bytes; the edited text has more
+    of = lambda a, b: digest.likeness_of(a, b, *(digest.filters(digest.features(x)) for x in (a, b)))
+    long = other.encode()
+    assert of(long[66_000:66_150], long) > 0.45 and of(long, long[66_000:66_150]) > 0.45 and of(long[:5], long) > 0.9
+
+
 def test_entropy_is_exact():
     rnd = random.Random(1)
     data = np.frombuffer(bytes(rnd.choice(b"aabbcdefghijklmnopqrstuvwxyz ") for _ in range(300)) + b"a" * 100, np.uint8)
