@@ -2,17 +2,20 @@
 
 from __future__ import annotations
 
+import math
 import random
 from itertools import combinations
 
 import pandas as pd
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from sampleforge.functions.tables import settle
 from sampleforge.operators import allocate, draw
 from sampleforge.operators.draw import SPACE
 from sampleforge.operators.lifted import Sample, with_hash
+from sampleforge.operators.merge import prefix_sum
 from sampleforge.operators.tagging import tag_records
 from sampleforge.plans.workload import Workload
 
@@ -76,40 +79,87 @@ def weighted(df: DataFrame, workload: Workload, k: int, mode: str = "poisson", r
     p = F.when(F.col("n_uses").isin([int(f) for f in full]), 1.0).otherwise(F.lit(max(left, 0.0) / mass if mass else 0.0) * F.col("n_uses"))
     rows = rows.where("n_uses > 0").withColumn("p", p)
     if mode == "fixed":
-        rows = rows.withColumn("__key", -F.log(1 - _u()) / F.col("n_uses")).orderBy("__key", "row_hash").limit(k).drop("__key")
+        rows = _least_keys(rows.withColumn("__key", -F.log(1 - _u()) / F.col("n_uses")), sizes, k)
     else:
         rows = rows.where(F.col("p") > _u())
     return Sample(rows.withColumn("scale", 1 / F.col("p")), None, {"method": "weighted", "k": k, "mode": mode})
 
 
-def outlier_split(df: DataFrame, workload: Workload, k: int, measure_expr: str, share: float = 0.5, relation: str = "lineitem", seed: int = 42) -> Sample:
-    """share * k rows are the outliers of a measure, kept with scale 1; a weighted sample of the rest has the other rows.
+def _least_keys(rows: DataFrame, sizes: dict[int, int], k: int) -> DataFrame:
+    """The k rows of least __key, an exponential number of rate n_uses: how many lie under a bound is known from the sizes of the
+    frequencies, so only about k rows leave the scan."""
+    want, lo, hi = k + 4 * math.sqrt(k) + 8, 0.0, 1.0
+    for _ in range(100):
+        mid = (lo + hi) / 2
+        lo, hi = (mid, hi) if sum(m * -math.expm1(f * math.log1p(-mid)) for f, m in sizes.items()) < want else (lo, mid)
+    place = 1 - F.exp(-F.col("__key"))  # from 0 to 1, rising with the key
+    near = settle(rows.where(place < hi)) if hi < 1 else rows
+    if hi < 1 and near.count() < k:
+        near, hi = rows, 1.0
+    near = near.withColumn("region_id", F.lit("all")).withColumn("k", F.lit(k).cast("long"))
+    return draw.cut(near, place / F.lit(hi), ["__key", "row_hash"]).drop("__key", "region_id", "k")
+
+
+def outlier_bounds(rows: DataFrame, ko: int) -> tuple[tuple | None, tuple | None, int, int]:
+    """(greatest low outlier, least high outlier, low outliers, outliers) of rows(__v, row_hash), as (value, hash).
 
-    The outliers are the prefix and suffix of the value order whose removal leaves least variance; only as many rows as
-    outliers from either end can matter, and two top-k scans find them.
+    The outliers are the prefix and suffix of the value order whose removal leaves least variance; only the ko rows at either
+    end can matter. Those ends are cut off by approximate quantiles (checked), ranked by two-level running sums, and every
+    split of ko between them is compared. Rows that tie with a bound in value and hash all count.
     """
-    ko = round(k * share)
-    rows = with_hash(df, relation, seed).withColumn("__v", F.expr(measure_expr).cast("double"))
+    spark = rows.sparkSession
     n, total, squares = rows.agg(F.count("__v"), F.sum("__v"), F.sum(F.col("__v") * F.col("__v"))).first()
-    own = rows.select("row_hash", "__v").where("__v is not null")
-    low = own.orderBy("__v", "row_hash").limit(ko).withColumn("r", F.row_number().over(Window.orderBy("__v", "row_hash")))  # ko rows
-    high = own.orderBy(F.desc("__v"), F.desc("row_hash")).limit(ko).withColumn("r", F.row_number().over(Window.orderBy(F.desc("__v"), F.desc("row_hash"))))
-    run = Window.orderBy("r").rowsBetween(Window.unboundedPreceding, 0)
+    if not ko or not n:
+        return None, None, 0, 0
+    if n <= ko:
+        top = rows.where("__v is not null").agg(F.max(F.struct("__v", "row_hash"))).first()[0]
+        return tuple(top), None, n, n
+    own = rows.select("__v", "row_hash").where("__v is not null").withColumn("__one", F.lit(1).cast("long")).withColumn("__vv", F.col("__v") * F.col("__v"))
+    near = min(1.0, ko / n + 0.001)
+    lo, hi = own.agg(F.percentile_approx("__v", [near, 1 - near], 10_000)).first()[0]
+
+    def end(bound, order):
+        part = settle(own.where(bound))
+        if part.count() < ko:
+            part = own
+        ranked = prefix_sum(part, order, ["__one", "__v", "__vv"], ["r", "s", "q"]).where(F.col("r") <= ko)
+        return settle(ranked.select("__v", "row_hash", "r", "s", "q"))
+
+    low, high = end(F.col("__v") <= lo, ["__v", "row_hash"]), end(F.col("__v") >= hi, [F.desc("__v"), F.desc("row_hash")])
+    none = spark.createDataFrame([(0, 0.0, 0.0)], "r long, s double, q double")
+    a = low.select("r", F.col("s").alias("sa"), F.col("q").alias("qa")).unionByName(none.toDF("r", "sa", "qa"))
+    b = high.select((ko - F.col("r")).alias("r"), F.col("s").alias("sb"), F.col("q").alias("qb")).unionByName(none.select((ko - F.col("r")).alias("r"), F.col("s").alias("sb"), F.col("q").alias("qb")))
+    left = F.lit(float(n - ko))
+    split = a.join(b, "r").withColumn("var", (F.lit(squares) - F.col("qa") - F.col("qb")) / left - F.pow((F.lit(total) - F.col("sa") - F.col("sb")) / left, F.lit(2)))
+    best = split.orderBy("var", "r").first()["r"]
+    ends = []
+    for part, size, last in ((low, best, F.max), (high, ko - best, F.min)):
+        bound = part.where(F.col("r") <= size).agg(last(F.struct("__v", "row_hash"))).first()[0] if size else None
+        ends.append(tuple(bound) if bound else None)
+    held = own.agg(F.count_if(_beyond(ends[0], True)), F.count_if(_beyond(ends[1], False))).first()
+    return ends[0], ends[1], held[0], held[0] + held[1]
 
-    def running(x, name):
-        sums = x.select("r", F.sum("__v").over(run).alias(f"s{name}"), F.sum(F.col("__v") * F.col("__v")).over(run).alias(f"q{name}"))
-        return sums.unionByName(df.sparkSession.createDataFrame([(0, 0.0, 0.0)], f"r int, s{name} double, q{name} double"))
 
-    a, b = running(low, "a"), running(high, "b").withColumn("r", ko - F.col("r"))
-    left = F.lit(float(n - ko))
-    split = a.join(b, "r").withColumn("var", (F.lit(squares or 0.0) - F.col("qa") - F.col("qb")) / left - F.pow((F.lit(total or 0.0) - F.col("sa") - F.col("sb")) / left, F.lit(2)))
-    best = split.orderBy("var", "r").first()["r"] if ko and n > ko else 0
-    out = low.where(F.col("r") <= best).unionByName(high.where(F.col("r") <= ko - best)).select("row_hash").withColumn("__out", F.lit(True))
-    marked = rows.join(out, "row_hash", "left").drop("__v")
-    kept = marked.where("__out").drop("__out").withColumn("scale", F.lit(1.0))
-    rest = weighted(marked.where("__out is null").drop("__out", "row_hash"), workload, k - ko, relation=relation, seed=seed).rows
+def _beyond(bound: tuple | None, low: bool):
+    if bound is None:
+        return F.lit(False)
+    v, h = F.col("__v"), F.col("row_hash")
+    return F.coalesce((v < bound[0]) | ((v == bound[0]) & (h <= bound[1])) if low else (v > bound[0]) | ((v == bound[0]) & (h >= bound[1])), F.lit(False))
+
+
+def outlier_split(df: DataFrame, workload: Workload, k: int, measure_expr: str, share: float = 0.5, relation: str = "lineitem", seed: int = 42) -> Sample:
+    """share * k rows are the outliers of a measure, kept with scale 1; a weighted sample of the rest has the other rows.
+
+    Outliers are told from other rows by their value and hash alone (`outlier_bounds`), so nothing is joined and repeated
+    rows stay what they are; where equal rows straddle a bound, all of them are outliers and the rest gets fewer rows.
+    """
+    rows = with_hash(df, relation, seed).withColumn("__v", F.expr(measure_expr).cast("double"))
+    low, high, below, ko = outlier_bounds(rows, round(k * share))
+    out = _beyond(low, True) | _beyond(high, False)
+    kept = rows.where(out).drop("__v").withColumn("scale", F.lit(1.0))
+    rest = weighted(rows.where(~out).drop("__v", "row_hash"), workload, max(0, k - ko), relation=relation, seed=seed).rows
     both = kept.unionByName(rest.select(*kept.columns))
-    return Sample(both, None, {"method": "outlier_split", "k": k, "outliers": ko, "low": best})
+    return Sample(both, None, {"method": "outlier_split", "k": k, "outliers": ko, "low": below})
 
 
 def outliers_of(values: list[float], ko: int) -> list[float]:
@@ -131,7 +181,8 @@ def lattice_allocation(df: DataFrame, groups: list[str], k: int, subsets: str =
     subsets: "all", "house" (no grouping: proportional), "senate" (all columns: even), "basic" (both).
     """
     chosen = {"house": [()], "senate": [tuple(groups)], "basic": [(), tuple(groups)], "all": [c for size in range(len(groups) + 1) for c in combinations(groups, size)]}[subsets]
-    finest = df.groupBy(*groups).agg(F.count("*").alias("n")).persist()
+    finest = df.groupBy(*groups).agg(F.count("*").alias("n"))
+    finest = settle(finest)
     shares = []
     out = finest
     for i, t in enumerate(chosen):
@@ -150,6 +201,6 @@ def grouping_lattice(df: DataFrame, groups: list[str], k: int, subsets: str = "a
     """The sample of lattice_allocation; for workloads that group without selecting."""
     name = F.concat_ws("|", *[F.coalesce(F.col(c).cast("string"), F.lit("~")) for c in groups])
     raw = lattice_allocation(df, groups, k, subsets).select(name.alias("region_id"), "n", F.pow("k_raw", F.lit(2)).alias("alpha"))
-    got = allocate.allocate(raw.persist(), k).persist()
+    got = settle(allocate.allocate(settle(raw), k))
     rows = with_hash(df, relation, seed).withColumn("region_id", name)
     return Sample(draw.draw(rows, got), got, {"method": "grouping_lattice", "k": k, "subsets": subsets})

@@ -21,30 +21,111 @@ class Sample:
     rows: DataFrame  # source columns, tag, region_id, n, k, scale
     strata: DataFrame
     meta: dict = field(default_factory=dict)
+    mapping: DataFrame | None = None  # (region_id, stratum) where regions were merged
 
     def side_scale(self) -> tuple[DataFrame, DataFrame]:
         """The rows without scale, and (region_id, n, k, scale) apart; they meet again by region_id when a query comes."""
         return self.rows.drop("n", "k", "scale"), self.strata.where("k > 0").select("region_id", "n", "k", (F.col("n") / F.col("k")).alias("scale"))
 
     def absorb(self, new_rows: DataFrame) -> Sample:
-        """The sample after rows were added to the relation: new_rows(region_id, row_hash, ...) compete by hash in their strata."""
-        grown = self.strata.join(new_rows.groupBy("region_id").agg(F.count("*").alias("__more")), "region_id", "left").withColumn("n", F.col("n") + F.coalesce("__more", F.lit(0))).drop("__more")
-        pool = self.rows.drop("n", "k", "scale").unionByName(new_rows, allowMissingColumns=True)
-        held = grown.withColumn("k", F.least("k", "n"))
-        return Sample(draw.draw(pool, held), held, self.meta | {"absorbed": True})
+        """The sample after rows were added to the relation: new_rows(region_id, row_hash, tag, ...), tagged like the sample.
+
+        Known strata keep their k (no more than their size): the least hashes of the old sample and the new rows together are
+        those of the grown stratum. Rows of merged regions go to their stratum. A region that the sample has never seen
+        becomes a stratum of its own, with the sample's rate of its rows and one at least, so that no row is left out.
+        """
+        rate = self.strata.agg(F.sum("k") / F.sum("n")).first()[0] or 0.0
+        new = new_rows
+        if self.mapping is not None:
+            new = new.join(self.mapping, "region_id", "left").withColumn("region_id", F.coalesce("stratum", "region_id")).drop("stratum")
+        more = settle(new.groupBy("region_id").agg(F.count("*").alias("__more")))
+        both = self.strata.select("region_id", "n", "k").join(more, "region_id", "full")
+        size = F.coalesce("n", F.lit(0)) + F.coalesce("__more", F.lit(0))
+        first = F.greatest(F.lit(1), F.ceil(F.round(F.col("__more") * F.lit(rate), 9))).cast("long")
+        held = settle(both.select("region_id", size.alias("n"), F.least(size, F.coalesce("k", first)).alias("k")))
+        pool = self.rows.drop("n", "k", "scale").unionByName(new, allowMissingColumns=True)
+        return Sample(draw.draw(pool, held), held, self.meta | {"absorbed": True}, self.mapping)
 
 
 def with_hash(df: DataFrame, relation: str, seed: int) -> DataFrame:
     return df.withColumn("row_hash", F.expr(row_hash(relation, seed)))
 
 
+@dataclass
+class Strata:
+    """A relation cut to strata: all that the sizes of a sample depend on, found once for any number of samples."""
+
+    rows: DataFrame  # the tagged relation with region_id (a stratum's name)
+    cells: DataFrame  # one row a stratum: region_id, tag, n, y_*, yy_*, and band where there are any
+    workload: Workload
+    meta: dict
+    h: int
+
+
+def stratify(df: DataFrame, workload: Workload, h: int = 1, band_measure: str | list[str] | None = None, band_method: str = "cum_sqrt_f", cut_if: float = 0.0) -> Strata:
+    """Tag, find regions, and cut them to h value bands by a measure, by several (crossed), or by the "dominant" one."""
+    tagged = tag_records(df, workload)
+    regions = settle(find_regions(tagged, workload))
+    total, r = regions.agg(F.sum("n"), F.count("*")).first()
+    meta = {"method": "lifted", "rows": total or 0, "regions": r, "h": h}
+    if h <= 1:
+        return Strata(tagged.withColumn("region_id", region_id()), regions, workload, meta, h)
+    chosen = strata.dominant_measure(regions, workload) if band_measure == "dominant" else band_measure or next(iter(workload.measures))
+    rows = tagged.withColumn("region_id", region_id()).withColumn("band", F.lit(0))
+    for m in [chosen] if isinstance(chosen, str) else chosen:
+        cut = settle(strata.bands(tagged, regions, m, workload.measures[m], h, band_method, cut_if))
+        rows = strata.with_band(rows.withColumnRenamed("band", "__before"), regions, cut, m, workload.measures[m]).withColumn("band", F.col("__before") * h + F.col("band")).drop("__before")
+    cells = settle(strata.band_strata(rows, workload.measures))
+    return Strata(rows.withColumn("region_id", strata.stratum_of_band()).drop("band"), cells, workload, meta, h)
+
+
+def weigh(own: Strata, params: LiftParams, most_regions: int | None = None, proportional: bool = False) -> DataFrame:
+    """The strata with alpha. `most_regions` prunes: strata outside the most important regions weigh nothing. `proportional` is
+    the ablation that ignores the model."""
+    cells = own.cells
+    if proportional or not own.workload.queries:
+        return settle(cells.withColumn("alpha", F.pow(F.col("n").cast("double"), F.lit(2))))
+    weighed = model.alpha(cells, own.workload, params)
+    if most_regions is not None and own.meta["regions"] > most_regions:
+        base = F.split("region_id", "#")[0] if own.h > 1 else F.col("region_id")
+        whole = cells if own.h <= 1 else cells.groupBy(base.alias("region_id")).agg(F.first("tag").alias("tag"), F.sum("n").alias("n"), *[F.sum(f"y_{m}").alias(f"y_{m}") for m in own.workload.measures])
+        used = own.workload.used_measures()
+        kept = prune_regions(with_frequency(whole, own.workload), most_regions, "count" if None in used else "sum", None if None in used else used[0])
+        weighed = weighed.withColumn("__base", base).join(kept.select(F.col("region_id").alias("__base"), F.lit(True).alias("__keep")), "__base", "left")
+        weighed = weighed.withColumn("alpha", F.when(F.col("__keep"), F.col("alpha")).otherwise(0.0)).drop("__keep", "__base")
+    return settle(weighed)
+
+
+def pick(own: Strata, weighed: DataFrame, k: int, params: LiftParams, merge_how: str = "tag_order", query_order: str = "small_first", min_one: bool = True, relation: str = "lineitem", seed: int = 42) -> Sample:
+    """Allocate, merge what would get no row, and draw; see `build`."""
+    meta = own.meta | {"k": k, "seed": seed, "delta": params.delta, "gamma": params.gamma, "merge": merge_how}
+    rows = with_hash(own.rows, relation, seed)
+    if k >= meta["rows"]:
+        whole = own.cells.select("region_id", "n", F.col("n").alias("k"))
+        return Sample(rows.join(whole, "region_id").withColumn("scale", F.lit(1.0)), whole, meta)
+    count = weighed.count()
+    if count > k and merge_how == "tag_order":
+        mapping = merge.merge_by_tag_order(weighed, k, query_order, banded=own.h > 1)
+    else:
+        # Strata of coefficient 0 may stay without rows under "none"; elsewhere each gets one where the budget allows.
+        first = settle(allocate.allocate(weighed, k, min_one=min_one and count <= k))
+        if merge_how == "none" or first.where("k = 0 and n > 0").isEmpty():
+            return Sample(draw.draw(rows, first), first, meta | {"strata": count})
+        mapping = (merge.merge_nearest if merge_how == "nearest" else merge.merge_residual)(first)
+    mapping = settle(mapping)
+    got = settle(allocate.allocate(settle(merge.merged_strata(own.cells, mapping, own.workload, params)), k, min_one))
+    few = count <= draw.BROADCAST_STRATA
+    moved = rows.join(F.broadcast(mapping) if few else mapping, "region_id").drop("region_id").withColumnRenamed("stratum", "region_id")
+    return Sample(draw.draw(moved, got), got, meta | {"strata": got.count()}, mapping)
+
+
 def build(
     df: DataFrame,
     workload: Workload,
     k: int,
     params: LiftParams = LiftParams(),  # noqa: B008 - frozen
     h: int = 1,
-    band_measure: str | None = None,
+    band_measure: str | list[str] | None = None,
     band_method: str = "cum_sqrt_f",
     cut_if: float = 0.0,
     most_regions: int | None = None,
@@ -61,45 +142,9 @@ def build(
     k of at least the relation's rows gives the relation itself with scale 1. `proportional` is the ablation that ignores
     the model.
     """
-    tagged = with_hash(tag_records(df, workload), relation, seed)
-    regions = settle(find_regions(tagged, workload))
-    total, r = regions.agg(F.sum("n"), F.count("*")).first()
-    total = total or 0
-    meta = {"method": "lifted", "k": k, "seed": seed, "delta": params.delta, "gamma": params.gamma, "rows": total, "regions": r, "h": h, "merge": merge_how}
-    if h > 1:
-        m = band_measure or next(iter(workload.measures))
-        cut = settle(strata.bands(tagged, regions, m, workload.measures[m], h, band_method, cut_if))
-        rows = strata.with_band(tagged, regions, cut, m, workload.measures[m]).withColumn("region_id", strata.stratum_of_band()).drop("band")
-        cells = settle(strata.band_strata(strata.with_band(tagged, regions, cut, m, workload.measures[m]), workload.measures))
-    else:
-        rows, cells = tagged.withColumn("region_id", region_id()), regions
-    if k >= total:
-        whole = cells.select("region_id", "n", F.col("n").alias("k"))
-        return Sample(rows.join(whole, "region_id").withColumn("scale", F.lit(1.0)), whole, meta)
-    if most_regions is not None and r > most_regions:
-        kept = prune_regions(with_frequency(regions, workload), most_regions).select("region_id", F.lit(True).alias("__keep"))
-        base = F.split("region_id", "#")[0] if h > 1 else F.col("region_id")
-        cells = cells.withColumn("__base", base).join(kept.withColumnRenamed("region_id", "__base"), "__base", "left")
-    weighed = model.alpha(cells, workload, params)
-    if "__keep" in weighed.columns:
-        weighed = weighed.withColumn("alpha", F.when(F.col("__keep"), F.col("alpha")).otherwise(0.0)).drop("__keep", "__base")
-    if proportional or not workload.queries:
-        weighed = weighed.withColumn("alpha", F.pow(F.col("n").cast("double"), F.lit(2)))
-    weighed = settle(weighed)
-    cell_count = weighed.count()
-    if cell_count > k and merge_how == "tag_order":
-        mapping = merge.merge_by_tag_order(weighed, k, query_order, banded=h > 1)
-    else:
-        # Strata of coefficient 0 may stay without rows under "none"; elsewhere each gets one where the budget allows.
-        first = allocate.allocate(weighed, k, min_one=min_one and cell_count <= k)
-        if merge_how == "none" or first.where("k = 0 and n > 0").isEmpty():
-            got = settle(first)
-            return Sample(draw.draw(rows, got), got, meta | {"strata": cell_count})
-        mapping = (merge.merge_nearest if merge_how == "nearest" else merge.merge_residual)(settle(first))
-    mapping = settle(mapping)
-    got = settle(allocate.allocate(settle(merge.merged_strata(cells, mapping, workload, params)), k, min_one))
-    moved = rows.join(mapping, "region_id").drop("region_id").withColumnRenamed("stratum", "region_id")
-    return Sample(draw.draw(moved, got), got, meta | {"strata": got.count()})
+    own = stratify(df, workload, h, band_measure, band_method, cut_if)
+    weighed = own.cells.withColumn("alpha", F.lit(0.0)) if k >= own.meta["rows"] else weigh(own, params, most_regions, proportional)
+    return pick(own, weighed, k, params, merge_how, query_order, min_one, relation, seed)
 
 
 def build_multi(relations: dict[str, tuple[DataFrame, Workload]], k: int, params: LiftParams = LiftParams(), seed: int = 42) -> dict[str, Sample]:  # noqa: B008

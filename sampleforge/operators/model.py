@@ -12,8 +12,9 @@ import math
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from sampleforge.functions.tables import settle
 from sampleforge.operators.lifting import LiftParams
-from sampleforge.operators.regions import element_weights, elements
+from sampleforge.operators.regions import elements
 from sampleforge.plans.workload import Workload
 
 
@@ -21,28 +22,67 @@ def _value(measure: str | None) -> str:
     return "cast(n as double)" if measure is None else f"cast(y_{measure} as double)"
 
 
-def coefficients(regions: DataFrame, workload: Workload, params: LiftParams, measure: str | None) -> tuple[DataFrame, float]:
-    """((e, v_in, c), V): the terms on one measure."""
-    v = F.expr(_value(measure))
-    total = regions.agg(F.sum(v)).first()[0] or 0.0
-    inside = elements(regions.withColumn("__v", v), "__v").groupBy("e").agg(F.sum("__v").alias("v_in"))
-    terms = inside.join(element_weights(regions, workload.terms(measure)), "e")
-    d = params.gamma * F.lit(float(total)) + (params.delta - params.gamma) * F.col("v_in")
-    return terms.select("e", "qid", "v_in", F.when(d != 0, F.col("w") / (d * d)).otherwise(0.0).alias("c")), total
+def term_name(measure: str | None) -> str:
+    return "__c" if measure is None else f"__c_{measure}"
+
+
+def coefficients(regions: DataFrame, workload: Workload, params: LiftParams) -> DataFrame:
+    """(e, qid, and for each used measure m: __c, or __c_m): c of every element's term, 0 where the query has none on m.
+
+    One aggregation of the region table by element, written once; elements of a query share its weight evenly.
+    """
+    used = workload.used_measures()
+    totals = regions.agg(*[F.sum(F.expr(_value(m))) for m in used]).first()
+    inside = [F.sum(F.expr(_value(m))).alias(f"__in{i}") for i, m in enumerate(used)]
+    wanted = {c for m in used for c in (["n"] if m is None else [f"y_{m}"])}
+    by = elements(regions, *sorted(wanted)).groupBy("e", "qid").agg(*inside)
+    groups = by.groupBy("qid").agg(F.count("*").alias("__g"))
+    weights = [workload.terms(m) for m in used]
+    own = regions.sparkSession.createDataFrame([(q.qid, *[w.get(q.qid, 0.0) for w in weights]) for q in workload.queries], "qid int" + "".join(f", __w{i} double" for i in range(len(used))))
+    out = by.join(groups, "qid").join(F.broadcast(own), "qid")
+    for i, m in enumerate(used):
+        d = params.gamma * F.lit(float(totals[i] or 0.0)) + (params.delta - params.gamma) * F.col(f"__in{i}")
+        out = out.withColumn(term_name(m), F.when(d != 0, F.col(f"__w{i}") / F.col("__g") / (d * d)).otherwise(0.0))
+    return settle(out.select("e", "qid", *[term_name(m) for m in used]))
 
 
 def alpha(regions: DataFrame, workload: Workload, params: LiftParams) -> DataFrame:
     """regions with alpha, summed over counts and every measure that the workload uses."""
-    p = params.regularised()
+    p, used = params.regularised(), workload.used_measures()
+    regions = settle(regions)
+    if not used:
+        return regions.withColumn("alpha", F.lit(0.0))
     outside, change = p.gamma * (1 - p.gamma), p.delta * (1 - p.delta) - p.gamma * (1 - p.gamma)
-    out = regions.withColumn("alpha", F.lit(0.0))
-    for measure in workload.used_measures():
-        terms, _ = coefficients(regions, workload, p, measure)
-        base = (terms.agg(F.sum("c")).first()[0] or 0.0) * outside
-        own = elements(regions, "region_id").join(terms.select("e", "c"), "e").groupBy("region_id").agg(F.sum("c").alias("__c"))
-        v = F.expr(_value(measure))
-        out = out.join(own, "region_id", "left").withColumn("alpha", F.col("alpha") + v * v * (base + change * F.coalesce("__c", F.lit(0.0)))).drop("__c")
-    return out
+    terms = coefficients(regions, workload, p)
+    sums = terms.agg(*[F.sum(term_name(m)) for m in used]).first()
+    own = elements(regions, "region_id").join(terms.drop("qid"), "e").groupBy("region_id").agg(*[F.sum(term_name(m)).alias(term_name(m)) for m in used])
+    out, total = regions.join(own, "region_id", "left"), F.lit(0.0)
+    for m, s in zip(used, sums, strict=True):
+        v = F.expr(_value(m))
+        total = total + v * v * ((s or 0.0) * outside + change * F.coalesce(term_name(m), F.lit(0.0)))
+    return out.withColumn("alpha", total).drop(*[term_name(m) for m in used])
+
+
+def mse_by_query(strata: DataFrame, workload: Workload, params: LiftParams) -> DataFrame:
+    """(qid, mse): the modelled mean squared relative error of each query of strata with n, y_*, tag and k; their sum by weight is
+    the workload's. Strata without rows count as if they had one."""
+    p, used = params.regularised(), workload.used_measures()
+    strata = settle(strata)
+    outside, change = p.gamma * (1 - p.gamma), p.delta * (1 - p.delta) - p.gamma * (1 - p.gamma)
+    terms = coefficients(strata, workload, p)
+    share = [(F.expr(_value(m)) * F.expr(_value(m)) / F.greatest(F.lit(1), F.col("k"))).alias(f"__s{i}") for i, m in enumerate(used)]
+    whole = strata.agg(*[F.sum(x) for x in share]).first()
+    kept = strata.select("tag", *share)
+    inside = elements(kept, *[f"__s{i}" for i in range(len(used))]).groupBy("e").agg(*[F.sum(f"__s{i}").alias(f"__s{i}") for i in range(len(used))])
+    cost = F.lit(0.0)
+    for i, m in enumerate(used):
+        cost = cost + F.col(term_name(m)) * (outside * F.lit(float(whole[i] or 0.0)) + change * F.col(f"__s{i}"))
+    weight = regions_weights(strata, workload)
+    return terms.join(inside, "e").groupBy("qid").agg(F.sum(cost).alias("__cost")).join(F.broadcast(weight), "qid").select("qid", (F.col("__cost") / F.col("w")).alias("mse"))
+
+
+def regions_weights(df: DataFrame, workload: Workload) -> DataFrame:
+    return df.sparkSession.createDataFrame([(q.qid, q.weight) for q in workload.normalised().queries], "qid int, w double")
 
 
 def alpha_dense(regions: list[dict], workload: Workload, params: LiftParams, measure: str | None = None) -> dict[str, float]:
@@ -94,6 +134,21 @@ def simulate_mse(n: list[int], k: list[int], inside: list[bool], params: LiftPar
     return float((((drawn * n_ / k_).sum(axis=1) - truth) ** 2 / truth.astype(float) ** 2).mean())
 
 
+def simulate_sum_mse(values: list[list[float]], k: list[int], inside: list[bool], params: LiftParams, draws: int, seed: int = 1) -> float:
+    """The same for one SUM query: values of every stratum, each record taken into the random query by itself."""
+    import numpy as np
+
+    rng, out = np.random.default_rng(seed), 0.0
+    for _ in range(draws):
+        truth = got = 0.0
+        for own, size, within in zip(values, k, inside, strict=True):
+            v = np.array(own) * (rng.random(len(own)) < (params.delta if within else params.gamma))
+            truth += v.sum()
+            got += v[rng.choice(len(v), size, replace=True)].mean() * len(v)
+        out += ((got - truth) / truth) ** 2
+    return out / draws
+
+
 def weights_for_l1(errors: dict[int, float], workload: Workload) -> Workload:
     """The workload reweighted by 1 / root error of each query: repeated, it steers the squared model to mean absolute error."""
     from dataclasses import replace
@@ -102,3 +157,16 @@ def weights_for_l1(errors: dict[int, float], workload: Workload) -> Workload:
     return replace(workload, queries=tuple(own)).normalised()
 
 
+def refine_l1(regions: DataFrame, workload: Workload, k: int, params: LiftParams, rounds: int = 5) -> tuple[Workload, list[float]]:
+    """Reweights by the modelled error of each query, allocates anew and repeats: sum of w * error falls towards the allocation of
+    least weighted root mean squared error by query. Gives the last weights and the objective, sum w sqrt(mse), of each round."""
+    from sampleforge.operators import allocate
+
+    regions, current, trace = settle(regions), workload.normalised(), []
+    first = {q.qid: q.weight for q in current.queries}
+    for _ in range(rounds):
+        got = settle(allocate.allocate(settle(alpha(regions, current, params)), k))
+        mse = {r["qid"]: r["mse"] for r in mse_by_query(got, workload, params).collect()}  # one row a query
+        trace.append(sum(w * math.sqrt(mse.get(q, 0.0)) for q, w in first.items()))
+        current = weights_for_l1(mse, workload)
+    return current, trace

@@ -46,10 +46,20 @@ def with_band(tagged: DataFrame, regions: DataFrame, cut: DataFrame, measure: st
     few = cut.limit(most + 1).count() <= most
     hint = F.broadcast if few else (lambda x: x)
     held = regions.select("region_id", F.col(f"lo_{measure}").alias("__lo"), F.col(f"hi_{measure}").alias("__hi"))
-    rows = tagged.withColumn("region_id", region_id()).join(hint(held), "region_id").withColumn("bin", F.expr(bin_of(f"coalesce({expr}, 0)", "__lo", "__hi", bins)))
+    named = tagged if "region_id" in tagged.columns else tagged.withColumn("region_id", region_id())
+    rows = named.join(hint(held), "region_id").withColumn("bin", F.expr(bin_of(f"coalesce({expr}, 0)", "__lo", "__hi", bins)))
     return rows.join(hint(cut), ["region_id", "bin"]).drop("__lo", "__hi", "bin")
 
 
+def dominant_measure(regions: DataFrame, workload) -> str:
+    """The measure whose spread inside regions is largest against its total, weighted by the queries that use it."""
+    names = list(workload.measures)
+    inside = [(F.sum(F.col(f"yy_{m}") - F.pow(F.col(f"y_{m}").cast("double"), F.lit(2)) / F.col("n")) / F.pow(F.sum(F.col(f"y_{m}").cast("double")), F.lit(2))).alias(m) for m in names]
+    spread = regions.agg(*inside).first()
+    weight = {m: sum(workload.terms(m).values()) for m in names}
+    return max(names, key=lambda m: (weight[m] * (spread[m] or 0.0), m))
+
+
 def band_strata(banded: DataFrame, measures: dict[str, str]) -> DataFrame:
     """Statistics by (region, band), in the columns that regions have; region_id becomes region and band in one text."""
     aggs = [F.first("tag").alias("tag"), F.first("band").alias("band"), F.count("*").alias("n")]
