@@ -58,7 +58,7 @@ def settle(df: DataFrame) -> DataFrame:
     For tables that later steps read several times: unlike persist, this also cuts the logical plan and survives lost
     executors. Tables stay until `release` or the end of the driver.
     """
-    if getattr(df, "_settled", None):
+    if getattr(df, "_settled", None) or getattr(df, "_held", None) is not None:
         return df
     spark = df.sparkSession
     path = f"{shared_root(spark)}/table-{uuid.uuid4().hex}"
@@ -67,3 +67,21 @@ def settle(df: DataFrame) -> DataFrame:
     out = spark.read.schema(df.schema).parquet(path)
     out._settled = path
     return out
+
+
+def held(spark: SparkSession, table, schema) -> DataFrame:
+    """A small Arrow table as a DataFrame that remembers it, so that later steps need no job to read it again."""
+    out = spark.createDataFrame(table, schema)
+    out._held = table
+    return out
+
+
+def settle_small(df: DataFrame, rows: int = 20_000, text_bytes: int = 8 << 20) -> DataFrame:
+    """settle; a table that turns out to have at most `rows` rows and `text_bytes` bytes of Arrow data comes to the driver as well."""
+    if getattr(df, "_held", None) is not None:
+        return df
+    out = settle(df)
+    table = out.limit(rows + 1).toArrow()
+    if table.num_rows > rows or table.nbytes > text_bytes:
+        return out
+    return held(df.sparkSession, table, out.schema)

@@ -14,10 +14,11 @@ from __future__ import annotations
 import heapq
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.functions.tables import settle
+from sampleforge.functions.tables import held, settle
 
 DRIVER_STRATA = 500_000
 
@@ -111,11 +112,11 @@ def _units(worth: float):
 def _spread(strata: DataFrame, k: int, least: int) -> DataFrame:
     """_greedy for strata(k_raw, n, alpha) of any number: the threshold on worth by bisection, then what ties at it in order."""
     start = F.least(F.col("n"), F.greatest(F.floor(F.round("k_raw", 9)).cast("long"), F.lit(least)))
-    held = settle(strata.withColumn("k", start))
-    have, rows, top = held.agg(F.sum("k"), F.sum("n"), F.max("alpha")).first()
+    now = settle(strata.withColumn("k", start))
+    have, rows, top = now.agg(F.sum("k"), F.sum("n"), F.max("alpha")).first()
     want = min(k, rows or 0)
     if not have or have == want or not top:
-        return held
+        return now
     up = have < want
 
     def at(worth: float):
@@ -128,12 +129,12 @@ def _spread(strata: DataFrame, k: int, least: int) -> DataFrame:
         mid = (few * many) ** 0.5
         if not many < mid < few or few / many < 1 + 1e-15:
             break
-        if (held.agg(F.sum(at(mid))).first()[0] or 0) <= want:
+        if (now.agg(F.sum(at(mid))).first()[0] or 0) <= want:
             few = mid
         else:
             many = mid
     none = F.col("alpha") <= 0  # these come last
-    near = settle(held.withColumn("__lo", at(few)).withColumn("__hi", F.when(none & F.lit(up), F.col("n")).otherwise(at(many))).withColumn("__none", none))
+    near = settle(now.withColumn("__lo", at(few)).withColumn("__hi", F.when(none & F.lit(up), F.col("n")).otherwise(at(many))).withColumn("__none", none))
     left = want - (near.agg(F.sum("__lo")).first()[0] or 0)
     from sampleforge.operators.merge import prefix_sum
 
@@ -149,7 +150,7 @@ def integers(strata: DataFrame, k: int, min_one: bool = True, method: str = "gre
     seed, so that every stratum's expectation is its fraction; its sum is the budget or one off. With `min_one` each stratum
     has a row first (where the budget has so many), taken back from those where it hurts least.
     """
-    rows = strata.select("region_id", "n", "alpha", "k_raw").orderBy("region_id").limit(driver_strata + 1).toPandas()
+    rows = _read(strata, ["region_id", "n", "alpha", "k_raw"], driver_strata)
     if len(rows) > driver_strata:
         if method == "systematic":
             from sampleforge.operators.merge import prefix_sum
@@ -166,19 +167,37 @@ def integers(strata: DataFrame, k: int, min_one: bool = True, method: str = "gre
     else:
         first = np.minimum(n, np.maximum(np.floor(np.round(raw, 9)).astype(np.int64), int(min_one)))
         got = _greedy(n, alpha, first, k, int(min_one and len(n) <= k)) if len(n) else first
-    return _with(strata, rows["region_id"], got)
+    return _with(strata, rows["region_id"], k=got.astype(np.int64))
 
 
-def _with(strata: DataFrame, names, k: np.ndarray) -> DataFrame:
-    own = strata.sparkSession.createDataFrame(list(zip(names.tolist(), k.astype(int).tolist(), strict=True)), "region_id string, k long")
-    return strata.join(F.broadcast(own), "region_id")  # at most driver_strata rows
+def _read(strata: DataFrame, columns: list[str], most: int):
+    """Up to `most` + 1 strata, in the order of their ids."""
+    own = getattr(strata, "_held", None)
+    rows = own.select(columns).to_pandas() if own is not None else strata.select(*columns).limit(most + 1).toPandas()
+    return rows.sort_values("region_id", ignore_index=True)
+
+
+def _with(strata: DataFrame, names, **columns: np.ndarray) -> DataFrame:
+    """strata with the columns; tables that the driver holds stay so."""
+    kinds = {c: "long" if x.dtype.kind == "i" else "double" for c, x in columns.items()}
+    spark, own = strata.sparkSession, getattr(strata, "_held", None)
+    if own is not None:
+        kept = [c for c in own.column_names if c not in columns]
+        place = {x: i for i, x in enumerate(names.tolist())}
+        at = [place[x] for x in own.column("region_id").to_pylist()]
+        table, schema = own.select(kept), strata.select(*kept).schema
+        for c, x in columns.items():
+            table, schema = table.append_column(c, pa.array(x[at])), schema.add(c, kinds[c])
+        return held(spark, table, schema)
+    local = spark.createDataFrame(pa.table({"region_id": pa.array(names.tolist(), pa.string()), **{c: pa.array(x) for c, x in columns.items()}}))
+    return strata.drop(*columns).join(F.broadcast(local), "region_id")  # at most driver_strata rows
 
 
 def allocate(strata: DataFrame, k: int, min_one: bool = True, method: str = "greedy", seed: int = 1, driver_strata: int = DRIVER_STRATA) -> DataFrame:
     """capped, then integers."""
-    rows = strata.select("region_id", "n", "alpha").orderBy("region_id").limit(driver_strata + 1).toPandas()
+    rows = _read(strata, ["region_id", "n", "alpha"], driver_strata)
     if len(rows) > driver_strata:
-        return integers(settle(capped(strata, k)), k, min_one, method, seed, driver_strata)
+        return integers(settle(capped(settle(strata), k)), k, min_one, method, seed, driver_strata)
     n, alpha = rows["n"].to_numpy().astype(np.int64), rows["alpha"].to_numpy().astype(float)
     if not len(n):
         return strata.withColumn("k_raw", F.lit(0.0)).withColumn("k", F.lit(0).cast("long"))
@@ -187,8 +206,7 @@ def allocate(strata: DataFrame, k: int, min_one: bool = True, method: str = "gre
         got = _systematic(raw, n, seed)
     else:
         got = _greedy(n, alpha, np.minimum(n, np.maximum(np.floor(np.round(raw, 9)).astype(np.int64), int(min_one))), k, int(min_one and len(n) <= k))
-    own = strata.sparkSession.createDataFrame(list(zip(rows["region_id"].tolist(), raw.tolist(), got.tolist(), strict=True)), "region_id string, k_raw double, k long")
-    return strata.join(F.broadcast(own), "region_id")  # at most driver_strata rows
+    return _with(strata, rows["region_id"], k_raw=raw.astype(float), k=got.astype(np.int64))
 
 
 def allocate_exact(strata: list[tuple[str, int, float]], k: int, min_one: bool = True) -> dict[str, int]:

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import math
 import random
+from dataclasses import dataclass
 from itertools import combinations
 
 import pandas as pd
@@ -66,6 +67,17 @@ def weighted(df: DataFrame, workload: Workload, k: int, mode: str = "poisson", r
     rows = with_hash(tag_records(df, workload, "count"), relation, seed)
     by_use = rows.where("n_uses > 0").groupBy("n_uses").agg(F.count("*").alias("m")).orderBy("n_uses").collect()  # one row a frequency
     sizes = {r["n_uses"]: r["m"] for r in by_use}
+    p = _poisson(sizes, k)
+    rows = rows.where("n_uses > 0").withColumn("p", p)
+    if mode == "fixed":
+        rows = _least_keys(rows.withColumn("__key", -F.log(1 - _u()) / F.col("n_uses")), sizes, k)
+    else:
+        rows = rows.where(F.col("p") > _u())
+    return Sample(rows.withColumn("scale", 1 / F.col("p")), None, {"method": "weighted", "k": k, "mode": mode})
+
+
+def _poisson(sizes: dict[int, int], k: int):
+    """The probability of a row by n_uses: in proportion, capped at 1, k in sum over `sizes` rows of each frequency."""
     left, full = float(k), set()
     while True:
         mass = sum(f * m for f, m in sizes.items() if f not in full)
@@ -76,13 +88,7 @@ def weighted(df: DataFrame, workload: Workload, k: int, mode: str = "poisson", r
         left = k - sum(sizes[f] for f in full)
         if left <= 0:
             break
-    p = F.when(F.col("n_uses").isin([int(f) for f in full]), 1.0).otherwise(F.lit(max(left, 0.0) / mass if mass else 0.0) * F.col("n_uses"))
-    rows = rows.where("n_uses > 0").withColumn("p", p)
-    if mode == "fixed":
-        rows = _least_keys(rows.withColumn("__key", -F.log(1 - _u()) / F.col("n_uses")), sizes, k)
-    else:
-        rows = rows.where(F.col("p") > _u())
-    return Sample(rows.withColumn("scale", 1 / F.col("p")), None, {"method": "weighted", "k": k, "mode": mode})
+    return F.when(F.col("n_uses").isin([int(f) for f in full]), 1.0).otherwise(F.lit(max(left, 0.0) / mass if mass else 0.0) * F.col("n_uses"))
 
 
 def _least_keys(rows: DataFrame, sizes: dict[int, int], k: int) -> DataFrame:
@@ -100,44 +106,58 @@ def _least_keys(rows: DataFrame, sizes: dict[int, int], k: int) -> DataFrame:
     return draw.cut(near, place / F.lit(hi), ["__key", "row_hash"]).drop("__key", "region_id", "k")
 
 
-def outlier_bounds(rows: DataFrame, ko: int) -> tuple[tuple | None, tuple | None, int, int]:
-    """(greatest low outlier, least high outlier, low outliers, outliers) of rows(__v, row_hash), as (value, hash).
+@dataclass
+class Ends:
+    """The outliers of a relation: those at or below `low` and at or above `high`, each (value, hash); their numbers, and how many
+    there are of each frequency of use."""
+
+    low: tuple | None
+    high: tuple | None
+    below: int
+    count: int
+    uses: dict[int, int]
+
+
+def outlier_ends(rows: DataFrame, ko: int) -> tuple[Ends, dict[int, int]]:
+    """The Ends of rows(__v, row_hash, n_uses), and how many rows have each n_uses.
 
     The outliers are the prefix and suffix of the value order whose removal leaves least variance; only the ko rows at either
-    end can matter. Those ends are cut off by approximate quantiles (checked), ranked by two-level running sums, and every
-    split of ko between them is compared. Rows that tie with a bound in value and hash all count.
+    end can matter. Approximate quantiles (checked) cut those ends off in one scan; they are ranked by two-level running
+    sums, and every split of ko between them is compared. Rows that tie with a bound in value and hash all count.
     """
     spark = rows.sparkSession
-    n, total, squares = rows.agg(F.count("__v"), F.sum("__v"), F.sum(F.col("__v") * F.col("__v"))).first()
+    by_use = rows.groupBy("n_uses").agg(F.count("*").alias("m"), F.count("__v").alias("n"), F.sum("__v").alias("s"), F.sum(F.col("__v") * F.col("__v")).alias("q")).collect()  # one row a frequency
+    sizes = {r["n_uses"]: r["m"] for r in by_use}
+    n, total, squares = sum(r["n"] for r in by_use), sum(r["s"] or 0.0 for r in by_use), sum(r["q"] or 0.0 for r in by_use)
     if not ko or not n:
-        return None, None, 0, 0
+        return Ends(None, None, 0, 0, {}), sizes
+    own = rows.select("__v", "row_hash", "n_uses").where("__v is not null").withColumn("__one", F.lit(1).cast("long")).withColumn("__vv", F.col("__v") * F.col("__v"))
     if n <= ko:
-        top = rows.where("__v is not null").agg(F.max(F.struct("__v", "row_hash"))).first()[0]
-        return tuple(top), None, n, n
-    own = rows.select("__v", "row_hash").where("__v is not null").withColumn("__one", F.lit(1).cast("long")).withColumn("__vv", F.col("__v") * F.col("__v"))
+        top = own.agg(F.max(F.struct("__v", "row_hash"))).first()[0]
+        return Ends(tuple(top), None, n, n, {r["n_uses"]: r["n"] for r in by_use}), sizes
     near = min(1.0, ko / n + 0.001)
     lo, hi = own.agg(F.percentile_approx("__v", [near, 1 - near], 10_000)).first()[0]
+    ends = settle(own.where((F.col("__v") <= lo) | (F.col("__v") >= hi)))
+    sides = ends.agg(F.count_if(F.col("__v") <= lo), F.count_if(F.col("__v") >= hi)).first()
+    if min(sides) < ko:
+        ends, lo, hi = settle(own), math.inf, -math.inf
+
+    def ranked(part, order):
+        return settle(prefix_sum(part, order, ["__one", "__v", "__vv"], ["r", "s", "q"]).where(F.col("r") <= ko).select("__v", "row_hash", "r", "s", "q"))
 
-    def end(bound, order):
-        part = settle(own.where(bound))
-        if part.count() < ko:
-            part = own
-        ranked = prefix_sum(part, order, ["__one", "__v", "__vv"], ["r", "s", "q"]).where(F.col("r") <= ko)
-        return settle(ranked.select("__v", "row_hash", "r", "s", "q"))
-
-    low, high = end(F.col("__v") <= lo, ["__v", "row_hash"]), end(F.col("__v") >= hi, [F.desc("__v"), F.desc("row_hash")])
-    none = spark.createDataFrame([(0, 0.0, 0.0)], "r long, s double, q double")
-    a = low.select("r", F.col("s").alias("sa"), F.col("q").alias("qa")).unionByName(none.toDF("r", "sa", "qa"))
-    b = high.select((ko - F.col("r")).alias("r"), F.col("s").alias("sb"), F.col("q").alias("qb")).unionByName(none.select((ko - F.col("r")).alias("r"), F.col("s").alias("sb"), F.col("q").alias("qb")))
+    low, high = ranked(ends.where(F.col("__v") <= lo), ["__v", "row_hash"]), ranked(ends.where(F.col("__v") >= hi), [F.desc("__v"), F.desc("row_hash")])
+    a = low.select("r", F.col("s").alias("sa"), F.col("q").alias("qa")).unionByName(spark.createDataFrame([(0, 0.0, 0.0)], "r long, sa double, qa double"))
+    b = high.select((ko - F.col("r")).alias("r"), F.col("s").alias("sb"), F.col("q").alias("qb")).unionByName(spark.createDataFrame([(ko, 0.0, 0.0)], "r long, sb double, qb double"))
     left = F.lit(float(n - ko))
     split = a.join(b, "r").withColumn("var", (F.lit(squares) - F.col("qa") - F.col("qb")) / left - F.pow((F.lit(total) - F.col("sa") - F.col("sb")) / left, F.lit(2)))
     best = split.orderBy("var", "r").first()["r"]
-    ends = []
+    bounds = []
     for part, size, last in ((low, best, F.max), (high, ko - best, F.min)):
         bound = part.where(F.col("r") <= size).agg(last(F.struct("__v", "row_hash"))).first()[0] if size else None
-        ends.append(tuple(bound) if bound else None)
-    held = own.agg(F.count_if(_beyond(ends[0], True)), F.count_if(_beyond(ends[1], False))).first()
-    return ends[0], ends[1], held[0], held[0] + held[1]
+        bounds.append(tuple(bound) if bound else None)
+    out = ends.select("n_uses", _beyond(bounds[0], True).alias("l"), _beyond(bounds[1], False).alias("h")).where("l or h")
+    found = out.groupBy("n_uses").agg(F.count_if("l").alias("l"), F.count("*").alias("m")).collect()  # one row a frequency
+    return Ends(*bounds, sum(r["l"] for r in found), sum(r["m"] for r in found), {r["n_uses"]: r["m"] for r in found}), sizes
 
 
 def _beyond(bound: tuple | None, low: bool):
@@ -153,13 +173,12 @@ def outlier_split(df: DataFrame, workload: Workload, k: int, measure_expr: str,
     Outliers are told from other rows by their value and hash alone (`outlier_bounds`), so nothing is joined and repeated
     rows stay what they are; where equal rows straddle a bound, all of them are outliers and the rest gets fewer rows.
     """
-    rows = with_hash(df, relation, seed).withColumn("__v", F.expr(measure_expr).cast("double"))
-    low, high, below, ko = outlier_bounds(rows, round(k * share))
-    out = _beyond(low, True) | _beyond(high, False)
-    kept = rows.where(out).drop("__v").withColumn("scale", F.lit(1.0))
-    rest = weighted(rows.where(~out).drop("__v", "row_hash"), workload, max(0, k - ko), relation=relation, seed=seed).rows
-    both = kept.unionByName(rest.select(*kept.columns))
-    return Sample(both, None, {"method": "outlier_split", "k": k, "outliers": ko, "low": below})
+    rows = with_hash(tag_records(df, workload, "count"), relation, seed).withColumn("__v", F.expr(measure_expr).cast("double"))
+    ends, sizes = outlier_ends(rows, round(k * share))
+    left = {f: m - ends.uses.get(f, 0) for f, m in sizes.items() if f}
+    out, p = _beyond(ends.low, True) | _beyond(ends.high, False), _poisson({f: m for f, m in left.items() if m}, max(0, k - ends.count))
+    kept = rows.withColumn("p", F.when(out, 1.0).when(F.col("n_uses") > 0, p)).where(F.col("p") > F.when(out, 0.0).otherwise(_u()))
+    return Sample(kept.withColumn("scale", 1 / F.col("p")).drop("__v"), None, {"method": "outlier_split", "k": k, "outliers": ends.count, "low": ends.below})
 
 
 def outliers_of(values: list[float], ko: int) -> list[float]:

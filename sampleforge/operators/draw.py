@@ -40,7 +40,8 @@ def draw(rows: DataFrame, strata: DataFrame, broadcast_rows: int = BROADCAST_STR
     Adds n, k, scale.
     """
     held = strata.where("k > 0").select("region_id", "n", "k")
-    few = held.limit(broadcast_rows + 1).count() <= broadcast_rows
+    own = getattr(strata, "_held", None)
+    few = (own.num_rows if own is not None else held.limit(broadcast_rows + 1).count()) <= broadcast_rows
     joined = rows.join(F.broadcast(held) if few else held, "region_id")
     part = F.least(F.lit(1.0), (F.col("k") + 4 * F.sqrt(F.col("k").cast("double")) + 8) / F.col("n"))
     near = settle(joined.withColumn("__part", part).where(F.col("row_hash") < F.col("__part") * F.lit(float(SPACE))))

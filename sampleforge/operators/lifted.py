@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from sampleforge.functions.columns import row_hash
-from sampleforge.functions.tables import settle
+from sampleforge.functions.tables import settle, settle_small
 from sampleforge.operators import allocate, draw, merge, model, strata
 from sampleforge.operators.lifting import LiftParams
 from sampleforge.operators.regions import find_regions, prune_regions, region_id, with_frequency
@@ -65,8 +65,11 @@ class Strata:
 def stratify(df: DataFrame, workload: Workload, h: int = 1, band_measure: str | list[str] | None = None, band_method: str = "cum_sqrt_f", cut_if: float = 0.0) -> Strata:
     """Tag, find regions, and cut them to h value bands by a measure, by several (crossed), or by the "dominant" one."""
     tagged = tag_records(df, workload)
-    regions = settle(find_regions(tagged, workload))
-    total, r = regions.agg(F.sum("n"), F.count("*")).first()
+    regions = settle_small(find_regions(tagged, workload))
+    if (table := getattr(regions, "_held", None)) is not None:
+        total, r = sum(table.column("n").to_pylist()), table.num_rows
+    else:
+        total, r = regions.agg(F.sum("n"), F.count("*")).first()
     meta = {"method": "lifted", "rows": total or 0, "regions": r, "h": h}
     if h <= 1:
         return Strata(tagged.withColumn("region_id", region_id()), regions, workload, meta, h)
@@ -75,7 +78,7 @@ def stratify(df: DataFrame, workload: Workload, h: int = 1, band_measure: str |
     for m in [chosen] if isinstance(chosen, str) else chosen:
         cut = settle(strata.bands(tagged, regions, m, workload.measures[m], h, band_method, cut_if))
         rows = strata.with_band(rows.withColumnRenamed("band", "__before"), regions, cut, m, workload.measures[m]).withColumn("band", F.col("__before") * h + F.col("band")).drop("__before")
-    cells = settle(strata.band_strata(rows, workload.measures))
+    cells = settle_small(strata.band_strata(rows, workload.measures))
     return Strata(rows.withColumn("region_id", strata.stratum_of_band()).drop("band"), cells, workload, meta, h)
 
 
@@ -96,6 +99,12 @@ def weigh(own: Strata, params: LiftParams, most_regions: int | None = None, prop
     return settle(weighed)
 
 
+def _all_have_rows(got: DataFrame) -> bool:
+    if (table := getattr(got, "_held", None)) is not None:
+        return all(k or not n for n, k in zip(table.column("n").to_pylist(), table.column("k").to_pylist(), strict=True))
+    return got.where("k = 0 and n > 0").isEmpty()
+
+
 def pick(own: Strata, weighed: DataFrame, k: int, params: LiftParams, merge_how: str = "tag_order", query_order: str = "small_first", min_one: bool = True, relation: str = "lineitem", seed: int = 42) -> Sample:
     """Allocate, merge what would get no row, and draw; see `build`."""
     meta = own.meta | {"k": k, "seed": seed, "delta": params.delta, "gamma": params.gamma, "merge": merge_how}
@@ -103,13 +112,14 @@ def pick(own: Strata, weighed: DataFrame, k: int, params: LiftParams, merge_how:
     if k >= meta["rows"]:
         whole = own.cells.select("region_id", "n", F.col("n").alias("k"))
         return Sample(rows.join(whole, "region_id").withColumn("scale", F.lit(1.0)), whole, meta)
-    count = weighed.count()
+    held = getattr(weighed, "_held", None)
+    count = held.num_rows if held is not None else weighed.count()
     if count > k and merge_how == "tag_order":
         mapping = merge.merge_by_tag_order(weighed, k, query_order, banded=own.h > 1)
     else:
         # Strata of coefficient 0 may stay without rows under "none"; elsewhere each gets one where the budget allows.
         first = settle(allocate.allocate(weighed, k, min_one=min_one and count <= k))
-        if merge_how == "none" or first.where("k = 0 and n > 0").isEmpty():
+        if merge_how == "none" or _all_have_rows(first):
             return Sample(draw.draw(rows, first), first, meta | {"strata": count})
         mapping = (merge.merge_nearest if merge_how == "nearest" else merge.merge_residual)(first)
     mapping = settle(mapping)

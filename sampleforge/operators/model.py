@@ -9,10 +9,12 @@ from __future__ import annotations
 
 import math
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.functions.tables import settle
+from sampleforge.functions.tables import held, settle, settle_small
 from sampleforge.operators.lifting import LiftParams
 from sampleforge.operators.regions import elements
 from sampleforge.plans.workload import Workload
@@ -49,9 +51,11 @@ def coefficients(regions: DataFrame, workload: Workload, params: LiftParams) ->
 def alpha(regions: DataFrame, workload: Workload, params: LiftParams) -> DataFrame:
     """regions with alpha, summed over counts and every measure that the workload uses."""
     p, used = params.regularised(), workload.used_measures()
-    regions = settle(regions)
+    regions = settle_small(regions)
     if not used:
         return regions.withColumn("alpha", F.lit(0.0))
+    if regions_held(regions):
+        return _alpha_held(regions, workload, p)
     outside, change = p.gamma * (1 - p.gamma), p.delta * (1 - p.delta) - p.gamma * (1 - p.gamma)
     terms = coefficients(regions, workload, p)
     sums = terms.agg(*[F.sum(term_name(m)) for m in used]).first()
@@ -63,6 +67,32 @@ def alpha(regions: DataFrame, workload: Workload, params: LiftParams) -> DataFra
     return out.withColumn("alpha", total).drop(*[term_name(m) for m in used])
 
 
+def regions_held(regions: DataFrame) -> bool:
+    return getattr(regions, "_held", None) is not None
+
+
+def _alpha_held(regions: DataFrame, workload: Workload, p: LiftParams) -> DataFrame:
+    """alpha of a region table that the driver holds: the same sums over its tag elements, in arrays."""
+    table = regions._held
+    names: dict[str, int] = {}
+    pairs = [(i, names.setdefault(e, len(names))) for i, tag in enumerate(table.column("tag").to_pylist()) if tag for e in tag.split(",")]
+    region, element = (np.array(x, np.int64) for x in zip(*pairs, strict=True)) if pairs else (np.empty(0, np.int64),) * 2
+    owner = np.array([int(e[:4]) for e in names], np.int64)
+    groups = np.bincount(owner, minlength=1)
+    outside, change = p.gamma * (1 - p.gamma), p.delta * (1 - p.delta) - p.gamma * (1 - p.gamma)
+    out = np.zeros(table.num_rows)
+    for m in workload.used_measures():
+        v = np.array(table.column("n" if m is None else f"y_{m}").to_pylist(), float)
+        weights = workload.terms(m)
+        w = np.array([weights.get(q, 0.0) for q in owner.tolist()])
+        d = p.gamma * v.sum() + (p.delta - p.gamma) * np.bincount(element, v[region], len(names))
+        c = np.divide(w / groups[owner], d * d, out=np.zeros(len(names)), where=d != 0)
+        out += v * v * (outside * c.sum() + change * np.bincount(region, c[element], table.num_rows))
+    if "alpha" in table.column_names:
+        table = table.drop_columns(["alpha"])
+    return held(regions.sparkSession, table.append_column("alpha", pa.array(out)), regions.drop("alpha").schema.add("alpha", "double"))
+
+
 def mse_by_query(strata: DataFrame, workload: Workload, params: LiftParams) -> DataFrame:
     """(qid, mse): the modelled mean squared relative error of each query of strata with n, y_*, tag and k; their sum by weight is
     the workload's. Strata without rows count as if they had one."""
@@ -123,8 +153,6 @@ def cancellation_report(regions: DataFrame, workload: Workload, tol: float = 0.0
 
 def simulate_mse(n: list[int], k: list[int], inside: list[bool], params: LiftParams, draws: int, seed: int = 1, replacement: bool = True) -> float:
     """Observed mean squared relative error for one COUNT query over random lifted queries and random samples."""
-    import numpy as np
-
     rng = np.random.default_rng(seed)
     n_, k_ = np.array(n), np.array(k)
     p = np.where(inside, params.delta, params.gamma)
@@ -136,8 +164,6 @@ def simulate_mse(n: list[int], k: list[int], inside: list[bool], params: LiftPar
 
 def simulate_sum_mse(values: list[list[float]], k: list[int], inside: list[bool], params: LiftParams, draws: int, seed: int = 1) -> float:
     """The same for one SUM query: values of every stratum, each record taken into the random query by itself."""
-    import numpy as np
-
     rng, out = np.random.default_rng(seed), 0.0
     for _ in range(draws):
         truth = got = 0.0
