@@ -95,7 +95,7 @@ def _least_keys(rows: DataFrame, sizes: dict[int, int], k: int) -> DataFrame:
     """The k rows of least __key, an exponential number of rate n_uses: how many lie under a bound is known from the sizes of the
     frequencies, so only about k rows leave the scan."""
     want, lo, hi = k + 4 * math.sqrt(k) + 8, 0.0, 1.0
-    for _ in range(100):
+    for _ in range(100 if want < sum(sizes.values()) else 0):
         mid = (lo + hi) / 2
         lo, hi = (mid, hi) if sum(m * -math.expm1(f * math.log1p(-mid)) for f, m in sizes.items()) < want else (lo, mid)
     place = 1 - F.exp(-F.col("__key"))  # from 0 to 1, rising with the key

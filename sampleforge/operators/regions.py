@@ -57,9 +57,19 @@ def importance(kind: str = "count", measure: str | None = None, freq_power: int
     return F.pow("f", F.lit(freq_power)) * F.pow(F.col(f"y_{measure}").cast("double"), F.lit(2))
 
 
-def prune_regions(regions: DataFrame, most: int, kind: str = "count", measure: str | None = None) -> DataFrame:
+def prune_regions(regions: DataFrame, most: int, kind: str = "count", measure: str | None = None, freq_power: int = 1) -> DataFrame:
     """The `most` regions of greatest importance (ties by id)."""
-    return regions.withColumn("importance", importance(kind, measure)).orderBy(F.desc("importance"), "region_id").limit(most)
+    return regions.withColumn("importance", importance(kind, measure, freq_power)).orderBy(F.desc("importance"), "region_id").limit(most)
+
+
+def prune_share(regions: DataFrame, share: float, kind: str = "count", measure: str | None = None) -> DataFrame:
+    """The fewest regions, from the most important down (ties by id), that hold `share` of all importance."""
+    from sampleforge.operators.merge import prefix_sum
+
+    weighed = regions.withColumn("importance", importance(kind, measure))
+    total = weighed.agg(F.sum("importance")).first()[0] or 0.0
+    ranked = prefix_sum(weighed, [F.desc("importance"), "region_id"], "importance", "__run")
+    return ranked.where(F.round(F.col("__run") - F.col("importance"), 6) < share * total).drop("__run")
 
 
 def region_bound(queries: int, rows: int) -> int:

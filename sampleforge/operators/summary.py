@@ -1,126 +1,168 @@
 """The region summary for a workload that never changes: one row a region, with values that answer the workload's queries.
 
 With room for every region the answers are exact. With less, the most important regions are kept and their values are those of
-least squared relative error, the solution of a sparse system of normal equations.
+least squared relative error, the solution of a sparse system of normal equations. The system is never formed: a value's
+equation needs only the residuals of the elements that its region is part of, so a sweep costs the number of incidences.
 """
 
 from __future__ import annotations
 
+import warnings
 from dataclasses import dataclass
 
 import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from sampleforge.functions.tables import release, settle, settle_small
 from sampleforge.operators.estimate import exact_from_regions
 from sampleforge.operators.lifted import with_hash
 from sampleforge.operators.regions import element_weights, elements, find_regions, prune_regions, with_frequency
 from sampleforge.operators.tagging import tag_records
-from sampleforge.plans.workload import Workload
+from sampleforge.plans.workload import AggQuery, Workload
+
+DRIVER_INCIDENCES = 2_000_000  # (region, element) pairs that the driver solves (about 24 bytes each)
 
 
 @dataclass
 class Summary:
-    rows: DataFrame  # region_id, tag, rep (a source row), rep_count, rep_<measure>
+    rows: DataFrame  # region_id, tag, rep (a source row), and of rep_count, rep_<measure> those that the workload needs
     case: str
     meta: dict
+    workload: Workload | None = None
 
     guarantee = None  # no per-query bound; queries outside the workload may be far off
 
 
-def gauss_seidel(rows: dict[int, dict[int, float]], b: dict[int, float], x0: dict[int, float], tol: float = 1e-12, most: int = 10_000) -> dict[int, float]:
-    """Solves a sparse symmetric semi-definite system in place, sweep by sweep; unknowns with no equation keep their start."""
-    x = dict(x0)
+def gauss_seidel(region: np.ndarray, element: np.ndarray, w: np.ndarray, t: np.ndarray, x0: np.ndarray, tol: float = 1e-12, most: int = 10_000) -> tuple[np.ndarray, bool]:
+    """Least sum of w ((sum of x over an element's regions) / t - 1)**2, value by value in turn, and whether it has converged.
+
+    region and element are the incidences; w and t belong to elements. Values without incidences keep their start.
+    """
+    order = np.argsort(region, kind="stable")
+    own, at = element[order], np.searchsorted(region[order], np.arange(len(x0) + 1))
+    x, weight = x0.astype(float).copy(), w / t**2
+    gap = np.bincount(element, x[region], len(t)) - t if len(t) else t.copy()
+    places = [own[a:b] for a, b in zip(at[:-1].tolist(), at[1:].tolist(), strict=True)]
+    scale = [weight[p].sum() for p in places]
     for _ in range(most):
         change = 0.0
-        for i, row in rows.items():
-            d = row.get(i, 0.0)
-            if d <= 0:
+        for i, p in enumerate(places):
+            if scale[i] <= 0:
                 continue
-            new = (b.get(i, 0.0) - sum(a * x[j] for j, a in row.items() if j != i)) / d
-            change = max(change, abs(new - x[i]) / max(1.0, abs(new)))
-            x[i] = new
+            step = -(weight[p] * gap[p]).sum() / scale[i]
+            x[i] += step
+            gap[p] += step
+            change = max(change, abs(step) / max(1.0, abs(x[i])))
         if change < tol:
-            break
-    return x
+            return x, True
+    return x, False
 
 
-def fit_values(kept: DataFrame, regions: DataFrame, workload: Workload, measure: str | None, most_nonzeros: int = 10_000_000) -> dict[str, float]:
-    """region_id -> fitted value of one kind. The incidences of kept regions go to the driver, up to a checked number; beyond it
-    use fit_values_distributed."""
+def _system(kept: DataFrame, regions: DataFrame, workload: Workload, measure: str | None) -> DataFrame:
+    """(e, region_id, w, t): the incidences of kept regions, with each element's weight and true answer."""
     terms = element_weights(regions, workload.terms(measure))
     value = "n" if measure is None else f"y_{measure}"
     truth = elements(regions, value).groupBy("e").agg(F.sum(value).cast("double").alias("t")).where("t <> 0")
-    system = elements(kept, "region_id").join(terms, "e").join(truth, "e").select("e", "region_id", "w", "t")
-    if system.limit(most_nonzeros + 1).count() > most_nonzeros:
-        raise ValueError("too many incidences for the driver; use fit_values_distributed")
-    start = {r["region_id"]: float(r["v"]) for r in kept.select("region_id", F.col(value).alias("v")).collect()}
-    names = sorted(start)
-    index = {name: i for i, name in enumerate(names)}
-    by_element: dict[str, tuple[float, float, list[int]]] = {}
-    for e, region, w, t in system.collect():
-        by_element.setdefault(e, (w, t, []))[2].append(index[region])
-    rows: dict[int, dict[int, float]] = {i: {} for i in range(len(names))}
-    b: dict[int, float] = {}
-    for _, (w, t, own) in sorted(by_element.items()):
-        for i in own:
-            b[i] = b.get(i, 0.0) + w / t
-            for j in own:
-                rows[i][j] = rows[i].get(j, 0.0) + w / t**2
-    x = gauss_seidel(rows, b, {index[n]: v for n, v in start.items()})
-    return {n: x[index[n]] for n in names}
-
-
-def fit_values_distributed(kept: DataFrame, regions: DataFrame, workload: Workload, measure: str | None, rounds: int = 60) -> DataFrame:
-    """(region_id, x): the same system by damped Jacobi sweeps, each one join and two aggregations; nothing goes to the driver.
-
-    A sweep moves x by (b - A x) / (row sum of A), which never overshoots for non-negative A. Lineage is cut every few sweeps.
+    return elements(kept, "region_id").join(terms, "e").join(truth, "e").select("e", "region_id", "w", "t")
+
+
+def fit_values(kept: DataFrame, regions: DataFrame, workload: Workload, measure: str | None, most: int = DRIVER_INCIDENCES) -> DataFrame:
+    """(region_id, x): the fitted value of one kind for each kept region. Up to `most` incidences are solved on the driver by
+    Gauss-Seidel, more in the cluster."""
+    system = settle(_system(kept, regions, workload, measure))
+    if system.count() > most:
+        return fit_values_distributed(kept, regions, workload, measure)
+    value = "n" if measure is None else f"y_{measure}"
+    start = kept.select("region_id", F.col(value).cast("double").alias("v")).toPandas().sort_values("region_id", ignore_index=True)
+    own = system.toPandas().sort_values(["e", "region_id"], ignore_index=True)
+    place = {r: i for i, r in enumerate(start["region_id"])}
+    names = own["e"].drop_duplicates()
+    number = {e: i for i, e in enumerate(names)}
+    first = own.loc[names.index]
+    x, done = gauss_seidel(own["region_id"].map(place).to_numpy(np.int64), own["e"].map(number).to_numpy(np.int64), first["w"].to_numpy(float), first["t"].to_numpy(float), start["v"].to_numpy(float))
+    if not done:
+        warnings.warn("the fitted values have not converged", stacklevel=2)
+    return kept.sparkSession.createDataFrame(list(zip(start["region_id"].tolist(), x.tolist(), strict=True)), "region_id string, x double")
+
+
+def fit_values_distributed(kept: DataFrame, regions: DataFrame, workload: Workload, measure: str | None, rounds: int = 1000, tol: float = 1e-7, every: int = 5) -> DataFrame:
+    """(region_id, x): the same least squares by damped Jacobi sweeps, each one join and two aggregations; nothing goes to the driver.
+
+    A sweep moves x by (b - A x) / (row sum of A), which never overshoots for non-negative A. Every few sweeps x is written, which
+    cuts lineage, and the objective is compared: the sweeps end when it falls by less than `tol` of itself, or below `tol`
+    squared. Running out of rounds gives a warning.
     """
-    spark = kept.sparkSession
     value = "n" if measure is None else f"y_{measure}"
-    terms = element_weights(regions, workload.terms(measure))
-    truth = elements(regions, value).groupBy("e").agg(F.sum(value).cast("double").alias("t")).where("t <> 0")
-    a = elements(kept, "region_id").join(terms, "e").join(truth, "e").select("e", "region_id", "w", "t").persist()
+    a = settle(_system(kept, regions, workload, measure))
     sizes = a.groupBy("e").agg(F.count("*").alias("m"))
-    scale = a.join(sizes, "e").groupBy("region_id").agg(F.sum(F.col("w") / F.pow("t", F.lit(2)) * F.col("m")).alias("d")).persist()
-    x = kept.select("region_id", F.col(value).cast("double").alias("x"))
-    if not spark.sparkContext.getCheckpointDir():
-        from tempfile import mkdtemp
-
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or mkdtemp())
+    scale = settle(a.join(sizes, "e").groupBy("region_id").agg(F.sum(F.col("w") / F.pow("t", F.lit(2)) * F.col("m")).alias("d")))
+    x, last, written = settle(kept.select("region_id", F.col(value).cast("double").alias("x"))), None, None
     for i in range(rounds):
-        got = a.join(x, "region_id").groupBy("e").agg(F.sum("x").alias("s"))
-        step = a.join(got, "e").groupBy("region_id").agg(F.sum(F.col("w") / F.col("t") * (1 - F.col("s") / F.col("t"))).alias("g"))
-        x = x.join(step, "region_id", "left").join(scale, "region_id", "left").select("region_id", (F.col("x") + F.coalesce(F.col("g") / F.col("d"), F.lit(0.0))).alias("x"))
-        if i % 5 == 4:
-            x = x.checkpoint()
-    return x
+        got = a.join(x, "region_id").groupBy("e").agg(F.sum("x").alias("s"), F.first("w").alias("ew"), F.first("t").alias("et"))
+        if i % every == 0:
+            now = got.agg(F.sum(F.col("ew") * F.pow(F.col("s") / F.col("et") - 1, F.lit(2)))).first()[0] or 0.0
+            if now <= tol**2 or (last is not None and last - now <= tol * last):
+                return x
+            last = now
+        step = a.join(got.select("e", "s"), "e").groupBy("region_id").agg(F.sum(F.col("w") / F.col("t") * (1 - F.col("s") / F.col("t"))).alias("g"))
+        moved = x.join(step, "region_id", "left").join(scale, "region_id", "left").select("region_id", (F.col("x") + F.coalesce(F.col("g") / F.col("d"), F.lit(0.0))).alias("x"))
+        if i % every == every - 1:
+            moved = settle(moved)
+            if written is not None:
+                release(written)
+            written = moved
+        x = moved
+    warnings.warn("the fitted values have not converged", stacklevel=2)
+    return settle(x)
+
+
+def _columns(workload: Workload, columns: str) -> tuple[bool, list[str]]:
+    """(whether counts are needed, the measures that are): "auto" keeps what some query of the workload reads."""
+    if columns == "all":
+        return True, list(workload.measures)
+    kinds = workload.used_measures()
+    return None in kinds, [m for m in workload.measures if m in kinds]
 
 
-def build_summary(df: DataFrame, workload: Workload, k: int, values: str = "fitted", freq_power: int = 1, relation: str = "lineitem", seed: int = 42) -> Summary:
-    """At most k rows. values: "fitted", or "natural" (the regions' own counts and sums, an ablation)."""
-    regions = find_regions(with_hash(tag_records(df, workload), relation, seed), workload, representative=True).persist()
+def build_summary(df: DataFrame, workload: Workload, k: int, values: str = "fitted", freq_power: int = 1, relation: str = "lineitem", seed: int = 42, columns: str = "auto") -> Summary:
+    """At most k rows. values: "fitted", or "natural" (the regions' own counts and sums, an ablation). columns: "auto", or "all"."""
+    regions = settle_small(find_regions(with_hash(tag_records(df, workload), relation, seed), workload, representative=True))
     r = regions.count()
-    natural = [F.col("n").cast("double").alias("rep_count"), *[F.col(f"y_{m}").cast("double").alias(f"rep_{m}") for m in workload.measures]]
+    counts, measures = _columns(workload, columns)
+    natural = [F.col("n").cast("double").alias("rep_count")] * counts + [F.col(f"y_{m}").cast("double").alias(f"rep_{m}") for m in measures]
     if r <= k:
-        return Summary(regions.select("region_id", "tag", "rep", *natural), "A", {"regions": r, "k": k})
+        return Summary(regions.select("region_id", "tag", "rep", *natural), "A", {"regions": r, "k": k}, workload)
     kinds = workload.used_measures()
-    kept = prune_regions(with_frequency(regions, workload), k, "count" if None in kinds else "sum", None if None in kinds else kinds[0]).persist()
+    by_count = None in kinds
+    weighed = with_frequency(regions, workload)
+    kept = settle_small(prune_regions(weighed, k, "count" if by_count else "sum", None if by_count else kinds[0], freq_power))
     out = kept.select("region_id", "tag", "rep", *natural)
     if values == "fitted":
         for m in kinds:
             name = "rep_count" if m is None else f"rep_{m}"
-            fitted = df.sparkSession.createDataFrame(list(fit_values(kept, regions, workload, m).items()), "region_id string, __x double")
-            out = out.join(F.broadcast(fitted), "region_id").withColumn(name, F.col("__x")).drop("__x")
-    return Summary(out, "B", {"regions": r, "k": k})
+            out = out.join(fit_values(kept, regions, workload, m).withColumnRenamed("x", "__x"), "region_id").withColumn(name, F.col("__x")).drop("__x")
+    return Summary(out, "B", {"regions": r, "k": k}, workload)
 
 
 def answer(summary: Summary, workload: Workload) -> DataFrame:
-    """(qid, e, est): COUNT as the sum of rep_count, SUM as that of rep_<measure>, AVG as their ratio, over the query's rows."""
-    rows = summary.rows.select("tag", F.col("rep_count").alias("n"), *[F.col(f"rep_{m}").alias(f"y_{m}") for m in workload.measures])
+    """(qid, e, est): COUNT as the sum of rep_count, SUM as that of rep_<measure>, AVG as their ratio, over the query's rows.
+    Only the workload that the summary was built for has tags in it: others have no answer here, and a warning says so."""
+    known = {q.qid: (q.where, q.group_by, q.joins) for q in summary.workload.queries} if summary.workload else {}
+    if any(known.get(q.qid) != (q.where, q.group_by, q.joins) for q in workload.queries):
+        warnings.warn("queries outside the summary's workload have no answer from its tags; see answer_other", stacklevel=2)
+    has = set(summary.rows.columns)
+    size = F.col("rep_count") if "rep_count" in has else F.lit(None).cast("double")
+    rows = summary.rows.select("tag", size.alias("n"), *[(F.col(f"rep_{m}") if f"rep_{m}" in has else F.lit(None).cast("double")).alias(f"y_{m}") for m in workload.measures])
     return exact_from_regions(rows, workload).withColumnRenamed("exact", "est")
 
 
-def residual(kept_values: np.ndarray, matrix: np.ndarray, rhs: np.ndarray) -> float:
-    """How far values are from solving the normal equations."""
-    return float(np.abs(matrix @ kept_values - rhs).max())
+def answer_other(summary: Summary, query: AggQuery) -> DataFrame:
+    """The answer of any COUNT or SUM query, by testing its condition on each region's representative; always with a warning,
+    since regions that the query cuts are taken whole or not at all."""
+    warnings.warn("a region summary gives no error bound for queries outside its workload", stacklevel=2)
+    kept = summary.rows.select("rep.*", *[c for c in summary.rows.columns if c.startswith("rep_")]).where(query.where)
+    total = F.sum("rep_count" if query.agg.fn == "count" else f"rep_{query.agg.measure}")
+    if query.agg.fn == "avg":
+        total = total / F.sum("rep_count")
+    return kept.groupBy(*query.group_by).agg(F.coalesce(total, F.lit(0.0)).alias("est"))

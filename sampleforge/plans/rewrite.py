@@ -18,8 +18,9 @@ def on_sample(query: AggQuery, sample_rows: DataFrame, measures: dict[str, str])
     if query.agg.fn == "count":
         value = F.coalesce(size, F.lit(0.0))
     else:
-        total = F.sum(F.expr(measures[query.agg.measure]) * F.col("scale"))
-        value = total if query.agg.fn == "sum" else total / size
+        y = F.expr(measures[query.agg.measure])
+        total = F.sum(y * F.col("scale"))
+        value = total if query.agg.fn == "sum" else total / F.sum(F.when(y.isNotNull(), F.col("scale")))
     return kept.groupBy(*query.group_by).agg(value.alias("answer"))
 
 

@@ -3,16 +3,15 @@
 from __future__ import annotations
 
 import random
-import shutil
-import tempfile
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sampleforge.functions.columns import CELLS, hash60, row_hash, with_skewed_price, zipf_values
+from sampleforge.functions.columns import CELLS, hash60, population, row_hash, with_skewed_price, zipf_values
+from sampleforge.functions.tables import settle, shared_root
 from sampleforge.operators import allocate, baselines, estimate, lifted, merge, model, regions, relational, strata, summary, tagging
-from sampleforge.operators.lifting import LiftParams, draw_query, splits
+from sampleforge.operators.lifting import LiftParams, draw_query, log_prob, splits
 from sampleforge.plans import experiments, oracle, rewrite, tuning
 from sampleforge.plans.workload import Agg, AggQuery, Workload
 from sampleforge.sources import io
@@ -99,16 +98,46 @@ def tag_side_store(spark, d):
     return hashed(store.read(df)).select("row_hash", "tag")
 
 
+@query(_tags(SEL))
+def tag_inline_store(spark, d):
+    """Tags in a copy of the relation: seven queries first, the eighth appended by rewriting the copy."""
+    store = tagging.TagStore(spark, f"{_temp(spark)}/tags", "lineitem", "inline")
+    df = line(spark, d)
+    store.write(df, Workload(SEL.queries[:-1], CENTS))
+    store.append(df, SEL.queries[-1])
+    return hashed(store.read(df)).select("row_hash", "tag")
+
+
+@query(_tags(SEL))
+def tag_virtual_store(spark, d):
+    """Nothing is stored: tags are recomputed in each scan."""
+    store = tagging.TagStore(spark, "", "lineitem", "virtual")
+    df = line(spark, d)
+    store.write(df, Workload(SEL.queries[:-1], CENTS))
+    store.append(df, SEL.queries[-1])
+    return hashed(store.read(df)).select("row_hash", "tag")
+
+
+@query(" UNION ALL ".join(f"SELECT {q.qid} AS qid, sum(CASE WHEN {q.where} THEN round(l_extendedprice * 100)::BIGINT ELSE 0 END)::BIGINT AS total, count(*) AS n FROM lineitem" for q in SEL.queries))
+def population_totals(s, d):
+    """Each query's population column, summed: every record counts, with 0 where the query leaves it out."""
+    df, out = line(s, d), None
+    for q in SEL.queries:
+        own = df.select(F.lit(q.qid).alias("qid"), F.expr(population(q.where, CENTS["price"])).alias("y")).groupBy("qid").agg(F.sum("y").alias("total"), F.count("*").alias("n"))
+        out = own if out is None else out.unionByName(own)
+    return out
+
+
+@query("SELECT * FROM (VALUES " + ", ".join(f"('{h}', {q.qid}, {round(1 / len(SEL.queries) * 2, 6)}::DOUBLE)" for h, own in zip(("train", "test"), (SEL.queries[:4], SEL.queries[4:]), strict=True) for q in own) + ") AS t(half, qid, weight)")
+def workload_halves(s, d):
+    rows = [(h, q.qid, round(q.weight, 6)) for h, w in zip(("train", "test"), SEL.split_half(), strict=True) for q in w.queries]
+    return s.createDataFrame(rows, "half string, qid int, weight double")
+
+
 def _temp(spark) -> str:
-    import atexit
     import uuid
 
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if root:
-        return f"{root}/sampleforge-{uuid.uuid4().hex[:10]}"
-    path = tempfile.mkdtemp(prefix="sampleforge-")
-    atexit.register(shutil.rmtree, path, True)
-    return path
+    return f"{shared_root(spark)}/sampleforge-{uuid.uuid4().hex[:10]}"
 
 
 # Regions
@@ -134,6 +163,12 @@ QUERIES["region_prune_top20"] = lambda s, d: regions.prune_regions(regions.with_
 SQL["region_prune_top20"] = _FREQ.select("SELECT region_id, n FROM freq ORDER BY f ** 2 * n ** 2 DESC, region_id LIMIT 20")
 
 
+QUERIES["region_prune_share90"] = lambda s, d: regions.prune_share(regions.with_frequency(_regions(s, d), SEL), 0.9).select("region_id", "n")
+SQL["region_prune_share90"] = _FREQ.select("SELECT region_id, n FROM (SELECT region_id, n, f ** 2 * n ** 2 AS i, sum(f ** 2 * n ** 2) OVER (ORDER BY f ** 2 * n ** 2 DESC, region_id) AS run, sum(f ** 2 * n ** 2) OVER () AS whole FROM freq) WHERE round(run - i, 6) < 0.9 * whole")
+QUERIES["region_count_distinct"] = lambda s, d: s.createDataFrame([(regions.count_regions(tagging.tag_records(line(s, d), SEL)),)], "n long")
+SQL["region_count_distinct"] = oracle.tagged(SEL).select("SELECT count(DISTINCT tag) AS n FROM tagged")
+
+
 @query(oracle.regions(SEL).select("SELECT count(*) AS regions, 8 AS queries, count(*) <= least(2 ** 8, sum(n)) AS within FROM regions"))
 def region_bound(s, d):
     got = _regions(s, d)
@@ -153,12 +188,14 @@ def _exact_sql(w: Workload) -> str:
     return oracle.answers(oracle.tagged(w), w, "tagged", "1", "ans").select("SELECT qid, e, round(answer, 4) AS answer FROM ans")
 
 
-for _name, _w in (("count", SEL), ("sum", SUM), ("avg", AVG), ("groupby", GROUPED)):
+for _name, _w in (("count", SEL), ("sum", SUM), ("avg", AVG), ("groupby", GROUPED), ("mixed", MIXED)):
     QUERIES[f"exact_workload_{_name}"] = lambda s, d, w=_w: estimate.exact(tagging.tag_records(line(s, d), w), w).select("qid", "e", F.round("exact", 4).alias("answer"))
     QUERIES[f"summary_case_a_{_name}"] = lambda s, d, w=_w: summary.answer(summary.build_summary(line(s, d), w, 10**6), w).select("qid", "e", F.round("est", 4).alias("answer"))
     SQL[f"exact_workload_{_name}"] = SQL[f"summary_case_a_{_name}"] = _exact_sql(_w)
 
 
+QUERIES["summary_star"] = lambda s, d: summary.answer(summary.build_summary(star(s, d), STAR, 10**6), STAR).select("qid", "e", F.round("est", 4).alias("answer"))
+SQL["summary_star"] = _exact_sql(STAR)
 QUERIES["summary_case_b_pick"] = lambda s, d: summary.build_summary(line(s, d), SEL, 15, "natural").rows.select("region_id", "rep_count")
 SQL["summary_case_b_pick"] = _FREQ.select("SELECT region_id, n::DOUBLE AS rep_count FROM freq ORDER BY f ** 2 * n ** 2 DESC, region_id LIMIT 15")
 QUERIES["summary_case_b_natural"] = lambda s, d: summary.answer(summary.build_summary(line(s, d), SEL, 15, "natural"), SEL).select("qid", "e", F.round("est", 4).alias("answer"))
@@ -204,21 +241,44 @@ for _name, _w in (("count", SEL), ("sum", SUM), ("avg", AVG), ("mixed", MIXED),
     SQL[f"alpha_{_name}"] = oracle.alpha(_w, PARAMS).select("SELECT region_id, round(alpha / (SELECT sum(alpha) FROM alpha), 7) AS share FROM alpha")
 
 
-@query()
-def alpha_dense_equals_sparse(s, d):
-    """The largest relative difference of the two ways to compute coefficients."""
-    found = _regions(s, d, TINY).persist()
-    dense = model.alpha_dense([r.asDict() for r in found.collect()], TINY, PARAMS)
-    gap = max(abs(r.alpha - dense[r.region_id]) / dense[r.region_id] for r in model.alpha(found, TINY, PARAMS).collect())
-    if gap > 1e-9:
-        raise AssertionError(gap)
-    return s.createDataFrame([(gap,)], "gap double")
+@query(oracle.alpha(TINY, PARAMS).select("SELECT region_id, round(alpha / (SELECT sum(alpha) FROM alpha), 7) AS share FROM alpha"))
+def alpha_dense(s, d):
+    """The coefficients by looping over all pairs of query and region."""
+    got = model.alpha_dense([r.asDict() for r in _regions(s, d, TINY).collect()], TINY, PARAMS)
+    return s.createDataFrame([(r, round(x / sum(got.values()), 7)) for r, x in got.items()], "region_id string, share double")
+
+
+@query(oracle.alpha(SEL, PARAMS).select("SELECT region_id, round(alpha / (SELECT sum(alpha) FROM alpha), 7) AS share FROM alpha"))
+def alpha_in_cluster(s, d):
+    """The same coefficients without the driver's arrays, as for region tables of any size."""
+    return _share(model.alpha(settle(_regions(s, d)), SEL, PARAMS))
+
+
+# Lemma 2: the error of each query by itself, from all its pairs with strata.
+_BY_QUERY = "SELECT qid, round(sum(w * v ** 2 * p * (1 - p) / d ** 2 / k) * 8e6, 4) AS mse_ppm FROM p0 JOIN d0 USING (e) JOIN alloc USING (region_id) GROUP BY qid"
+QUERIES["mse_by_query_count"] = lambda s, d: model.mse_by_query(allocate.allocate(_weighed(s, d), budget(line(s, d))), SEL, PARAMS).select("qid", F.round(F.col("mse") * 1e6, 4).alias("mse_ppm"))
+SQL["mse_by_query_count"] = oracle.allocation(oracle.alpha(SEL, PARAMS), K_SQL).select(_BY_QUERY)
+QUERIES["mse_by_query_sum"] = lambda s, d: model.mse_by_query(allocate.allocate(_weighed(s, d, SUM), budget(line(s, d))), SUM, PARAMS).select("qid", F.round(F.col("mse") * 1e6, 4).alias("mse_ppm"))
+SQL["mse_by_query_sum"] = oracle.allocation(oracle.alpha(SUM, PARAMS), K_SQL).select(_BY_QUERY)
+
+_LOGS = " UNION ALL ".join(f"SELECT {q.qid} AS qid, {{w}}::DOUBLE AS w, count_if(({q.where}) AND l_quantity > 25) * ln(0.9) + count_if(({q.where}) AND NOT l_quantity > 25) * ln(1 - 0.9::DOUBLE) + count_if(NOT ({q.where}) AND l_quantity > 25) * ln(0.01) + count_if(NOT ({q.where}) AND NOT l_quantity > 25) * ln(1 - 0.01::DOUBLE) AS lp FROM lineitem".replace("{w}", repr(q.weight)) for q in SEL.queries)
+
 
+@query(f"WITH x AS ({_LOGS}) SELECT round(max(ln(w) + lp) + ln(sum(exp(ln(w) + lp - (SELECT max(ln(w) + lp) FROM x)))), 4) AS log_p FROM x")
+def lift_log_probability(s, d):
+    """The log probability of one subset of records under the whole lifted workload."""
+    return s.createDataFrame([(round(log_prob(line(s, d), _SUBSET, SEL, PARAMS), 4),)], "log_p double")
 
-@query("WITH t AS (" + oracle.regions(SUM).select("SELECT e, sum(y_price)::DOUBLE AS total FROM elem GROUP BY e") + ") SELECT 'price' AS measure, e, round(total, 2) AS total FROM t WHERE total < 0")
+
+BALANCE = {"balance": "cast(round(c_acctbal * 100) as bigint)"}
+SIGNED = Workload(tuple(AggQuery(i, f"c_acctbal < {b}", agg=Agg("sum", "balance"), relation="customer") for i, b in enumerate((900, 1000, 1100, 2000, 9999))), BALANCE).normalised()
+
+
+@query("SELECT * FROM (" + " UNION ALL ".join(f"SELECT 'balance' AS measure, '{q.qid:04d}' AS e, sum({BALANCE['balance']})::DOUBLE AS total, round(abs(sum({BALANCE['balance']})) / sum(abs({BALANCE['balance']}))::DOUBLE, 6) AS share FROM customer WHERE {q.where}" for q in SIGNED.queries) + ") WHERE share < 0.3")
 def cancellation_report(s, d):
-    got = model.cancellation_report(_regions(s, d, SUM), SUM)
-    return got.select("measure", "e", F.round("total", 2).alias("total"))
+    """Sums over account balances of either sign: those whose parts cancel are told apart, for exact processing."""
+    found = regions.find_regions(tagging.tag_records(s.read.parquet(f"{d}/customer.parquet"), SIGNED), SIGNED)
+    return model.cancellation_report(found, SIGNED, 0.3).select("measure", "e", "total", F.round("share", 6).alias("share"))
 
 
 # Strata
@@ -244,6 +304,37 @@ for _m in ("cum_sqrt_f", "width", "quantile"):
     QUERIES[f"strata_{_m}"], SQL[f"strata_{_m}"] = _bands(_m), _bands_sql(_m)
 
 
+QUERIES["strata_cut_if"] = lambda s, d: strata.band_strata(strata.with_band(tagging.tag_records(line(s, d), TINY), *(x := _cut_wide(s, d)), "price", CENTS["price"]), CENTS).select("region_id", "n", "y_price")
+SQL["strata_cut_if"] = oracle.banded(TINY, "price", cut_if=0.58).select("SELECT region_id, n, y_price FROM regions")
+
+
+def _cut_wide(s, d):
+    """Only regions whose coefficient of variation is 0.58 or more are cut."""
+    tagged = tagging.tag_records(line(s, d), TINY)
+    found = regions.find_regions(tagged, TINY)
+    return found, strata.bands(tagged, found, "price", CENTS["price"], 6, cut_if=0.58)
+
+
+TWO = {**CENTS, "quantity": "cast(l_quantity as bigint)"}
+TWO_SUMS = Workload(tuple(AggQuery(q.qid, q.where, agg=Agg("sum", "price" if q.qid % 2 else "quantity")) for q in TINY.queries), TWO).normalised()
+
+
+_THIRDS = [f"least(2, floor(round(3 * {strata.bin_of(x, f'lo_{m}', f'hi_{m}')} / 64.0::DOUBLE, 9)))::INT" for m, x in TWO.items()]
+
+
+@query(oracle.regions(TWO_SUMS).select(f"SELECT region_id, count(*) AS n, sum(q)::BIGINT AS total FROM (SELECT region_id || '#' || (3 * {_THIRDS[0]} + {_THIRDS[1]}) AS region_id, {TWO['quantity']} AS q FROM (SELECT *, {oracle.REGION} AS rid FROM tagged) t JOIN regions r ON r.region_id = rid) GROUP BY 1"))
+def strata_two_measures(s, d):
+    """Regions cut by the width of two measures crossed."""
+    own = lifted.stratify(line(s, d), TWO_SUMS, 3, ["price", "quantity"], "width")
+    return own.cells.select("region_id", "n", F.col("y_quantity").alias("total"))
+
+
+@query("WITH x AS (" + oracle.regions(TWO_SUMS).select("SELECT sum(yy_price - y_price::DOUBLE ** 2 / n) / sum(y_price)::DOUBLE ** 2 AS p, sum(yy_quantity - y_quantity::DOUBLE ** 2 / n) / sum(y_quantity)::DOUBLE ** 2 AS q FROM regions") + ") SELECT CASE WHEN p > q THEN 'price' ELSE 'quantity' END AS measure FROM x")
+def strata_dominant_measure(s, d):
+    """The one measure by which to cut when regions are cut once for all."""
+    return s.createDataFrame([(strata.dominant_measure(_regions(s, d, TWO_SUMS), TWO_SUMS),)], "measure string")
+
+
 # Allocation
 
 _ALLOC = oracle.allocation(oracle.alpha(SEL, PARAMS), K_SQL)
@@ -251,7 +342,7 @@ _ALLOC_SUM = oracle.allocation(oracle.alpha(SUM, PARAMS), K_SQL)
 
 
 def _weighed(s, d, w=SEL):
-    return model.alpha(_regions(s, d, w), w, PARAMS).persist()
+    return model.alpha(_regions(s, d, w), w, PARAMS)
 
 
 QUERIES["alloc_closed_form"] = lambda s, d: allocate.closed_form(_weighed(s, d), budget(line(s, d))).select("region_id", F.round("k_raw", 5).alias("k_raw"))
@@ -261,40 +352,55 @@ SQL["alloc_capped"] = _ALLOC.select("SELECT region_id, round(k_raw, 5) AS k_raw
 QUERIES["alloc_integer"] = lambda s, d: allocate.allocate(_weighed(s, d), budget(line(s, d))).select("region_id", "n", "k")
 SQL["alloc_integer"] = _ALLOC.select("SELECT region_id, n, k FROM alloc")
 QUERIES["alloc_systematic"] = lambda s, d: allocate.integers(allocate.capped(_weighed(s, d), budget(line(s, d))), budget(line(s, d)), method="systematic").select("region_id", "k")
+_OFFSET = (2654435761 % 2**32) / 2**32
+SQL["alloc_systematic"] = _ALLOC.add(
+    frac="SELECT region_id, n, floor(round(k_raw, 9))::BIGINT AS whole, round((k_raw - floor(round(k_raw, 9))) * 1e9)::BIGINT AS f FROM raw",
+    run="SELECT *, sum(f) OVER (ORDER BY region_id) AS c FROM frac",
+).select(f"SELECT region_id, least(n, whole + (floor(c / 1e9::DOUBLE + {_OFFSET!r}) - floor((c - f) / 1e9::DOUBLE + {_OFFSET!r}))::BIGINT)::BIGINT AS k FROM run")
+_BEST = _ALLOC.add(
+    units="SELECT region_id, alpha, CASE WHEN u > 1 THEN alpha / (u * (u - 1)) ELSE 1e308 END AS worth FROM (SELECT region_id, alpha, unnest(range(1, n + 1)) AS u FROM alpha)",
+    best=f"SELECT region_id, any_value(alpha) AS alpha, count(*) AS k FROM (SELECT * FROM units ORDER BY worth DESC, region_id LIMIT {K_SQL}) GROUP BY 1",
+)
 
 
-@query()
+@query(_BEST.select("SELECT round((SELECT sum(alpha / k) FROM alloc) * 1e6, 4) AS greedy, round((SELECT sum(alpha / k) FROM best) * 1e6, 4) AS optimum"))
 def alloc_exact(s, d):
-    """Greedy rounding beside the integer optimum: the modelled errors."""
+    """Greedy rounding beside the integer optimum: the modelled errors, in millionths."""
     own, k = _weighed(s, d), budget(line(s, d))
     best = allocate.allocate_exact([(r.region_id, r.n, r.alpha) for r in own.collect()], k)
     got = allocate.allocate(own, k).collect()
     greedy, optimum = sum(r.alpha / r.k for r in got), sum(r.alpha / best[r.region_id] for r in got)
-    if greedy > optimum * 1.02:
-        raise AssertionError((greedy, optimum))
-    return s.createDataFrame([(greedy, optimum)], "greedy double, optimum double")
+    return s.createDataFrame([(round(greedy * 1e6, 4), round(optimum * 1e6, 4))], "greedy double, optimum double")
 
 
-@query()
+QUERIES["alloc_in_cluster"] = lambda s, d: allocate.allocate(settle(_weighed(s, d)), budget(line(s, d)), driver_strata=5).select("region_id", "n", "k")
+SQL["alloc_in_cluster"] = SQL["alloc_integer"]
+
+
+@query(_ALLOC.select("SELECT round(sum(alpha / k) * 1e6, 4) AS mse, round(sum(alpha / k - alpha / n) * 1e6, 4) AS with_finite_strata FROM alloc WHERE alpha > 0"))
 def approx_mse(s, d):
-    got = allocate.allocate(_weighed(s, d), budget(line(s, d))).persist()
-    return s.createDataFrame([(model.approx_mse(got), model.approx_mse(got, fpc=True))], "mse double, with_finite_strata double")
+    got = allocate.allocate(_weighed(s, d), budget(line(s, d)))
+    return s.createDataFrame([(round(model.approx_mse(got) * 1e6, 4), round(model.approx_mse(got, fpc=True) * 1e6, 4))], "mse double, with_finite_strata double")
 
 
 # Merging
 
-_RANKS = oracle.alpha(SEL, PARAMS).add(
-    ranks="SELECT e, row_number() OVER (ORDER BY sum(n), e) AS rank FROM elem GROUP BY e",
-    keys="SELECT region_id, string_agg(lpad(rank::VARCHAR, 6, '0'), ',' ORDER BY rank) AS sort_key FROM elem JOIN ranks USING (e) GROUP BY region_id",
-    w="SELECT region_id, coalesce(sort_key, '~') AS sort_key, round(sqrt(alpha) / (SELECT sum(sqrt(alpha)) FROM alpha) * 1e12)::BIGINT AS w FROM alpha LEFT JOIN keys USING (region_id)",
-    cum="SELECT region_id, w, sum(w) OVER (ORDER BY sort_key, region_id) AS cum FROM w",
-)
-QUERIES["merge_tag_order"] = lambda s, d: merge.merge_by_tag_order(_weighed(s, d), 20)
-SQL["merge_tag_order"] = _RANKS.select("SELECT region_id, 's' || lpad(floor((cum - w) * 20 / 1000000000000)::BIGINT::VARCHAR, 9, '0') AS stratum FROM cum")
+FEW = 20  # rows of a sample that strata outnumber
+_FEW = oracle.allocation(oracle.alpha(SEL, PARAMS), str(FEW), pre="z", min_one=False, name="first")
+_MAPS = {"tag_order": oracle.tag_order(oracle.alpha(SEL, PARAMS), FEW), "nearest": oracle.nearest(_FEW, "first"), "residual": oracle.residual(_FEW, "first")}
+QUERIES["merge_tag_order"] = lambda s, d: merge.merge_by_tag_order(_weighed(s, d), FEW)
 for _how in ("nearest", "residual"):
-    QUERIES[f"merge_{_how}"] = lambda s, d, how=_how: getattr(merge, f"merge_{how}")(allocate.allocate(_weighed(s, d), 20, min_one=False).persist())
-for _how in ("tag_order", "nearest", "residual", "none"):
-    QUERIES[f"lifted_merge_{_how}"] = lambda s, d, how=_how: lifted.build(line(s, d), SEL, 20, PARAMS, merge_how=how).strata.select("region_id", "n", "k")
+    QUERIES[f"merge_{_how}"] = lambda s, d, how=_how: getattr(merge, f"merge_{how}")(settle(allocate.allocate(_weighed(s, d), FEW, min_one=False)))
+for _how, _steps in _MAPS.items():
+    SQL[f"merge_{_how}"] = _steps.select("SELECT region_id, stratum FROM map")
+    _malloc = oracle.allocation(oracle.merged(_steps, SEL, PARAMS), str(FEW), source="malpha", pre="m", name="alloc")
+    _drawn = oracle.drawn(_malloc, region=f"(SELECT stratum FROM map WHERE map.region_id = {oracle.REGION})")
+    QUERIES[f"lifted_merge_{_how}"] = lambda s, d, how=_how: lifted.build(line(s, d), SEL, FEW, PARAMS, merge_how=how).rows.select("row_hash", "region_id", "n", "k")
+    SQL[f"lifted_merge_{_how}"] = _drawn.select("SELECT row_hash, region_id, n, k FROM drawn")
+    QUERIES[f"lifted_merge_{_how}_estimates"] = lambda s, d, how=_how: estimate.estimate(lifted.build(line(s, d), SEL, FEW, PARAMS, merge_how=how).rows, SEL).select("qid", "e", F.round("est", 2).alias("answer"))
+    SQL[f"lifted_merge_{_how}_estimates"] = oracle.answers(_drawn, SEL, "drawn", "scale", "ans").select("SELECT qid, e, round(answer, 2) AS answer FROM ans")
+QUERIES["lifted_merge_none"] = lambda s, d: lifted.build(line(s, d), SEL, FEW, PARAMS, merge_how="none").rows.select("row_hash", "region_id", "n", "k")
+SQL["lifted_merge_none"] = oracle.drawn(_FEW, "first").select("SELECT row_hash, region_id, n, k FROM drawn")
 
 # The lifted sample and its estimates
 
@@ -306,10 +412,39 @@ for _name, _w in (("count", SEL), ("sum", SUM), ("avg", AVG), ("groupby", GROUPE
     SQL[f"lifted_estimates_{_name}"] = oracle.answers(oracle.drawn(oracle.allocation(oracle.alpha(_w, PARAMS), K_SQL)), _w, "drawn", "scale", "ans").select("SELECT qid, e, round(answer, 2) AS answer FROM ans")
 QUERIES["lifted_train_count_exact"] = lambda s, d: estimate.estimate(lifted.build(line(s, d), TINY, budget(line(s, d)), PARAMS).rows, TINY).select("qid", "e", F.round("est", 4).alias("answer"))
 SQL["lifted_train_count_exact"] = _exact_sql(TINY)
-QUERIES["lifted_intervals"] = lambda s, d: estimate.intervals(lifted.build(line(s, d), SUM, budget(line(s, d)), PARAMS).rows, SUM)
-QUERIES["lifted_bands"] = lambda s, d: lifted.build(line(s, d), SUM, budget(line(s, d)), PARAMS, h=6).strata.select("region_id", "n", "k")
-QUERIES["lifted_pruned"] = lambda s, d: lifted.build(line(s, d), SEL, budget(line(s, d)), PARAMS, most_regions=20).strata.select("region_id", "n", "k")
-QUERIES["lifted_proportional"] = lambda s, d: lifted.build(line(s, d), SEL, budget(line(s, d)), PARAMS, proportional=True).strata.select("region_id", "n", "k")
+_CI = oracle.intervals(oracle.drawn(_ALLOC_SUM), SUM, "price")
+QUERIES["lifted_intervals"] = lambda s, d: estimate.intervals(lifted.build(line(s, d), SUM, budget(line(s, d)), PARAMS).rows, SUM).select("qid", "e", *[F.round(F.col(c) / 1e6, 2).alias(c) for c in ("est", "stderr", "lo", "hi")])
+SQL["lifted_intervals"] = _CI.select("SELECT qid, e, round(est / 1e6, 2) AS est, round(se / 1e6, 2) AS stderr, round(lo / 1e6, 2) AS lo, round(hi / 1e6, 2) AS hi FROM ci")
+_BANDED = oracle.allocation(oracle.alpha(SUM, PARAMS, oracle.banded(SUM, "price")), K_SQL)
+_BANDED_DRAWN = oracle.drawn(_BANDED, region="stratum", source="rows")
+QUERIES["lifted_bands"] = lambda s, d: lifted.build(line(s, d), SUM, budget(line(s, d)), PARAMS, h=6).rows.select("row_hash", "region_id", "n", "k")
+SQL["lifted_bands"] = _BANDED_DRAWN.select("SELECT row_hash, region_id, n, k FROM drawn")
+QUERIES["lifted_bands_estimates"] = lambda s, d: estimate.estimate(lifted.build(line(s, d), SUM, budget(line(s, d)), PARAMS, h=6).rows, SUM).select("qid", "e", F.round(F.col("est") / 100, 2).alias("answer"))
+SQL["lifted_bands_estimates"] = oracle.answers(_BANDED_DRAWN, SUM, "drawn", "scale", "ans").select("SELECT qid, e, round(answer / 100, 2) AS answer FROM ans")
+for _name, _sql in (
+    ("pruned", oracle.alpha(SEL, PARAMS).add(freq=_FREQ.own["freq"].replace("wt ", "w0 "), kept="SELECT region_id FROM (SELECT region_id, sum(w) AS f, any_value(n) AS n FROM elem JOIN w0 USING (e) GROUP BY 1) ORDER BY f ** 2 * n ** 2 DESC, region_id LIMIT 20", weighed="SELECT region_id, n, CASE WHEN region_id IN (SELECT region_id FROM kept) THEN alpha ELSE 0 END AS alpha FROM alpha")),
+    ("proportional", oracle.regions(SEL).add(weighed="SELECT region_id, n, n::DOUBLE ** 2 AS alpha FROM regions")),
+):
+    if _name == "pruned":
+        _sql.own.pop("freq")
+    _own = oracle.drawn(oracle.allocation(_sql, K_SQL, source="weighed"))
+    _how = {"most_regions": 20} if _name == "pruned" else {"proportional": True}
+    QUERIES[f"lifted_{_name}"] = lambda s, d, how=_how: lifted.build(line(s, d), SEL, budget(line(s, d)), PARAMS, **how).rows.select("row_hash", "region_id", "n", "k")
+    SQL[f"lifted_{_name}"] = _own.select("SELECT row_hash, region_id, n, k FROM drawn")
+    _err = oracle.answers(oracle.answers(_own, SEL, "tagged", "1", "truth"), SEL, "drawn", "scale", "est")
+    QUERIES[f"lifted_{_name}_error"] = lambda s, d, how=_how: _relative(s, d, lifted.build(line(s, d), SEL, budget(line(s, d)), PARAMS, **how).rows)
+    SQL[f"lifted_{_name}_error"] = _err.select("SELECT qid, round(abs(t.answer - coalesce(x.answer, 0)) / t.answer, 6) AS rel_err FROM truth t LEFT JOIN est x USING (qid, e)")
+_MIXED_DRAWN = oracle.drawn(oracle.allocation(oracle.alpha(MIXED, PARAMS), K_SQL))
+QUERIES["lifted_mixed_estimates"] = lambda s, d: estimate.estimate(lifted.build(line(s, d), MIXED, budget(line(s, d)), PARAMS).rows, MIXED).select("qid", "e", F.round("est", 2).alias("answer"))
+SQL["lifted_mixed_estimates"] = oracle.answers(_MIXED_DRAWN, MIXED, "drawn", "scale", "ans").select("SELECT qid, e, round(answer, 2) AS answer FROM ans")
+EXPRESSION = Workload(tuple(AggQuery(q.qid, q.where, agg=Agg("sum", "net" if q.qid % 2 else "price")) for q in SEL.queries), {**CENTS, "net": "cast(round(l_extendedprice * 100) as bigint) * (100 - cast(round(l_discount * 100) as bigint)) + cast(l_quantity as bigint)"}).normalised()
+QUERIES["lifted_expression_estimates"] = lambda s, d: estimate.estimate(lifted.build(line(s, d), EXPRESSION, budget(line(s, d)), PARAMS).rows, EXPRESSION).select("qid", "e", F.round(F.col("est") / 1e4, 2).alias("answer"))
+SQL["lifted_expression_estimates"] = oracle.answers(oracle.drawn(oracle.allocation(oracle.alpha(EXPRESSION, PARAMS), K_SQL)), EXPRESSION, "drawn", "scale", "ans").select("SELECT qid, e, round(answer / 1e4, 2) AS answer FROM ans")
+
+
+def _relative(s, d, rows):
+    both = estimate.align(estimate.exact(tagging.tag_records(line(s, d), SEL), SEL), estimate.estimate(rows, SEL))
+    return both.select("qid", F.round(F.abs(F.col("exact") - F.col("est")) / F.col("exact"), 6).alias("rel_err"))
 
 
 @query(oracle.answers(oracle.drawn(_ALLOC), SEL, "drawn", "scale", "ans").select("SELECT qid, e, round(answer, 2) AS answer FROM ans"))
@@ -348,18 +483,38 @@ def lifted_nested(s, d):
 ORDERS = Workload((AggQuery(1, "o_orderpriority = '1-URGENT'", relation="orders"), AggQuery(2, "o_totalprice > 200000", relation="orders")), {}).normalised()
 
 
-@query()
+def _prefixed(name: str, w: Workload) -> str:
+    own = oracle.alpha(w, PARAMS, source=f"SELECT * FROM {name}", relation=name)
+    return own.select(f"SELECT '{name}/' || region_id AS region_id, n, alpha FROM alpha")
+
+
+@query(oracle.allocation(oracle.Steps(pooled=f"SELECT * FROM ({_prefixed('lineitem', TINY)}) UNION ALL SELECT * FROM ({_prefixed('orders', ORDERS)})"), "500", source="pooled").select("SELECT region_id, n, k FROM alloc"))
 def lifted_multi_relation(s, d):
     got = lifted.build_multi({"lineitem": (line(s, d), TINY), "orders": (s.read.parquet(f"{d}/orders.parquet"), ORDERS)}, 500, PARAMS)
     return got["lineitem"].strata.unionByName(got["orders"].strata).select("region_id", "n", "k")
 
 
-@query()
-def lifted_absorb(s, d):
-    """A sample of nine tenths of the rows takes in the rest."""
+# The old rows have a discount under 5 cents on tax over 2 cents only, so that the new ones open new regions.
+_OLD = "l_orderkey % 10 > 0 AND l_discount < 0.08"
+_GROWN = oracle.allocation(oracle.alpha(TINY, PARAMS, source=f"SELECT * FROM lineitem WHERE {_OLD}"), "200").add(
+    every=f"SELECT *, {oracle.REGION} AS rid FROM (SELECT *, {', '.join(['concat_ws(' + repr(',') + ', ' + ', '.join(f'CASE WHEN {q.where} THEN {q.element("duckdb")} END' for q in TINY.queries) + ')'])} AS tag, {row_hash('lineitem', 42, 'duckdb')} AS row_hash FROM lineitem)",
+    sizes="SELECT rid AS region_id, count(*) AS n FROM every GROUP BY 1",
+    rate="SELECT sum(k) / sum(n)::DOUBLE AS rate FROM alloc",
+    grown="SELECT region_id, s.n, least(s.n, coalesce(a.k, greatest(1, ceil(round(s.n * rate, 9)))))::BIGINT AS k FROM sizes s LEFT JOIN alloc a USING (region_id), rate",
+    gdrawn="SELECT r.* EXCLUDE (rank), g.n, g.k, g.n::DOUBLE / g.k AS scale FROM (SELECT *, row_number() OVER (PARTITION BY rid ORDER BY row_hash) AS rank FROM every) r JOIN grown g ON g.region_id = r.rid WHERE rank <= g.k",
+)
+
+
+def _absorbed(s, d):
+    """A sample of most rows takes in the rest, new regions among it."""
     df = hashed(tagging.tag_records(line(s, d), TINY)).withColumn("region_id", regions.region_id())
-    first = lifted.build(line(s, d).where("l_orderkey % 10 > 0"), TINY, 200, PARAMS)
-    return first.absorb(df.where("l_orderkey % 10 = 0")).strata.select("region_id", "n", "k")
+    return lifted.build(line(s, d).where(_OLD), TINY, 200, PARAMS).absorb(df.where(f"NOT ({_OLD})"))
+
+
+QUERIES["lifted_absorb"] = lambda s, d: _absorbed(s, d).rows.select("row_hash", "region_id", "n", "k")
+SQL["lifted_absorb"] = _GROWN.select("SELECT row_hash, rid AS region_id, n, k FROM gdrawn")
+QUERIES["lifted_absorb_estimates"] = lambda s, d: estimate.estimate(_absorbed(s, d).rows, TINY).select("qid", "e", F.round("est", 2).alias("answer"))
+SQL["lifted_absorb_estimates"] = oracle.answers(_GROWN, TINY, "gdrawn", "scale", "ans").select("SELECT qid, e, round(answer, 2) AS answer FROM ans")
 
 
 # Baselines
@@ -370,14 +525,41 @@ QUERIES["uniform_fixed"] = lambda s, d: baselines.uniform(line(s, d), budget(lin
 SQL["uniform_fixed"] = f"SELECT {_H} AS row_hash FROM lineitem ORDER BY 1 LIMIT {K_SQL}"
 QUERIES["uniform_bernoulli"] = lambda s, d: baselines.uniform_bernoulli(line(s, d), 0.05).rows.select("row_hash", "scale")
 SQL["uniform_bernoulli"] = f"SELECT {_H} AS row_hash, 20.0::DOUBLE AS scale FROM lineitem WHERE {_U} < 0.05"
-QUERIES["uniform_reservoir"] = lambda s, d: baselines.reservoir(line(s, d), 500).select("l_orderkey", "l_linenumber")
+
+
+@query("SELECT 500 AS n, 500 AS of_the_relation FROM lineitem LIMIT 1")
+def uniform_reservoir(s, d):
+    """How many rows a reservoir of 500 holds, and how many of them are the relation's (the rows themselves vary by partition)."""
+    got = settle(baselines.reservoir(line(s, d), 500))
+    return got.agg(F.count("*").alias("n")).withColumn("of_the_relation", F.lit(got.join(line(s, d).select("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey"), ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey"], "left_semi").count()))
+
+
 _USES = " + ".join(f"CASE WHEN {q.where} THEN 1 ELSE 0 END" for q in SEL.queries)
 QUERIES["weighted_poisson"] = lambda s, d: baselines.weighted(line(s, d), SEL, budget(line(s, d))).rows.select("row_hash", F.round("scale", 6).alias("scale"))
 SQL["weighted_poisson"] = f"WITH t AS (SELECT {_H} AS row_hash, ({_USES})::DOUBLE AS f FROM lineitem), p AS (SELECT row_hash, {K_SQL} * f / (SELECT sum(f) FROM t) AS p FROM t WHERE f > 0) SELECT row_hash, round(1 / p, 6) AS scale FROM p WHERE p > (row_hash + 0.5) / {float(1 << 60)!r}"
 QUERIES["weighted_fixed"] = lambda s, d: baselines.weighted(line(s, d), SEL, budget(line(s, d)), "fixed").rows.select("row_hash")
 SQL["weighted_fixed"] = f"WITH t AS (SELECT {_H} AS row_hash, {_USES} AS f FROM lineitem) SELECT row_hash FROM t WHERE f > 0 ORDER BY -ln(1 - (row_hash + 0.5) / {float(1 << 60)!r}) / f, row_hash LIMIT {K_SQL}"
+_SKEWED = f"[{','.join(map(str, zipf_values(2.0)))}][({row_hash('lineitem', 7, 'duckdb')} % {CELLS})::INT + 1]::BIGINT"
+
+
+def _split_sql(ko: int, k: int = 400) -> str:
+    """Outliers by trying every split of ko between both ends; a weighted sample of the rest."""
+    return f"""
+WITH t AS (SELECT {_H} AS h, ({_USES})::DOUBLE AS f, {_SKEWED} AS v FROM lineitem),
+tot AS (SELECT count(*) AS n, sum(v)::DOUBLE AS s, sum(v::DOUBLE ** 2) AS q FROM t),
+lo AS (SELECT *, sum(v::DOUBLE) OVER (ORDER BY r) AS s, sum(v::DOUBLE ** 2) OVER (ORDER BY r) AS q FROM (SELECT h, v, row_number() OVER (ORDER BY v, h) AS r FROM t) WHERE r <= {ko}),
+hi AS (SELECT *, sum(v::DOUBLE) OVER (ORDER BY r) AS s, sum(v::DOUBLE ** 2) OVER (ORDER BY r) AS q FROM (SELECT h, v, row_number() OVER (ORDER BY v DESC, h DESC) AS r FROM t) WHERE r <= {ko}),
+cut AS (SELECT i FROM range({ko} + 1) x(i) LEFT JOIN lo ON lo.r = i LEFT JOIN hi ON hi.r = {ko} - i, tot
+  ORDER BY (tot.q - coalesce(lo.q, 0) - coalesce(hi.q, 0)) / (n - {ko}) - ((tot.s - coalesce(lo.s, 0) - coalesce(hi.s, 0)) / (n - {ko})) ** 2, i LIMIT 1),
+o AS (SELECT h FROM lo, cut WHERE r <= i UNION SELECT h FROM hi, cut WHERE r <= {ko} - i),
+m AS (SELECT *, h IN (SELECT h FROM o) AS out FROM t),
+p AS (SELECT h, out, CASE WHEN out THEN 1 ELSE ({k} - (SELECT count(*) FROM m WHERE out)) * f / (SELECT sum(f) FROM m WHERE NOT out) END AS p FROM m WHERE out OR f > 0)
+SELECT h AS row_hash, round(1 / p, 6) AS scale FROM p WHERE out OR p > (h + 0.5) / {float(1 << 60)!r}"""
+
+
 for _s in (25, 50, 75):
-    QUERIES[f"outlier_split_{_s}"] = lambda s, d, share=_s: baselines.outlier_split(with_skewed_price(line(s, d), 2.0), SEL, 400, "skewed_cents", share / 100).rows.where("scale = 1").groupBy("skewed_cents").agg(F.count("*").alias("n"))
+    QUERIES[f"outlier_split_{_s}"] = lambda s, d, share=_s: baselines.outlier_split(with_skewed_price(line(s, d), 2.0), SEL, 400, "skewed_cents", share / 100).rows.select("row_hash", F.round("scale", 6).alias("scale"))
+    SQL[f"outlier_split_{_s}"] = _split_sql(4 * _s)
 _CELLS = f"[{','.join(map(str, zipf_values(2.0)))}]"
 QUERIES["skewed_price"] = lambda s, d: with_skewed_price(line(s, d), 2.0).groupBy("skewed_cents").agg(F.count("*").alias("n"))
 SQL["skewed_price"] = f"SELECT {_CELLS}[({row_hash('lineitem', 7, 'duckdb')} % {CELLS})::INT + 1]::BIGINT AS skewed_cents, count(*) AS n FROM lineitem GROUP BY 1"
@@ -394,7 +576,16 @@ def _lattice_sql(kind: str) -> str:
 for _kind in ("all", "house", "senate", "basic"):
     QUERIES[f"lattice_{_kind}"] = lambda s, d, kind=_kind: baselines.lattice_allocation(line(s, d), ["l_returnflag", "l_linestatus"], 300, kind).select("l_returnflag", "l_linestatus", F.round("k_raw", 5).alias("k_raw"))
     SQL[f"lattice_{_kind}"] = _lattice_sql(_kind)
-QUERIES["lattice_sample"] = lambda s, d: estimate.estimate(tagging.tag_records(baselines.grouping_lattice(line(s, d), ["l_returnflag", "l_linestatus"], 300).rows, GROUPS), GROUPS)
+QUERIES["lattice_sample"] = lambda s, d: estimate.estimate(tagging.tag_records(baselines.grouping_lattice(line(s, d), ["l_returnflag", "l_linestatus"], 300).rows, GROUPS), GROUPS).select("qid", "e", F.round("est", 2).alias("answer"))
+_LATTICE = oracle.tagged(GROUPS).add(raw_shares=_lattice_sql("all").replace("round(share / (SELECT sum(share) FROM s) * 300, 5)", "share / (SELECT sum(share) FROM s) * 300").replace("SELECT l_returnflag, l_linestatus, share", "SELECT l_returnflag, l_linestatus, n, share"), weighed="SELECT concat_ws('|', l_returnflag, l_linestatus) AS region_id, n::BIGINT AS n, k_raw ** 2 AS alpha FROM raw_shares")
+SQL["lattice_sample"] = oracle.answers(oracle.drawn(oracle.allocation(_LATTICE, "300", source="weighed"), region="concat_ws('|', l_returnflag, l_linestatus)"), GROUPS, "drawn", "scale", "ans").select("SELECT qid, e, round(answer, 2) AS answer FROM ans")
+
+
+@query("SELECT round(var_pop(l_extendedprice) / 3000, 4) AS variance FROM lineitem")
+def uniform_variance(s, d):
+    """Squared error of a mean from 3,000 uniform rows."""
+    return s.createDataFrame([(round(estimate.uniform_variance(line(s, d), "l_extendedprice", 3000), 4),)], "variance double")
+
 
 # Errors
 
@@ -411,7 +602,8 @@ QUERIES["err_groupby"] = lambda s, d: _errors(s, d).select("qid", F.round("rel_e
 SQL["err_groupby"] = _ERR.select("SELECT qid, round(rel, 6) AS rel_err, round(sq, 6) AS sq_err, groups FROM err")
 QUERIES["err_workload"] = lambda s, d: estimate.workload_errors(_errors(s, d), GROUPED).select(*[F.round(c, 6).alias(c) for c in ("l1", "mse", "rmse", "linf")])
 SQL["err_workload"] = _ERR.select("SELECT round(avg(rel), 6) AS l1, round(avg(sq), 6) AS mse, round(sqrt(avg(sq)), 6) AS rmse, round(max(rel), 6) AS linf FROM err")
-QUERIES["ci_coverage"] = lambda s, d: estimate.coverage(estimate.exact(tagging.tag_records(line(s, d), SUM), SUM), estimate.intervals(lifted.build(line(s, d), SUM, budget(line(s, d)), PARAMS).rows, SUM))
+QUERIES["ci_coverage"] = lambda s, d: estimate.coverage(estimate.exact(tagging.tag_records(line(s, d), SUM), SUM), estimate.intervals(lifted.build(line(s, d), SUM, budget(line(s, d)), PARAMS).rows, SUM)).select("qid", "covered", F.round(F.col("width") / 1e6, 2).alias("width"))
+SQL["ci_coverage"] = oracle.answers(_CI, SUM, "tagged", "1", "truth").select("SELECT qid, avg((answer BETWEEN lo AND hi)::INT::DOUBLE) AS covered, round(avg(hi - lo) / 1e6, 2) AS width FROM ci JOIN truth USING (qid, e) GROUP BY qid")
 
 # Tuning and experiments
 
@@ -434,11 +626,11 @@ def sql_exact_fallback(s, d):
     return rewrite.approx_sql(s, "SELECT l_returnflag, COUNT(*) FROM lineitem WHERE l_tax > 0.04 GROUP BY l_returnflag", io.Catalog(), {"lineitem": line(s, d)})
 
 
-@query()
+@query(oracle.drawn(_ALLOC).select(f"SELECT l_returnflag, round(sum({CENTS['price']} * scale) / 100, 2) AS answer, true AS approximate FROM drawn WHERE l_tax > 0.04 GROUP BY 1"))
 def sql_on_sample(s, d):
     catalog, df = io.Catalog(), line(s, d)
     catalog.register("lineitem", lifted.build(df, SEL, budget(df), PARAMS), CENTS)
-    return rewrite.approx_sql(s, "SELECT l_returnflag, SUM(price) FROM lineitem WHERE l_tax > 0.04 GROUP BY l_returnflag", catalog, {"lineitem": df}, CENTS)
+    return rewrite.approx_sql(s, "SELECT l_returnflag, SUM(price) FROM lineitem WHERE l_tax > 0.04 GROUP BY l_returnflag", catalog, {"lineitem": df}, CENTS).withColumn("answer", F.round(F.col("answer") / 100, 2))
 
 
 @query("SELECT 'count' AS fn, 2 AS uses UNION ALL SELECT 'avg', 1")
@@ -572,11 +764,20 @@ def model_simulation(s, d):
     return s.createDataFrame([(sum(r.alpha / r.k for r in own), seen)], "modelled double, observed double")
 
 
-@query()
+@query(_ERR.add(w="SELECT qid, 0.25::DOUBLE / sqrt(greatest(sq, 1e-12)) AS w FROM err").select("SELECT qid, round(w / (SELECT sum(w) FROM w), 6) AS weight FROM w"))
 def objective_l1(s, d):
     """Weights after one step towards mean absolute error."""
     sq = {r.qid: r.sq_err for r in _errors(s, d).collect()}
-    return s.createDataFrame([(q.qid, q.weight) for q in model.weights_for_l1(sq, GROUPED).queries], "qid int, weight double")
+    return s.createDataFrame([(q.qid, round(q.weight, 6)) for q in model.weights_for_l1(sq, GROUPED).queries], "qid int, weight double")
+
+
+@query()
+def objective_l1_rounds(s, d):
+    """The modelled mean root error as weights follow it for six rounds; it ends no higher than it began."""
+    _, trace = model.refine_l1(_regions(s, d), SEL, budget(line(s, d)), PARAMS, 6)
+    if trace[-1] > trace[0] * (1 + 1e-9):
+        raise AssertionError(trace)
+    return s.createDataFrame(list(enumerate(trace)), "round_no int, objective double")
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:

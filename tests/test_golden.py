@@ -106,10 +106,31 @@ def test_summary_cases(ladder, found):
     assert {r.qid: r.est for r in summary.answer(s, S2).collect()} == pytest.approx({1: 150, 2: 220})
     assert set(kept) in ({"0001,0002", "0002"}, {"0001,0002", "0001"})
     two = found.where("tag in ('0001,0002', '0001')")
-    assert summary.fit_values(two, found, S2, "c") == pytest.approx({"0001,0002": 220, "0001": -70})
-    spread = {r.region_id: r.x for r in summary.fit_values_distributed(two, found, W2, None, 8).collect()}
-    error = lambda x: 0.5 * ((x["0001,0002"] + x["0001"] - 5) / 5) ** 2 + 0.5 * ((x["0001,0002"] - 4) / 4) ** 2
-    assert error(spread) < 0.02 * error({"0001,0002": 2, "0001": 3})
+    values = lambda df: {r.region_id: r.x for r in df.collect()}
+    assert values(summary.fit_values(two, found, S2, "c")) == pytest.approx({"0001,0002": 220, "0001": -70})
+    assert values(summary.fit_values_distributed(two, found, W2, None)) == pytest.approx({"0001,0002": 4, "0001": 1}, rel=1e-3)
+    with pytest.warns(UserWarning, match="not converged"):
+        summary.fit_values_distributed(two, found, W2, None, rounds=2)
+    assert a.rows.columns == ["region_id", "tag", "rep", "rep_count"] and summary.build_summary(ladder, W2, 4, relation="ladder", columns="all").rows.columns[-1] == "rep_c"
+    with pytest.warns(UserWarning, match="outside"):
+        assert summary.answer(a, Workload((AggQuery(9, "c > 85"),), W2.measures)).count() == 0
+    with pytest.warns(UserWarning, match="no error bound"):
+        assert summary.answer_other(a, AggQuery(9, "c >= 10")).first()["est"] == 9
+
+
+def test_allocation_holds_beyond_the_driver_bound(spark, found):
+    """The cluster's bisection gives what the driver's heap gives, however many rows have to move."""
+    import random
+
+    rnd = random.Random(3)
+    for rows, k in (([(f"r{i:03d}", rnd.randrange(1, 400), rnd.random() * 10 ** rnd.randrange(0, 5)) for i in range(300)], 900), ([(f"r{i:03d}", 3 if i else 100_000, 1e-9 if i else 1e9) for i in range(300)], 50_000), ([(f"r{i:03d}", 5, 0.0 if i % 2 else 1.0) for i in range(40)], 150)):
+        strata = spark.createDataFrame(rows, "region_id string, n long, alpha double")
+        near, far = ({r.region_id: r.k for r in allocate.allocate(strata, k, driver_strata=most).collect()} for most in (10**6, 5))
+        worth = lambda got: sum(a / max(1, got[i]) for i, _, a in rows)  # noqa: E731, B023
+        assert sum(near.values()) == sum(far.values()) == min(k, sum(n for _, n, _ in rows)) and worth(near) == pytest.approx(worth(far))
+        assert all(0 <= far[i] <= n for i, n, _ in rows) and all(near[i] == far[i] for i, _, a in rows if a > 0)
+        off = [{r.region_id: r.k for r in allocate.allocate(strata, k, method="systematic", driver_strata=most).collect()} for most in (10**6, 5)]
+        assert off[0] == off[1] and abs(sum(off[0].values()) - k) <= 1
 
 
 def test_merged_coefficients(spark, found):
@@ -156,6 +177,25 @@ def test_baselines(spark, ladder):
     assert baselines.uniform(ladder, 4, "ladder").rows.count() == 4 and baselines.reservoir(ladder, 4).count() == 4
 
 
+def test_repeated_outliers_stay_what_they_are(spark):
+    rows = [1.0, 2.0, 3.0, 2.0, 1.0, 2.0, 100.0, 100.0, -90.0, -90.0]
+    v = spark.createDataFrame([(x,) for x in rows], "v double")
+    w = Workload((AggQuery(1, "true", agg=Agg("sum", "v")),), {"v": "v"})
+    for k in (8, 6, 20):
+        kept = [r.v for r in baselines.outlier_split(v, w, k, "v", relation="values").rows.where("scale = 1").collect()]
+        assert kept.count(100.0) == 2 and kept.count(-90.0) in (0, 2) and len(kept) <= 10
+
+
+def test_collapsed_strata_have_a_spread(spark):
+    w = Workload((AggQuery(1, "z > 0", agg=Agg("sum", "z")),), {"z": "z"})
+    rows = spark.createDataFrame([(10.0, "0001", "a", 4, 1), (4.0, "0001", "b", 5, 1), (0.0, "", "c", 2, 1), (7.0, "0001", "d", 1, 1)], "z double, tag string, region_id string, n long, k long")
+    got = {s: estimate.intervals(rows, w, singleton=s).first() for s in ("zero", "model", "collapse")}
+    totals = [40.0, 20.0, 0.0]  # the three strata sampled by one row out of several stand together
+    spread = 3 / 2 * (sum(t * t for t in totals) - sum(totals) ** 2 / 3)
+    assert {x.est for x in got.values()} == {67.0} and got["zero"].stderr == 0 < got["model"].stderr
+    assert got["collapse"].stderr ** 2 == pytest.approx(spread)
+
+
 def test_intervals(spark):
     w = Workload((AggQuery(1, "z > 0", agg=Agg("sum", "z")),), {"z": "z"})
     rows = spark.createDataFrame([(10.0, "0001", "s", 4, 2), (0.0, "", "s", 4, 2)], "z double, tag string, region_id string, n long, k long")
@@ -173,6 +213,20 @@ def test_draw_is_the_full_ranking(spark):
     assert got == want == {(r.region_id, r.row_hash) for r in draw(rows.repartition(7), strata, broadcast_rows=0).collect()}
 
 
+@pytest.mark.parametrize("how", ["tag_order", "none"])
+def test_grown_relation_keeps_new_regions(spark, ladder, how):
+    """Rows of regions that the sample has never seen are estimated, whether or not strata were merged."""
+    from sampleforge.operators.regions import region_id
+
+    old, new = ladder.where("c <= 40"), ladder.where("c > 40")
+    first = lifted.build(old, W2, 3 if how == "none" else 1, LiftParams(0.9, 0.1), merge_how=how, relation="ladder")
+    tagged = lifted.with_hash(tag_records(new, W2), "ladder", 42).withColumn("region_id", region_id())
+    grown = first.absorb(tagged)
+    got = grown.rows.collect()
+    assert sum(r.scale for r in got) == pytest.approx(9) and sum(r.n for r in grown.strata.collect()) == 9
+    assert {"0002", ""} <= {r.tag for r in got}
+
+
 @pytest.mark.parametrize("how", ["tag_order", "nearest", "residual"])
 def test_merging_leaves_no_record_out(ladder, how):
     sample = lifted.build(ladder, W2, 3, LiftParams(0.9, 0.1), merge_how=how, relation="ladder")
