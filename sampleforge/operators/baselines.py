@@ -64,7 +64,12 @@ def weighted(df: DataFrame, workload: Workload, k: int, mode: str = "poisson", r
     "poisson" accepts each row by itself, with probabilities over 1 capped and the rest raised in turn; "fixed" takes
     exactly the k least of -ln(u) / f. Rows that no query uses are never drawn.
     """
-    rows = with_hash(tag_records(df, workload, "count"), relation, seed)
+    return pick_weighted(tag_records(df, workload, "count"), k, mode, relation, seed)
+
+
+def pick_weighted(counted: DataFrame, k: int, mode: str = "poisson", relation: str = "lineitem", seed: int = 42) -> Sample:
+    """weighted, for a relation that has its counters of use."""
+    rows = with_hash(counted, relation, seed)
     by_use = rows.where("n_uses > 0").groupBy("n_uses").agg(F.count("*").alias("m")).orderBy("n_uses").collect()  # one row a frequency
     sizes = {r["n_uses"]: r["m"] for r in by_use}
     p = _poisson(sizes, k)
@@ -173,7 +178,12 @@ def outlier_split(df: DataFrame, workload: Workload, k: int, measure_expr: str,
     Outliers are told from other rows by their value and hash alone (`outlier_bounds`), so nothing is joined and repeated
     rows stay what they are; where equal rows straddle a bound, all of them are outliers and the rest gets fewer rows.
     """
-    rows = with_hash(tag_records(df, workload, "count"), relation, seed).withColumn("__v", F.expr(measure_expr).cast("double"))
+    return pick_outlier_split(tag_records(df, workload, "count"), k, measure_expr, share, relation, seed)
+
+
+def pick_outlier_split(counted: DataFrame, k: int, measure_expr: str, share: float = 0.5, relation: str = "lineitem", seed: int = 42) -> Sample:
+    """outlier_split, for a relation that has its counters of use."""
+    rows = with_hash(counted, relation, seed).withColumn("__v", F.expr(measure_expr).cast("double"))
     ends, sizes = outlier_ends(rows, round(k * share))
     left = {f: m - ends.uses.get(f, 0) for f, m in sizes.items() if f}
     out, p = _beyond(ends.low, True) | _beyond(ends.high, False), _poisson({f: m for f, m in left.items() if m}, max(0, k - ends.count))

@@ -64,7 +64,11 @@ class Strata:
 
 def stratify(df: DataFrame, workload: Workload, h: int = 1, band_measure: str | list[str] | None = None, band_method: str = "cum_sqrt_f", cut_if: float = 0.0) -> Strata:
     """Tag, find regions, and cut them to h value bands by a measure, by several (crossed), or by the "dominant" one."""
-    tagged = tag_records(df, workload)
+    return stratify_tagged(tag_records(df, workload), workload, h, band_measure, band_method, cut_if)
+
+
+def stratify_tagged(tagged: DataFrame, workload: Workload, h: int = 1, band_measure: str | list[str] | None = None, band_method: str = "cum_sqrt_f", cut_if: float = 0.0) -> Strata:
+    """stratify, for a relation that has its tags."""
     regions = settle_small(find_regions(tagged, workload))
     if (table := getattr(regions, "_held", None)) is not None:
         total, r = sum(table.column("n").to_pylist()), table.num_rows

@@ -12,8 +12,8 @@ import re
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from sampleforge.functions.columns import row_hash
-from sampleforge.plans.workload import Workload
+from sampleforge.functions.columns import group_code, row_hash
+from sampleforge.plans.workload import INTEGERS, Workload
 
 LONG_TAG = 200
 
@@ -36,8 +36,18 @@ def condition(q) -> str:
     return f"({q.where}){met}"
 
 
-def tag_column(workload: Workload) -> Column:
-    parts = [F.when(F.expr(condition(q)), F.expr(q.element())) for q in workload.queries]
+def _grouped(df: DataFrame, workload: Workload) -> tuple[DataFrame, dict[tuple[str, ...], str]]:
+    """df with one column for each distinct grouping of the workload: the code of the row's group, hashed once however many queries
+    group so."""
+    names = {g: f"__group{i}" for i, g in enumerate(dict.fromkeys(q.group_by for q in workload.queries if q.group_by))}
+    return df.withColumns({name: F.expr(group_code(g, INTEGERS)).cast("string") for g, name in names.items()}) if names else df, names
+
+
+def tag_column(workload: Workload, names: dict[tuple[str, ...], str] | None = None) -> Column:
+    def element(q):
+        return F.concat(F.lit(f"{q.qid:04d}:"), F.col(names[q.group_by])) if names and q.group_by else F.expr(q.element())
+
+    parts = [F.when(F.expr(condition(q)), element(q)) for q in workload.queries]
     return F.concat_ws(",", *parts) if parts else F.lit("")
 
 
@@ -45,7 +55,8 @@ def tag_records(df: DataFrame, workload: Workload, form: str = "list") -> DataFr
     """df with its tags: form "list" adds text column `tag`, "bits" words of 62 queries in `tag_bits`, "count" the weighted
     number of uses in `uses` and the plain one in `n_uses`."""
     if form == "list":
-        return df.withColumn("tag", tag_column(workload))
+        wide, names = _grouped(df, workload)
+        return wide.withColumn("tag", tag_column(workload, names)).drop(*names.values())
     flags = [F.coalesce(F.expr(condition(q)), F.lit(False)) for q in workload.queries]
     if form == "bits":
         if any(q.group_by for q in workload.queries):
@@ -57,11 +68,10 @@ def tag_records(df: DataFrame, workload: Workload, form: str = "list") -> DataFr
                 word = word.bitwiseOR(F.when(f, F.lit(1 << k).cast("long")).otherwise(F.lit(0).cast("long")))
             words.append(word)
         return df.withColumn("tag_bits", F.array(*words))
-    if form == "count":
-        uses, n = F.lit(0.0), F.lit(0)
-        for q, f in zip(workload.normalised().queries, flags, strict=True):
-            uses, n = uses + F.when(f, F.lit(q.weight)).otherwise(0.0), n + f.cast("int")
-        return df.withColumn("uses", uses).withColumn("n_uses", n.cast("long"))
+    if form == "count":  # arrays, since a sum of hundreds of terms nests too deep for generated code
+        weights = F.array_compact(F.array(*[F.when(f, F.lit(q.weight)) for q, f in zip(workload.normalised().queries, flags, strict=True)]))
+        counted = df.withColumn("__w", weights)
+        return counted.withColumn("uses", F.aggregate("__w", F.lit(0.0), lambda a, x: a + x)).withColumn("n_uses", F.size("__w").cast("long")).drop("__w")
     raise ValueError(form)
 
 

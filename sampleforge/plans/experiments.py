@@ -1,141 +1,334 @@
-"""The experiment workloads: error of every method against sampling fraction, skew, overlap, workload size and parameters."""
+"""The experiment workloads: error of every method against sampling fraction, skew, overlap, workload size and parameters.
+
+Facts are lineitem with Zipf-skewed prices and foreign keys, joined to part and supplier; queries select on nine columns of the three
+tables and group by three. A ship date is grouped by its year (at the sizes at hand a day has a few dozen rows). The first half of
+a workload trains, the second tests. All samples of an experiment are told apart by columns and judged in one pass.
+"""
 
 from __future__ import annotations
 
 import time
+from dataclasses import replace
+from functools import reduce
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.functions.columns import with_skewed_price
+from sampleforge.functions.columns import skewed_key, with_skewed_price
+from sampleforge.functions.tables import settle, shared_root
 from sampleforge.operators import baselines, estimate, lifted, summary
 from sampleforge.operators.lifting import LiftParams
 from sampleforge.operators.regions import count_regions
-from sampleforge.operators.tagging import tag_records
-from sampleforge.plans.workload import Agg, Workload
-from sampleforge.sources.workgen import Shape, generate
+from sampleforge.operators.tagging import TagStore, join_dims, tag_records
+from sampleforge.plans.workload import Agg, Join, Workload
+from sampleforge.sources.workgen import GROUPS, JOINS, SELECTIONS, WIDE_GROUPS, WIDE_SELECTIONS, Shape, generate
 
-COUNTS = Shape(selections=True, groups=True)
-SUMS = Shape(selections=True, groups=True, agg=Agg("sum", "price"))
-GROUPS_ONLY = Shape(selections=False, groups=True)
+COLUMNS = tuple(SELECTIONS)
+SELECTING = Shape(columns=COLUMNS, snap=None)
+COUNTS = replace(SELECTING, groups=True, group_columns=GROUPS)
+SUMS = replace(COUNTS, agg=Agg("sum", "price"))
+GROUPS_ONLY = replace(COUNTS, selections=False)
+WIDE = Shape(columns=WIDE_SELECTIONS, snap=8, groups=True, group_columns=WIDE_GROUPS, per_query=5, least_selections=2, least_groups=3)
 PRICE = {"price": "skewed_cents"}
 OUT = "experiment string, method string, x double, split string, l1 double, rmse double, queries long"
+SEEDS = (1, 2)
+
+
+def facts(spark, sf_dir: str, z: float = 2.0) -> DataFrame:
+    """lineitem with skewed prices and keys, joined to both dimensions; written once, since every sample of an experiment reads it."""
+    read = lambda t: spark.read.parquet(f"{sf_dir}/{t}.parquet")
+    parts, suppliers = read("part"), read("supplier")
+    df = with_skewed_price(read("lineitem"), z)
+    df = df.withColumn("l_partkey", skewed_key("l_partkey", parts.count(), z)).withColumn("l_suppkey", skewed_key("l_suppkey", suppliers.count(), z))
+    df = df.withColumn("l_shipyear", F.year("l_shipdate"))
+    return _spread(join_dims(df, {"part": parts, "supplier": suppliers}, _joined(JOINS.values())))
+
+
+def _spread(df: DataFrame) -> DataFrame:
+    """df written; first dealt to all cores where its files are fewer."""
+    cores = df.sparkSession.sparkContext.defaultParallelism
+    return settle(df.repartition(cores) if df.rdd.getNumPartitions() < cores else df)
+
+
+def wide_facts(spark, sf_dir: str) -> DataFrame:
+    """The stand-in for a warehouse: lineitem with its order, customer, nation and region."""
+    read = lambda t: spark.read.parquet(f"{sf_dir}/{t}.parquet")
+    joins = (Join("orders", "l_orderkey", "o_orderkey"), Join("customer", "o_custkey", "c_custkey"), Join("nation", "c_nationkey", "n_nationkey"), Join("region", "n_regionkey", "r_regionkey"))
+    df = read("lineitem").withColumn("l_shipyear", F.year("l_shipdate"))
+    return _spread(join_dims(df, {j.dim: read(j.dim) for j in joins}, _joined(joins)))
+
+
+def _joined(joins) -> Workload:
+    from sampleforge.plans.workload import AggQuery
+
+    return Workload((AggQuery(0, joins=tuple(joins)),))
+
+
+def bounds(df: DataFrame, columns=COLUMNS) -> dict[str, tuple[float, float]]:
+    """What each selection column ranges over, from the data; days for dates."""
+    plain = [c for c in columns if c != "l_shipdate"]
+    got = df.agg(*[f(c).alias(f"{name}_{c}") for c in plain for name, f in (("lo", F.min), ("hi", F.max))]).first()
+    return {c: (float(got[f"lo_{c}"]), float(got[f"hi_{c}"])) for c in plain}
+
+
+def _tagged(df: DataFrame, train: Workload) -> DataFrame:
+    """df with the training half's tags and counters of use, written once: every sample is picked from them."""
+    return settle(tag_records(tag_records(df, train, "count"), train))
 
 
-def _samples(df: DataFrame, train: Workload, k: int, methods: list[str], params: LiftParams, seed: int) -> dict[str, DataFrame]:
-    summed = any(q.agg.fn != "count" for q in train.queries)
-    out = {}
-    for m in methods:
-        if m == "lifted":
-            out[m] = lifted.build(df, train, k, params, h=6 if summed else 1, seed=seed).rows
-        elif m == "uniform":
-            out[m] = baselines.uniform(df, k, seed=seed).rows
-        elif m == "weighted":
-            out[m] = baselines.weighted(df, train, k, seed=seed).rows
-        elif m == "outlier_split":
-            out[m] = baselines.outlier_split(df, train, k, "skewed_cents", seed=seed).rows
-        elif m == "grouping_lattice":
-            if any(q.where != "true" for q in train.queries):
-                raise ValueError("the grouping lattice is for workloads without selections")
-            columns = sorted({c for q in train.queries for c in q.group_by})
-            out[m] = baselines.grouping_lattice(df, columns, k, seed=seed).rows
+def _sample(tagged: DataFrame, own: lifted.Strata | None, weighed, train: Workload, k: int, method: str, params: LiftParams, seed: int) -> DataFrame:
+    if method == "lifted":
+        return lifted.pick(own, weighed, k, params, seed=seed).rows
+    if method == "uniform":
+        return baselines.uniform(tagged, k, seed=seed).rows
+    if method == "weighted":
+        return baselines.pick_weighted(tagged, k, seed=seed).rows
+    if method.startswith("outlier_split"):
+        share = int(method.rsplit("_", 1)[1]) / 100 if method[-1].isdigit() else 0.5
+        return baselines.pick_outlier_split(tagged, k, PRICE["price"], share, seed=seed).rows
+    if method == "grouping_lattice":
+        if any(q.where != "true" for q in train.queries):
+            raise ValueError("the grouping lattice is for workloads without selections")
+        return baselines.grouping_lattice(tagged, sorted({c for q in train.queries for c in q.group_by}), k, seed=seed).rows
+    raise ValueError(method)
+
+
+def judge(samples: list[tuple[DataFrame, tuple]], df: DataFrame, halves: dict[str, Workload], by: tuple[str, ...]) -> DataFrame:
+    """(by..., split, l1, rmse, linf, queries): the errors of samples of df, each with its labels, on each half; one pass a half."""
+    labels = [row for _, row in samples]
+    rows = [s.select(*df.columns, "scale", *[F.lit(x).alias(c) for c, x in zip(by, row, strict=True)]) for s, row in samples]
+    pool, out = settle(reduce(DataFrame.unionByName, rows)), None
+    for name, w in halves.items():
+        truth = settle(estimate.exact(tag_records(df, w), w))
+        est = estimate.estimate(tag_records(pool, w), w, by)
+        own = estimate.workload_errors(estimate.query_errors(estimate.align(truth, est, labels, by), by), w, by).withColumn("split", F.lit(name))
+        out = own if out is None else out.unionByName(own)
     return out
 
 
-def compare(df: DataFrame, workload: Workload, fractions: list[float], methods: list[str], name: str, params: LiftParams = LiftParams(), splits: tuple[str, ...] = ("train", "test"), seeds: tuple[int, ...] = (42,), x: float | None = None) -> DataFrame:  # noqa: B008
+def compare(df: DataFrame, workload: Workload, fractions, methods, name: str, params: LiftParams = LiftParams(), splits: tuple[str, ...] = ("train", "test"), seeds: tuple[int, ...] = SEEDS, x: float | None = None) -> DataFrame:  # noqa: B008
     """One row for each method, fraction and half of the workload: mean relative error and its root mean square, averaged over seeds."""
     halves = dict(zip(("train", "test"), workload.split_half(), strict=True))
-    n, rows = df.count(), []
-    truth = {s: estimate.exact(tag_records(df, halves[s]), halves[s]).persist() for s in splits}
-    for f in fractions:
-        for m in methods:
-            for s in splits:
-                got = []
-                for seed in seeds:
-                    sample = _samples(df, halves["train"], max(1, round(n * f)), [m], params, seed)[m]
-                    est = estimate.estimate(tag_records(sample.drop("tag"), halves[s]), halves[s])
-                    got.append(estimate.workload_errors(estimate.query_errors(estimate.align(truth[s], est)), halves[s]).first())
-                rows.append((name, m, float(f if x is None else x), s, sum(g.l1 for g in got) / len(got), sum(g.rmse for g in got) / len(got), got[0].queries))
-    return df.sparkSession.createDataFrame(rows, OUT)
+    n, train, own, weighed = df.count(), halves["train"], None, None
+    tagged = _tagged(df, train)
+    if "lifted" in methods:
+        own = lifted.stratify_tagged(tagged, train, 6 if any(q.agg.fn != "count" for q in train.queries) else 1)
+        weighed = lifted.weigh(own, params)
+    samples = [(_sample(tagged, own, weighed, train, max(1, round(n * f)), m, params, seed), (m, float(f), seed)) for f in fractions for m in methods for seed in seeds]
+    got = judge(samples, df, {s: halves[s] for s in splits}, ("method", "fraction", "seed"))
+    mean = got.groupBy("method", "fraction", "split").agg(F.avg("l1").alias("l1"), F.avg("rmse").alias("rmse"), F.max("queries").alias("queries"))
+    return settle(mean.select(F.lit(name).alias("experiment"), "method", (F.col("fraction") if x is None else F.lit(float(x))).alias("x"), "split", "l1", "rmse", "queries"))
 
 
-def _facts(spark, sf_dir: str, z: float = 2.0) -> DataFrame:
-    return with_skewed_price(spark.read.parquet(f"{sf_dir}/lineitem.parquet"), z)
+ALL = ("lifted", "uniform", "weighted", "outlier_split")
 
 
-def fractions_count(spark, sf_dir, q=12, fractions=(0.01, 0.05), **how) -> DataFrame:
+def fractions_count(spark, sf_dir, q=100, fractions=(0.001, 0.01, 0.1), z=2.0, **how) -> DataFrame:
     """Counts, selections and groups: error against fraction, both halves."""
-    return compare(_facts(spark, sf_dir), generate(COUNTS, q), list(fractions), ["lifted", "uniform", "weighted", "outlier_split"], "fractions_count", **how)
+    df = facts(spark, sf_dir, z)
+    return compare(df, generate(COUNTS, q, bounds=bounds(df)), fractions, ALL, "fractions_count", **how)
 
 
-def fractions_sum(spark, sf_dir, q=12, fractions=(0.01, 0.05), z=2.0, **how) -> DataFrame:
+def fractions_sum(spark, sf_dir, q=100, fractions=(0.001, 0.01, 0.1), z=2.0, **how) -> DataFrame:
     """Sums of the skewed price: error against fraction."""
-    return compare(_facts(spark, sf_dir, z), generate(SUMS, q, measures=PRICE), list(fractions), ["lifted", "uniform", "weighted", "outlier_split"], "fractions_sum", **how)
+    df = facts(spark, sf_dir, z)
+    return compare(df, generate(SUMS, q, measures=PRICE, bounds=bounds(df)), fractions, ALL, "fractions_sum", **how)
 
 
-def groups_only(spark, sf_dir, q=8, fractions=(0.01,), **how) -> DataFrame:
+def groups_only(spark, sf_dir, q=100, fractions=(0.001, 0.01, 0.1), z=2.0, **how) -> DataFrame:
     """Groups without selections, with the lattice."""
-    return compare(_facts(spark, sf_dir), generate(GROUPS_ONLY, q), list(fractions), ["lifted", "uniform", "weighted", "grouping_lattice"], "groups_only", **how)
+    df = facts(spark, sf_dir, z)
+    return compare(df, generate(GROUPS_ONLY, q), fractions, ("lifted", "uniform", "weighted", "grouping_lattice"), "groups_only", **how)
 
 
-def overlap(spark, sf_dir, q=12, overlaps=(0.0, 0.5, 1.0), fraction=0.02, **how) -> DataFrame:
+def overlap(spark, sf_dir, q=50, overlaps=(0.0, 0.25, 0.5, 0.75, 1.0), fraction=0.02, z=2.0, **how) -> DataFrame:
     """Error on the test half as its ranges move away from the training half's."""
-    df, out = _facts(spark, sf_dir), None
-    for o in overlaps:
-        own = compare(df, generate(Shape(), q, overlap=o), [fraction], ["lifted", "uniform", "weighted"], "overlap", splits=("test",), x=o, **how)
-        out = own if out is None else out.unionByName(own)
-    return out
+    df = facts(spark, sf_dir, z)
+    own = bounds(df)
+    parts = [compare(df, generate(SELECTING, q, overlap=o, bounds=own), [fraction], ("lifted", "uniform", "weighted"), "overlap", splits=("test",), x=o, **how) for o in overlaps]
+    return reduce(DataFrame.unionByName, parts)
 
 
-def skew(spark, sf_dir, q=12, zs=(1.0, 2.0), fraction=0.01, **how) -> DataFrame:
+def skew(spark, sf_dir, q=100, zs=(1.0, 1.5, 2.0, 2.5, 3.0), fraction=0.01, **how) -> DataFrame:
     """Sums at one fraction as the skew grows."""
-    out = None
+    out = []
     for z in zs:
-        own = compare(_facts(spark, sf_dir, z), generate(SUMS, q, measures=PRICE), [fraction], ["lifted", "uniform", "outlier_split"], "skew", splits=("test",), x=z, **how)
-        out = own if out is None else out.unionByName(own)
-    return out
+        df = facts(spark, sf_dir, z)
+        out.append(compare(df, generate(SUMS, q, measures=PRICE, bounds=bounds(df)), [fraction], ALL, "skew", splits=("test",), x=z, **how))
+    return reduce(DataFrame.unionByName, out)
 
 
-def summary_against_lifted(spark, sf_dir, q=12, fraction=0.002, z=2.0) -> DataFrame:
-    """The region summary beside a lifted sample of the same size, on the training half."""
-    df = _facts(spark, sf_dir, z)
-    train, _ = generate(Shape(), q).split_half()
-    k = max(1, round(df.count() * fraction))
-    truth = estimate.exact(tag_records(df, train), train).persist()
-    rows = []
-    for name in ("summary", "lifted"):
-        est = summary.answer(summary.build_summary(df, train, k), train) if name == "summary" else estimate.estimate(lifted.build(df, train, k, LiftParams(0.99, 0.01)).rows, train)
+def summary_against_lifted(spark, sf_dir, q=100, fraction=0.002, zs=(1.0, 2.0, 3.0), seeds=SEEDS) -> DataFrame:
+    """The region summary beside lifted samples of the same size, on the training half, selections and groups."""
+    params, rows = LiftParams(0.99, 0.01), []
+    for z in zs:
+        df = facts(spark, sf_dir, z)
+        train, _ = generate(COUNTS, q, bounds=bounds(df)).split_half()
+        k = max(1, round(df.count() * fraction))
+        truth = settle(estimate.exact(tag_records(df, train), train))
+        est = summary.answer(summary.build_summary(df, train, k), train)
         got = estimate.workload_errors(estimate.query_errors(estimate.align(truth, est)), train).first()
-        rows.append(("summary_against_lifted", name, float(fraction), "train", got.l1, got.rmse, got.queries))
+        rows.append(("summary_against_lifted", "summary", float(z), "train", got.l1, got.rmse, got.queries))
+        own = lifted.stratify_tagged(_tagged(df, train), train)
+        weighed = lifted.weigh(own, params)
+        one = judge([(lifted.pick(own, weighed, k, params, seed=s).rows, ("lifted", s)) for s in seeds], df, {"train": train}, ("method", "seed")).agg(F.avg("l1"), F.avg("rmse"), F.max("queries")).first()
+        rows.append(("summary_against_lifted", "lifted", float(z), "train", *one))
     return spark.createDataFrame(rows, OUT)
 
 
-def workload_size(spark, sf_dir, sizes=(6, 12, 24)) -> DataFrame:
+def workload_size(spark, sf_dir, sizes=(25, 50, 100, 200, 400, 800), z=2.0) -> DataFrame:
     """Regions as the workload grows."""
-    df = spark.read.parquet(f"{sf_dir}/lineitem.parquet")
-    rows = [(q, count_regions(tag_records(df, w)), count_regions(tag_records(df, w), approx=True)) for q in sizes for w in (generate(Shape(), q),)]
+    df = facts(spark, sf_dir, z)
+    own, rows = bounds(df), []
+    for q in sizes:
+        w = generate(SELECTING, q, bounds=own)
+        tags = settle(tag_records(df, w).select("tag"))
+        rows.append((q, count_regions(tags), count_regions(tags, approx=True)))
     return spark.createDataFrame(rows, "q int, regions long, approx_regions long")
 
 
-def build_times(spark, sf_dir, q=100, fraction=0.01) -> DataFrame:
-    """Seconds to tag (list and counter form) and to build each sample."""
-    df = _facts(spark, sf_dir).persist()
-    n, rows = df.count(), []
-    w = generate(COUNTS, q)
-    plain = generate(Shape(), q)
+def warehouse(spark, sf_dir, q=50, fractions=(0.01, 0.05, 0.1), **how) -> DataFrame:
+    """A wide star: queries with three to six group columns and two to five selections, 25 train and 25 test."""
+    df = wide_facts(spark, sf_dir)
+    return compare(df, generate(WIDE, q), fractions, ("lifted", "uniform", "weighted"), "warehouse", **how)
+
+
+def pruning(spark, sf_dir, q=50, shares=(1.0, 0.5, 0.25, 0.1), fraction=0.05, seeds=SEEDS, z=2.0) -> DataFrame:
+    """Error on both halves as only a share of the regions, the most important ones, is weighed."""
+    df, params = facts(spark, sf_dir, z), LiftParams()
+    w = generate(SELECTING, q, bounds=bounds(df))
+    halves = dict(zip(("train", "test"), w.split_half(), strict=True))
+    own, samples = lifted.stratify_tagged(_tagged(df, halves["train"]), halves["train"]), []
+    k = max(1, round(df.count() * fraction))
+    for share in shares:
+        weighed = lifted.weigh(own, params, None if share >= 1 else max(1, round(share * own.meta["regions"])))
+        samples += [(lifted.pick(own, weighed, k, params, seed=s).rows, (share, s)) for s in seeds]
+    got = judge(samples, df, halves, ("x", "seed")).groupBy("x", "split").agg(F.avg("l1").alias("l1"), F.avg("rmse").alias("rmse"), F.max("queries").alias("queries"))
+    return got.select(F.lit("pruning").alias("experiment"), F.lit("lifted").alias("method"), "x", "split", "l1", "rmse", "queries")
+
+
+def outlier_shares(spark, sf_dir, q=100, fraction=0.01, z=2.0, **how) -> DataFrame:
+    """Sums: error of the outlier split by the share of the sample that outliers get."""
+    df = facts(spark, sf_dir, z)
+    return compare(df, generate(SUMS, q, measures=PRICE, bounds=bounds(df)), [fraction], [f"outlier_split_{s}" for s in (25, 50, 75)], "outlier_shares", splits=("test",), **how)
+
+
+def bias(spark, sf_dir, q=12, k=25, seeds=range(1, 21), merge_how=("tag_order", "residual", "none")) -> DataFrame:
+    """(merge_how, bias, spread): mean signed relative error over many seeds, averaged over the training queries, and the mean
+    absolute error of one sample. Samples that leave strata out ("none") are biased, merged ones are not."""
+    df = spark.read.parquet(f"{sf_dir}/lineitem.parquet")
+    w = generate(Shape(snap=16), q)
+    own = lifted.stratify(df, w)
+    weighed, samples = lifted.weigh(own, LiftParams()), []
+    for how in merge_how:
+        samples += [(lifted.pick(own, weighed, k, LiftParams(), how, seed=s).rows.select("tag", "scale", F.lit(how).alias("merge_how"), F.lit(s).alias("seed")), (how, s)) for s in seeds]
+    est = estimate.estimate(settle(reduce(DataFrame.unionByName, [s for s, _ in samples])), w, ("merge_how", "seed"))
+    both = estimate.align(settle(estimate.exact(tag_records(df, w), w)), est, [x for _, x in samples], ("merge_how", "seed"))
+    rel = (F.col("est") - F.col("exact")) / F.col("exact")
+    by_query = both.groupBy("merge_how", "qid", "e").agg(F.avg(rel).alias("b"), F.avg(F.abs(rel)).alias("a"))
+    return by_query.groupBy("merge_how").agg(F.avg("b").alias("bias"), F.avg("a").alias("spread"))
+
+
+def coverage(spark, sf_dir, q=12, k=2000, seeds=SEEDS, z=1.0) -> DataFrame:
+    """(seed, covered, width): the share of the queries' answers within 95 % intervals, and the mean width over the answer."""
+    df = with_skewed_price(spark.read.parquet(f"{sf_dir}/lineitem.parquet"), z)
+    w = generate(Shape(agg=Agg("sum", "price")), q, measures=PRICE)
+    own = lifted.stratify(df, w, 6)
+    weighed, truth, rows = lifted.weigh(own, LiftParams()), settle(estimate.exact(tag_records(df, w), w)), []
+    for s in seeds:
+        met = estimate.intervals(lifted.pick(own, weighed, k, LiftParams(), seed=s).rows, w).join(truth, ["qid", "e"])
+        rows.append((s, *met.agg(F.avg(F.col("exact").between(F.col("lo"), F.col("hi")).cast("double")), F.avg((F.col("hi") - F.col("lo")) / F.col("exact"))).first()))
+    return spark.createDataFrame(rows, "seed int, covered double, width double")
+
+
+def _timed(step) -> float:
+    began = time.time()
+    step()
+    return time.time() - began
+
+
+def _run(df: DataFrame) -> None:
+    df.write.format("noop").mode("overwrite").save()
+
+
+def build_times(spark, sf_dir, q=100, fraction=0.01, z=2.0) -> DataFrame:
+    """Seconds to tag (list and counter form) and, with tags at hand, to pick each sample, for three classes of workloads."""
+    df = facts(spark, sf_dir, z)
+    n, rows, own, params = df.count(), [], bounds(df), LiftParams()
     k = max(1, round(n * fraction))
-    steps = {
-        "tag_list": lambda: tag_records(df, w).agg(F.sum(F.length("tag"))).collect(),
-        "tag_count": lambda: tag_records(df, w, "count").agg(F.sum("n_uses")).collect(),
-        "tag_bits": lambda: tag_records(df, plain, "bits").agg(F.sum(F.element_at("tag_bits", 1))).collect(),
-        "uniform": lambda: baselines.uniform(df, k).rows.count(),
-        "weighted": lambda: baselines.weighted(df, w, k).rows.count(),
-        "outlier_split": lambda: baselines.outlier_split(df, w, k, "skewed_cents").rows.count(),
-        "lifted": lambda: lifted.build(df, w, k).rows.count(),
-    }
-    for name, step in steps.items():
-        began = time.time()
-        step()
-        rows.append((name, n, q, k, time.time() - began))
-    df.unpersist()
-    return spark.createDataFrame(rows, "step string, row_count long, q int, k long, seconds double")
+    for name, shape in (("selections", SELECTING), ("groups", GROUPS_ONLY), ("selections_groups", COUNTS)):
+        w = generate(shape, q, bounds=own)
+        held = {}
+
+        def keep(key, make, held=held):
+            held[key] = make()
+
+        tagging = {"tag_list": lambda w=w: settle(tag_records(df, w)), "tag_count": lambda w=w: settle(tag_records(df, w, "count"))}
+        rows += [(name, step, n, q, k, _timed(lambda step=step, f=f: keep(step, f))) for step, f in tagging.items()]
+        counted, listed = held["tag_count"], held["tag_list"]
+        picks = {
+            "pick_uniform": lambda: _run(baselines.uniform(df, k).rows),
+            "pick_weighted": lambda counted=counted: _run(baselines.pick_weighted(counted, k).rows),
+            "pick_outlier_split": lambda counted=counted: _run(baselines.pick_outlier_split(counted, k, PRICE["price"]).rows),
+            "pick_lifted": lambda listed=listed, w=w: _run(lifted.pick(s := lifted.stratify_tagged(listed, w), lifted.weigh(s, params), k, params).rows),
+        }
+        rows += [(name, step, n, q, k, _timed(f)) for step, f in picks.items()]
+    return spark.createDataFrame(rows, "workload string, step string, row_count long, q int, k long, seconds double")
+
+
+def tag_stores(spark, sf_dir, q=12) -> DataFrame:
+    """(mode, seconds to append a query, bytes held): tags beside the relation, within a copy of it, and nowhere."""
+    df, rows = spark.read.parquet(f"{sf_dir}/lineitem.parquet"), []
+    w = generate(Shape(), q)
+    for mode in ("side", "inline", "virtual"):
+        store = TagStore(spark, f"{shared_root(spark)}/stores-{time.time_ns()}", "lineitem", mode)
+        store.write(df, Workload(w.queries[:-1], w.measures))
+        seconds = _timed(lambda store=store: store.append(df, w.queries[-1]))
+        rows.append((mode, seconds, 0 if mode == "virtual" else _bytes(spark, store._path())))
+    return spark.createDataFrame(rows, "mode string, append_seconds double, bytes long")
+
+
+def _bytes(spark, path: str) -> int:
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    return where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getContentSummary(where).getLength()
+
+
+def star_at_equal_space(spark, sf_dir, q=12, fraction=0.02, z=2.0, seeds=SEEDS) -> DataFrame:
+    """(approach, k, bytes, seconds, l1): a sample of fact columns joined when queries come, beside one stored with its dimensions
+    in the same space, which therefore has fewer rows but answers without joins."""
+    df, params = facts(spark, sf_dir, z), LiftParams()
+    w = generate(replace(SELECTING, snap=8), q, bounds=bounds(df))
+    dims = {t: spark.read.parquet(f"{sf_dir}/{t}.parquet") for t in ("part", "supplier")}
+    narrow = [c for c in df.columns if not c.startswith(("p_", "s_", "__met"))]
+    own = lifted.stratify(df, w)
+    weighed, n, rows = lifted.weigh(own, params), df.count(), []
+    k = max(1, round(n * fraction))
+    space = None
+    for approach in ("late_join", "prejoined"):
+        errors, seconds, size = [], 0.0, 0
+        for s in seeds:
+            kept = narrow if approach == "late_join" else df.columns
+            stored = settle(lifted.pick(own, weighed, k, params, seed=s).rows.select(*kept, "scale"))
+            size = _bytes(spark, stored._settled)
+            wide = join_dims(stored, dims, _joined(JOINS.values())) if approach == "late_join" else stored
+            got = []
+            seconds += _timed(lambda wide=wide, got=got: got.append(settle(estimate.estimate(tag_records(wide, w), w))))
+            truth = estimate.exact(tag_records(df, w), w)
+            errors.append(estimate.workload_errors(estimate.query_errors(estimate.align(truth, got[0])), w).first().l1)
+        rows.append((approach, k, size, seconds / len(seeds), sum(errors) / len(errors)))
+        if space is None:
+            space = size
+            wide_row = _bytes(spark, settle(lifted.pick(own, weighed, k, params, seed=seeds[0]).rows.select(*df.columns, "scale"))._settled) / k
+            k = lifted.space_budget(space, max(1, round(wide_row)))
+    return spark.createDataFrame(rows, "approach string, k long, bytes long, seconds double, l1 double")
+
+
+def answer_times(spark, sf_dir, fraction=0.01, z=2.0) -> DataFrame:
+    """(way, rows, bytes, seconds): a workload answered from the relation and from a sample of it."""
+    df = facts(spark, sf_dir, z)
+    w = generate(COUNTS, 12, bounds=bounds(df))
+    n, rows = df.count(), []
+    sample = settle(lifted.build(df, w, max(1, round(n * fraction))).rows.select(*df.columns, "scale"))
+    for way, source, f in (("relation", df, lambda: _run(estimate.exact(tag_records(df, w), w))), ("sample", sample, lambda: _run(estimate.estimate(tag_records(sample, w), w)))):
+        rows.append((way, source.count(), _bytes(spark, source._settled), _timed(f)))
+    return spark.createDataFrame(rows, "way string, row_count long, bytes long, seconds double")

@@ -8,6 +8,7 @@ from dataclasses import replace
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from sampleforge.functions.tables import settle, settle_small
 from sampleforge.operators import allocate, draw, estimate, lifted, model
 from sampleforge.operators.lifting import LiftParams
 from sampleforge.operators.regions import find_regions, region_id
@@ -39,20 +40,19 @@ def surface(df: DataFrame, train: Workload, test: Workload, k: int, points: list
     Regions are found once, samples of all points are nested in one draw; only coefficients and sizes differ between points.
     """
     tagged = lifted.with_hash(tag_records(df, train), relation, seed).withColumn("region_id", region_id())
-    regions = find_regions(tagged, train).persist()
+    regions = settle_small(find_regions(tagged, train))
     allocations = None
     for g, p in enumerate(points):
-        own = allocate.allocate(model.alpha(regions, train, p).persist(), k, min_one=False).select(F.lit(g).alias("gp"), "region_id", "n", "k")
+        own = allocate.allocate(model.alpha(regions, train, p), k, min_one=False).select(F.lit(g).alias("gp"), "region_id", "n", "k")
         allocations = own if allocations is None else allocations.unionByName(own)
-    rows = draw.draw_many(tagged, allocations).persist()
-    errors = []
+    rows = settle(draw.draw_many(tagged, settle(allocations)).drop("tag"))
+    labels, errors = [(g,) for g in range(len(points))], []
     for w in (train, test):
-        truth = estimate.exact(tag_records(df, w), w).persist()
-        for g in range(len(points)):
-            est = estimate.estimate(tag_records(rows.where(F.col("gp") == g).drop("tag"), w), w)
-            errors.append(estimate.query_errors(estimate.align(truth, est)).agg(F.avg("rel_err")).first()[0])
-    n = len(points)
-    return df.sparkSession.createDataFrame([(g, p.delta, p.gamma, errors[g], errors[n + g]) for g, p in enumerate(points)], "gp int, delta double, gamma double, train_err double, test_err double")
+        truth = settle(estimate.exact(tag_records(df, w), w))
+        est = estimate.estimate(tag_records(rows, w), w, ("gp",))
+        got = estimate.query_errors(estimate.align(truth, est, labels, ("gp",)), ("gp",)).groupBy("gp").agg(F.avg("rel_err").alias("err")).collect()  # one row a point
+        errors.append({r["gp"]: r["err"] for r in got})
+    return df.sparkSession.createDataFrame([(g, p.delta, p.gamma, errors[0][g], errors[1][g]) for g, p in enumerate(points)], "gp int, delta double, gamma double, train_err double, test_err double")
 
 
 def tune(df: DataFrame, workload: Workload, k: int, method: str = "grid", tries: int = 9, seed: int = 1, **how) -> tuple[LiftParams, DataFrame]:

@@ -607,16 +607,18 @@ SQL["ci_coverage"] = oracle.answers(_CI, SUM, "tagged", "1", "truth").select("SE
 
 # Tuning and experiments
 
-QUERIES["grid_surface"] = lambda s, d: tuning.surface(line(s, d), *SEL.split_half(), budget(line(s, d)), tuning.grid(2, 2))
-QUERIES["grid_best"] = lambda s, d: s.createDataFrame([(p.delta, p.gamma) for p in [tuning.tune(line(s, d), SEL, 500, tries=4)[0]]], "delta double, gamma double")
-QUERIES["experiment_fractions_count"] = lambda s, d: experiments.fractions_count(s, d, q=8, fractions=(0.02,))
-QUERIES["experiment_fractions_sum"] = lambda s, d: experiments.fractions_sum(s, d, q=8, fractions=(0.02,))
-QUERIES["experiment_groups_only"] = lambda s, d: experiments.groups_only(s, d, q=6)
-QUERIES["experiment_overlap"] = lambda s, d: experiments.overlap(s, d, q=8, overlaps=(0.0, 1.0))
-QUERIES["experiment_skew"] = lambda s, d: experiments.skew(s, d, q=8, zs=(2.0,))
-QUERIES["experiment_summary_against_lifted"] = experiments.summary_against_lifted
-QUERIES["experiment_workload_size"] = experiments.workload_size
-QUERIES["experiment_build_times"] = lambda s, d: experiments.build_times(s, d, q=12)
+QUERIES["grid_surface"] = lambda s, d: tuning.surface(line(s, d), *SEL.split_half(), budget(line(s, d)), tuning.grid(5, 5))
+for _how in ("grid", "random", "kfold"):
+    QUERIES[f"tune_{_how}"] = lambda s, d, how=_how: s.createDataFrame([(how, p.delta, p.gamma) for p in [tuning.tune(line(s, d), SEL, 500, how, tries=9)[0]]], "method string, delta double, gamma double")
+# Fewer queries and fractions than the functions' defaults (100 queries, fractions from 0.1 to 10 %), which run for minutes each;
+# skew, overlap and workload sizes keep their whole range. The README lists what is reduced.
+_SMALL = {"q": 16, "seeds": (1, 2)}
+for _name, _how in {
+    "fractions_count": _SMALL | {"fractions": (0.01, 0.1)}, "fractions_sum": _SMALL | {"fractions": (0.01, 0.1)}, "groups_only": _SMALL | {"fractions": (0.01, 0.1)},
+    "overlap": _SMALL, "skew": _SMALL, "summary_against_lifted": _SMALL, "workload_size": {}, "warehouse": _SMALL | {"fractions": (0.05,)},
+    "pruning": _SMALL, "outlier_shares": _SMALL, "bias": {"seeds": range(1, 11)}, "coverage": {}, "build_times": {"q": 16}, "tag_stores": {}, "star_at_equal_space": {"seeds": (1, 2)}, "answer_times": {},
+}.items():
+    QUERIES[f"experiment_{_name}"] = lambda s, d, f=getattr(experiments, _name), how=_how: f(s, d, **how)
 
 # Front end and surrounding operators
 
