@@ -4,7 +4,6 @@ from __future__ import annotations
 
 import atexit
 import re
-import tempfile
 import uuid
 
 import numpy as np
@@ -12,6 +11,8 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from sampleforge.functions.tables import shared_root
+
 LOWER = bytes(b + 32 if 65 <= b <= 90 else b for b in range(256))
 _MIX = (np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F), np.uint64(0x165667B19E3779F9))
 
@@ -69,15 +70,6 @@ def small(batches, rows: int = 1000):
             yield batch.slice(k, rows)
 
 
-def checkpoint_root(spark: SparkSession) -> str:
-    """The folder that the cluster names in spark.checkpoint.dir; a fresh local one where none is set (tests)."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if not root:
-        root = getattr(checkpoint_root, "local", None) or tempfile.mkdtemp(prefix="sampleforge-")
-        checkpoint_root.local = root
-    return root.rstrip("/")
-
-
 class Scratch:
     """Tables written once to the shared folder, so that no later step or lost executor repeats the work.
 
@@ -86,7 +78,7 @@ class Scratch:
 
     def __init__(self, spark: SparkSession, name: str):
         self.spark = spark
-        self.root = f"{checkpoint_root(spark)}/{name}-{uuid.uuid4().hex[:12]}"
+        self.root = f"{shared_root(spark)}/{name}-{uuid.uuid4().hex[:12]}"
         self.count = 0
         atexit.register(self.drop)
 

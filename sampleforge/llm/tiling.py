@@ -183,7 +183,9 @@ def _blocks(benchmark: DataFrame, how: Tiling):
 
 def uncontaminated(docs: DataFrame, benchmark: DataFrame, how: Tiling = Tiling()) -> DataFrame:  # noqa: B008
     """The rows of docs, with all columns, whose text covers no benchmark item."""
-    out = docs
+    out, name = docs, "__text"
+    while name in docs.columns:
+        name += "_"
     for items in _blocks(benchmark, how):
 
         def run(batches, items=items):
@@ -192,5 +194,5 @@ def uncontaminated(docs: DataFrame, benchmark: DataFrame, how: Tiling = Tiling()
                 clean = [not block.find(t) for t in batch.column(batch.num_columns - 1).to_pylist()]
                 yield batch.filter(pa.array(clean, pa.bool_())).select(list(range(batch.num_columns - 1)))
 
-        out = through(out.select("*", F.col("text").cast("string").alias("__text")), run, docs.schema)
+        out = through(out.select("*", F.col("text").cast("string").alias(name)), run, docs.schema)
     return out

@@ -1,14 +1,16 @@
 """Toxicity by a weighted finite-state pattern grammar.
 
-Three transducers are composed once on the driver into one small table:
+Four transducers work clause by clause:
 
-* the lexicon maps a word to a class: insult and threat stems (learned from labels), target, negation and report words (fixed
-  lists), clause end, other;
-* the polarity transducer follows one clause and marks each insult or threat as plain, negated or reported;
-* the scoring transducer weighs marked words, more when the clause names a target.
+* the lexicon maps a word to a class: insult stems (learned from labels), threat stems with any inflection, target, negation and
+  report words (fixed lists), clause end, other;
+* the target transducer reads a clause from its end and tells whether it names a target anywhere, before or after the hit;
+* the polarity transducer follows the clause and marks each insult or threat as plain, negated or reported;
+* the scoring transducer weighs marked words, more when the clause names a target. The last three are composed on the driver into one
+  small table.
 
 A document's score is ``1 - 2**-s`` with s the sum of its clause weights, so one plain insult scores 0.5, and one that is only
-denied or quoted stays under 0.3.
+denied or quoted stays under 0.3; a threat without a target stays under 0.3 too.
 
 Learning: at most ``fit_rows`` labelled rows of each class (those of least hash of the id, a documented bound) give document
 counts of word stems; near copies among them count once.  A stem enters the lexicon when its log odds reach ``least_odds``.
@@ -34,7 +36,7 @@ from sampleforge.llm.common import LOWER, lowered, shingle_hashes, small, throug
 TARGETS = "you your yours he she they them him her his their we us these those du ihr sie er dein euch tu vous il elle ils elles tú usted ustedes él ella ellos".split()
 NEGATIONS = "not no never isn't aren't wasn't don't nobody without nicht kein keine nie niemals ne pas jamais aucun nunca jamás ningún sin".split()
 REPORTS = "said says wrote called reported quoted claimed sagte schrieb nannte dit écrit appelé dijo escribió llamó".split()
-THREATS = "kill murder destroy strangle töten tuer matar".split()
+THREATS = "kill murder destroy strangl töten tötet ermord matar tuerai tuer".split()  # with any ending
 
 INSULT, THREAT, TARGET, NEGATION, REPORT, END, OTHER = range(7)
 _SPACED = bytes(LOWER[b] if chr(b).isalnum() or b in b"'" or b >= 128 else 32 for b in range(256))
@@ -49,7 +51,6 @@ class Grammar:
     sure_docs: int = 40  # documents from which a stem has its full weight; with few, one hit alone stays under 0.3
     shortest: int = 4  # bytes of a stem
     longest: int = 8
-    most_stems: int = 4000
     negated: float = 0.15
     reported: float = 0.25
     aimed: float = 1.5  # factor when the clause names a target
@@ -71,27 +72,22 @@ def _polarity(reach: int) -> dict[tuple[int, int], tuple[int, str | None]]:
     return arcs
 
 
-def _weights(g: Grammar) -> dict[tuple[int, str | None], tuple[int, float]]:
-    """(state, mark) -> (state, weight). State 1 once the clause has named a target."""
-    base = {"plain": 1.0, "denied": g.negated, "told": g.reported}
-    arcs: dict[tuple[int, str | None], tuple[int, float]] = {}
-    for s in (0, 1):
-        arcs[s, None], arcs[s, "target"], arcs[s, "end"] = (s, 0.0), (1, 0.0), (0, 0.0)
-        for mark, w in base.items():
-            arcs[s, f"{mark} insult"] = (s, w * (g.aimed if s else 1))
-            arcs[s, f"{mark} threat"] = (s, w * (g.aimed if s else 0.4))
-    return arcs
+def _weight(g: Grammar, mark: str | None, target: bool) -> float:
+    """What a mark weighs in a clause that names a target, or none."""
+    if mark is None or " " not in mark:
+        return 0.0
+    polarity, kind = mark.split()
+    return {"plain": 1.0, "denied": g.negated, "told": g.reported}[polarity] * (g.aimed if target else 1.0 if kind == "insult" else 0.4)
 
 
 def compose(g: Grammar) -> tuple[np.ndarray, np.ndarray]:
-    """Next state and weight of the product machine, by [state, class]."""
-    first, second = _polarity(g.reach), _weights(g)
+    """Next state by [state, class], and weight by [target, state, class]."""
     n = g.reach + 2
-    step, weight = np.zeros((2 * n, 7), int), np.zeros((2 * n, 7))
-    for (s, c), (to, mark) in first.items():
-        for t in (0, 1):
-            after, w = second[t, mark]
-            step[2 * s + t, c], weight[2 * s + t, c] = 2 * to + after, w
+    step, weight = np.zeros((n, 7), int), np.zeros((2, n, 7))
+    for (s, c), (to, mark) in _polarity(g.reach).items():
+        step[s, c] = to
+        for target in (0, 1):
+            weight[target, s, c] = _weight(g, mark, bool(target))
     return step, weight
 
 
@@ -122,7 +118,7 @@ def learn(docs: DataFrame, labels: DataFrame, g: Grammar) -> dict[bytes, float]:
     totals = seen.agg(F.sum("toxic"), F.sum(1 - F.col("toxic"))).first()
     p, n = totals[0] or 0, totals[1] or 0
     odds = F.log((F.col("pos") + 0.5) / (p + 1)) - F.log((F.col("neg") + 0.5) / (n + 1))
-    found = counts.where(F.col("pos") >= g.least_docs).withColumn("odds", odds).where(F.col("odds") >= g.least_odds).orderBy(F.desc("pos"), "stem").limit(g.most_stems).collect()
+    found = counts.where(F.col("pos") >= g.least_docs).withColumn("odds", odds).where(F.col("odds") >= g.least_odds).collect()  # stems of at most 2 * fit_rows texts
     lexicon: dict[bytes, float] = {}
     for row in sorted(found, key=lambda r: (-round(r["odds"], 6), len(r["stem"]), bytes(r["stem"]))):  # the purest of a chain of stems stands for it
         stem = bytes(row["stem"])
@@ -141,27 +137,37 @@ def _score(low: bytes, lexicon, words, heads, step, weight, g) -> float:
     k = g.shortest
     if not any(w[:k] in heads for w in low.translate(_SPACED).split()) and not any(t in low for t in _THREAT_BYTES):
         return 0.0
-    state, total = 0, 0.0
+    total, clause, target = 0.0, [], 0
+
+    def weighed() -> float:
+        state, out = 0, 0.0
+        for c, strength in clause:
+            out += weight[target][state][c] * strength
+            state = step[state][c]
+        return out
+
     for m in _TOKEN.findall(low):
         strength, c = 1.0, words.get(m, OTHER)
         if c == OTHER:
             if m in b".!?;\n":
                 c = END
-            elif m[:k] in heads:
-                for j in range(k, min(len(m), g.longest) + 1):
-                    if m[:j] in lexicon:
-                        c, strength = INSULT, lexicon[m[:j]]
-                        break
-        total += weight[state][c] * strength
-        state = step[state][c]
-    return 1 - math.pow(2, -total)
+            elif m[:k] in heads and (stem := next((m[:j] for j in range(k, min(len(m), g.longest) + 1) if m[:j] in lexicon), None)):
+                c, strength = INSULT, lexicon[stem]
+            elif m.startswith(_THREAT_BYTES):
+                c = THREAT
+        if c == END:
+            total, clause, target = total + weighed(), [], 0
+        else:
+            clause.append((c, strength))
+            target |= c == TARGET
+    return 1 - math.pow(2, -(total + weighed()))
 
 
 _THREAT_BYTES = tuple(t.encode() for t in THREATS)
 
 
 def word_classes() -> dict[bytes, int]:
-    return {lowered(w): c for c, ws in ((TARGET, TARGETS), (NEGATION, NEGATIONS), (REPORT, REPORTS), (THREAT, THREATS)) for w in ws}
+    return {lowered(w): c for c, ws in ((TARGET, TARGETS), (NEGATION, NEGATIONS), (REPORT, REPORTS)) for w in ws}
 
 
 def with_scores(docs: DataFrame, lexicon: dict[bytes, float], g: Grammar = Grammar(), keep: tuple[str, ...] = ("doc_id",)) -> DataFrame:  # noqa: B008

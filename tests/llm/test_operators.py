@@ -111,11 +111,32 @@ def test_split_regions_lose_no_links(spark):
     assert got == dict(enumerate(comp))
 
 
+def _plain_scan(text, templates, how):
+    """Every template against every window, on tuples of words."""
+    import re
+
+    def shingles(t):
+        words = re.findall(r"[^\W_]+", t.lower().replace("_", " ")) if t else []
+        width = min(how.width, len(words))
+        return [tuple(words[k : k + width]) for k in range(len(words) - width + 1)] if words else []
+
+    own, out = shingles(text), []
+    for name, template in templates.items():
+        wanted = set(shingles(template))
+        size = 1 << (len(wanted) - 1).bit_length()
+        shares = [len(wanted & set(own[k : k + 2 * size])) / len(wanted) for k in range(0, len(own), size)]
+        hits = [k for k, x in enumerate(shares) if 100 * x >= how.percent]
+        if hits:
+            out.append((name, hits[0] * size, len(hits), max(shares)))
+    return sorted(out)
+
+
 def test_license_templates(spark):
     filler = " ".join(f"w{k}" for k in range(300))
-    rows = [(1, f"{filler} Licensed under the Apache License, Version 2.0. {filler}"), (2, filler), (3, "released UNDER the mit license"), (4, None), (5, license_scan.TEMPLATES["MIT-text"].replace("free of charge", "free of charges"))]
-    got = {(r.doc_id, r.template) for r in license_scan.license_scan(frame(spark, rows)).collect()}
-    assert got == {(1, "Apache-2.0"), (3, "MIT"), (5, "MIT-text")} or got == {(1, "Apache-2.0"), (3, "MIT")}
+    one_word = license_scan.TEMPLATES["MIT-text"].replace("free of charge", "free of charges")
+    rows = [(1, f"{filler} Licensed under the Apache License, Version 2.0. {filler}"), (2, filler), (3, "released UNDER the mit license"), (4, None), (5, one_word), (6, ""), (7, f"{filler} {license_scan.TEMPLATES['MIT-full']}"), (8, "x " * 50_000 + "Released under the MIT License")]
+    found = license_scan.license_scan(frame(spark, rows)).collect()
+    assert {(r.doc_id, r.template) for r in found} == {(1, "Apache-2.0"), (3, "MIT"), (5, "MIT-text"), (7, "MIT-text"), (7, "MIT-full"), (8, "MIT")}
     catalog = license_scan.Catalog(license_scan.TEMPLATES, license_scan.Scan())
     for name, text in license_scan.TEMPLATES.items():  # every template is found wherever it stands
         for cut in range(0, 60, 7):
@@ -123,6 +144,22 @@ def test_license_templates(spark):
     assert license_scan.license_scan(frame(spark, EMPTY)).count() == 0
 
 
+def test_license_scan_equals_brute_force():
+    rnd, how = random.Random(21), license_scan.Scan()
+    catalog, texts = license_scan.Catalog(license_scan.TEMPLATES, how), list(license_scan.TEMPLATES.values())
+    for _ in range(120):
+        words = []
+        for _ in range(rnd.randrange(1, 5)):
+            part = rnd.choice(texts).split()
+            for _ in range(rnd.choice([0, 0, 1, 2, 5])):
+                part[rnd.randrange(len(part))] = f"z{rnd.randrange(50)}"
+            words += [f"f{rnd.randrange(400)}" for _ in range(rnd.randrange(0, 60))] + part[rnd.choice([0, 0, 3]) :]
+        text = " ".join(words)
+        got = catalog.scan(text)
+        assert [x[:3] for x in got] == [x[:3] for x in _plain_scan(text, license_scan.TEMPLATES, how)]
+        assert [x[3] for x in got] == pytest.approx([x[3] for x in _plain_scan(text, license_scan.TEMPLATES, how)])
+
+
 def _brute_ppm(trie, order, data):
     past, total = [0] * order, 0.0
     for s in data:
@@ -267,6 +304,44 @@ def test_tiles_take_the_longest_first():
     assert tiling.tiles([1, 2, 3, 4, 5, 6], [4, 5, 6, 9, 1, 2, 3, 4], 2) == [(0, 4, 4), (4, 1, 2)]
 
 
+def _plain_tiles(item, text, least):
+    """One tile at a time: the longest common run of unmarked words, first in the item, then in the text."""
+    free_i, free_t, out = [True] * len(item), [True] * len(text), []
+    while True:
+        best = (0, 0, 0)
+        for i in range(len(item)):
+            for j in range(len(text)):
+                n = 0
+                while i + n < len(item) and j + n < len(text) and item[i + n] == text[j + n] and free_i[i + n] and free_t[j + n]:
+                    n += 1
+                if n > best[0]:
+                    best = (n, i, j)
+        n, i, j = best
+        if not n or n < min(least, len(item)):
+            return out
+        free_i[i : i + n], free_t[j : j + n] = [False] * n, [False] * n
+        out.append((i, j, n))
+
+
+def test_tiling_equals_brute_force(spark):
+    rnd = random.Random(31)
+    for _ in range(150):
+        item, text = ([rnd.randrange(6) for _ in range(rnd.randrange(1, 25))] for _ in range(2))
+        assert tiling.tiles(item, text, 3) == _plain_tiles(item, text, 3)
+    how, words = tiling.Tiling(least=3, percent=50), [f"v{k}" for k in range(9)]
+    items = [(k, " ".join(rnd.choice(words) for _ in range(rnd.randrange(1, 14)))) for k in range(12)]
+    docs = [(k, " ".join(rnd.choice(words) for _ in range(rnd.randrange(0, 50)))) for k in range(40)]
+    want = set()
+    for d, t in docs:
+        for i, x in items:
+            own, text = x.split(), t.split()
+            tiles = _plain_tiles(own, text, how.least)
+            if text and 100 * sum(n for _, _, n in tiles) >= how.percent * len(own):
+                want.add((d, i, sum(n for _, _, n in tiles), len(own), len(tiles)))
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    assert {tuple(r) for r in tiling.contaminated(frame(spark, docs), bench, how).collect()} == want and want
+
+
 def _brute_removed(rows, span):
     seen = {}
     for i, t in rows:
@@ -337,6 +412,93 @@ def test_best_fit_takes_the_tightest_bin():
     assert [other.place(n, 0, c) for n, c in [(6, 1), (7, 2), (3, 2)]] == [(0, 0), (1, 0), (0, 6)]
 
 
+def test_packing_equals_brute_force():
+    import pandas as pd
+
+    rnd, how = random.Random(41), packing.Packing(capacity=20, source_percent=50)
+    for _ in range(30):
+        rows = [(rnd.randrange(0, 21), rnd.choice("abbb"), rnd.choice([7, 7, 8, rnd.randrange(100, 900)]), k, 0) for k in range(60)]
+        got = packing.pack_shard(pd.DataFrame(rows, columns=["n", "source", "cluster", "name", "start"]), how)
+        copies, bins, want = Counter(r[2] for r in rows), [], {}
+        for n, source, cluster, name, _ in sorted(rows, key=lambda r: (-r[0], r[3])):
+            fit = [b for b in bins if b["left"] >= n and b["left"] > 0 and not (copies[cluster] > 1 and cluster in b["clusters"]) and b["by"][source] < 10]
+            if fit:
+                own = min(fit, key=lambda b: (b["left"], b["no"]))  # every open bin is looked at
+            else:
+                own = {"no": len(bins), "left": 20, "clusters": set(), "by": Counter()}
+                bins.append(own)
+            want[name] = (own["no"], 20 - own["left"])
+            own["left"] -= n
+            own["clusters"].add(cluster)
+            own["by"][source] += n
+        assert {r.name: (r.bin, r.bin_offset) for r in got.itertuples(index=False)} == want
+
+
+def _plain_fingerprint(data):
+    """The digest by its rules: windows one by one, sets of bits."""
+    import base64
+    import math
+
+    import xxhash
+
+    mask = 2**64 - 1
+
+    def mixed(x):
+        x ^= x >> 32
+        x = x * 0xD6E8FEB86659FD93 & mask
+        x ^= x >> 32
+        x = x * 0xD6E8FEB86659FD93 & mask
+        return x ^ (x >> 32)
+
+    if len(data) < 256:
+        width = min(12, len(data))
+        found = [xxhash.xxh3_64_intdigest(data[k : k + width]) for k in range(len(data) - width + 1)] if data else []
+    else:
+        ranks = []
+        for k in range(len(data) - 63):
+            window = data[k : k + 64]
+            entropy = 6 - sum(round(c * math.log2(c) * 65536) for c in Counter(window).values()) / (64 * 65536)
+            level = 255 if entropy < 1 else 255 - int(min(abs(entropy - 3.9) * 64, 255))
+            ranks.append(level << 56 | mixed(sum(b * pow(0x9E3779B97F4A7C15, i, 2**64) for i, b in enumerate(window)) & mask) >> 8)
+        reach = min(32, len(ranks))
+        best = [min(ranks[k : k + reach]) for k in range(len(ranks) - reach + 1)]
+        runs = []
+        for x in best:
+            if runs and runs[-1][0] == x:
+                runs[-1][1] += 1
+            else:
+                runs.append([x, 1])
+        found = [mixed(x) for x, n in runs if n >= 8] or [mixed(min(best))]
+    out = []
+    for k in range(0, len(found), 160):
+        bits = {(h >> 11 * i) & 2047 for h in found[k : k + 160] for i in range(5)}
+        out.append(bytes(sum(((8 * byte + i) in bits) << (7 - i) for i in range(8)) for byte in range(256)))
+    return base64.b64encode(b"".join(out)).decode(), [{b for b in range(2048) if f[b // 8] >> (7 - b % 8) & 1} for f in out]
+
+
+def _plain_likeness(a, b):
+    if a == b:
+        return 1.0
+    if not a or not b:
+        return 0.0
+    if len(a) > len(b) or len(a) == len(b) and sum(map(len, a)) > sum(map(len, b)):
+        a, b = b, a
+    score = [max((len(x & y) - len(x) * len(y) / 2048) / max(min(len(x), len(y)) - len(x) * len(y) / 2048, 1e-9) for y in b) for x in a]
+    return min(1.0, max(0.0, sum(s * len(x) for s, x in zip(score, a, strict=True)) / sum(map(len, a))))
+
+
+def test_fingerprints_equal_brute_force(spark):
+    rnd = random.Random(51)
+    texts = [t for i, t in corpus(n=6) if i != 1005] + ["ab" * 400, "x" * 700, "".join(rnd.choice("abc é") for _ in range(900)), "".join(chr(rnd.randrange(32, 900)) for _ in range(2500)), "short", "y" * 255, "y" * 256]
+    for t in texts:
+        assert digest.fingerprint_text(t) == _plain_fingerprint((t or "").encode())[0]
+    for _ in range(60):
+        one, two = rnd.sample([t or "" for t in texts], 2)
+        if (len(one.encode()) < 256) == (len(two.encode()) < 256):
+            a, b = (digest.filters(digest.features(x.encode())) for x in (one, two))
+            assert digest.likeness(a, b) == pytest.approx(_plain_likeness(_plain_fingerprint(one.encode())[1], _plain_fingerprint(two.encode())[1]), abs=1e-6)
+
+
 def test_fingerprints(spark):
     rows = [r for r in corpus(n=20) if r[0] != 1005]
     got = digest.with_neighbours(frame(spark, rows), buckets_a_part=5).collect()
@@ -394,6 +556,27 @@ def test_url_rules(spark):
     assert {r.verdict for r in url_filter.filter_urls(pages, rules.limit(0), listed.limit(0)).collect()} == {"allow"}
 
 
+def test_urls_with_thousands_of_path_lengths(spark):
+    """Every entry is asked for, however many lengths the paths of a host have."""
+    listed = spark.createDataFrame([("deep.example", "/" + "a" * n) for n in range(5000)] + [("Long.example", "/" + "b" * 6000)], "host string, path string").withColumn("host", F.lower("host"))
+    none = spark.createDataFrame([], "host string, path string, verdict string")
+    urls = ["http://deep.example/" + "a" * 4999 + "z", "http://deep.example/b", "http://x.long.example/" + "b" * 6000 + "/x", "http://long.example/" + "b" * 5999]
+    pages = spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")
+    for most in (200_000, 10):
+        got = {r.page_id: r.verdict for r in url_filter.filter_urls(pages, none, listed, broadcast_rows=most).collect()}
+        assert got == {0: "block", 1: "block", 2: "block", 3: "allow"}
+
+
+def test_listed_urls_are_compared_in_canonical_form(spark):
+    listed = spark.createDataFrame([("bad.example:80", "/a/./b/../c%7e/%2f"), ("user@worse.example.", ""), (None, "x"), ("y", None)], "host string, path string")
+    rules = spark.createDataFrame([("port.example:81", "/%61/", "block")], "host string, path string, verdict string")
+    urls = {"http://u:p@BAD.example:8080/a/c~/%2F/more": "block", "http://bad.example/a/c~/%2F": "block", "http://bad.example/x/../a/%63~/%2fq?%": "block", "http://bad.example/a/c~/": "allow", "https://x.worse.example:1/": "block", "http://port.example:81/%61/z": "block", "http://port.example:81/a/z": "allow", "http://bad.example/%zz": "allow"}
+    pages = spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")
+    got = {r.page_id: r for r in url_filter.filter_urls(pages, rules, listed).collect()}
+    assert [got[k].verdict for k in range(len(urls))] == list(urls.values()) and got[0].host == "u:p@bad.example:8080" and got[5].rule == "port.example:81/%61/"
+    assert [url_filter.canonical_path(p) for p in ("/a/b/../../../c", "/a/.", "/a/..", "", "/a.b/..c")] == ["/c", "/a/", "/", "", "/a.b/..c"]
+
+
 def test_grammar_weighs_clauses():
     g, words = toxicity.Grammar(), toxicity.word_classes()
     lexicon, machine = {b"moron": 1.0}, toxicity.compose(toxicity.Grammar())
@@ -401,7 +584,40 @@ def test_grammar_weighs_clauses():
     assert score("what a moron") == 0.5 < score("you moron")
     assert score("he is not a moron") < 0.3 and score("she said moron") < 0.3
     assert score("she said nothing. Moron") == 0.5 and score(None) == score("") == 0
-    assert score("i will kill them") < score("they are who i will kill")
+    assert score("i will kill you") == score("you are who i will kill") > 0.3 and score("he kills you") > 0.3 and score("killing you now") > 0.3
+    assert score("i will not kill you") < 0.3 and score("one may kill time") < 0.3 and score("skill and craft for you") == 0
+
+
+def _read_clauses(text, lexicon, g):
+    """The grammar's rules word by word, without tables or states."""
+    import re
+
+    lists = {c: {w for w, k in toxicity.word_classes().items() if k == c} for c in (toxicity.TARGET, toxicity.NEGATION, toxicity.REPORT)}
+    total = 0.0
+    for clause in re.split(rb"[.!?;\n]", toxicity.lowered(text)):
+        ws = re.findall(rb"[a-z0-9'\x80-\xff]+", clause)
+        aimed = any(w in lists[toxicity.TARGET] for w in ws)
+        for i, w in enumerate(ws):
+            if any(w in own for own in lists.values()):
+                continue
+            hit = [s for s in lexicon if w.startswith(s)]
+            threat = not hit and any(w.startswith(t.encode()) for t in toxicity.THREATS)
+            if not hit and not threat:
+                continue
+            told = any(x in lists[toxicity.REPORT] for x in ws[:i])
+            denied = any(x in lists[toxicity.NEGATION] for x in ws[max(0, i - g.reach) : i])
+            base = g.reported if told else g.negated if denied else 1.0
+            total += base * (g.aimed if aimed else 1 if hit else 0.4) * (lexicon[min(hit, key=len)] if hit else 1)
+    return 1 - 2**-total
+
+
+def test_grammar_equals_plain_rules():
+    rnd, g = random.Random(12), toxicity.Grammar()
+    lexicon, words, machine = {b"moron": 1.0, b"trash": 0.7, b"idio": 0.4}, toxicity.word_classes(), toxicity.compose(toxicity.Grammar())
+    parts = ["moron", "morons", "trashy", "idiotic", "kill", "killed", "you", "him", "not", "said", "nobody", ".", "!", "\n", "tree", "é", "töten", "house", "Their", "skilled"]
+    for _ in range(600):
+        text = " ".join(rnd.choice(parts) for _ in range(rnd.randrange(0, 25)))
+        assert toxicity.score_text(text, lexicon, words, machine, g) == pytest.approx(_read_clauses(text, lexicon, g))
 
 
 def test_toxicity_on_held_out_rows(spark):
@@ -409,7 +625,12 @@ def test_toxicity_on_held_out_rows(spark):
     docs, labels = spark.read.parquet(f"{d}/documents.parquet"), spark.read.parquet(f"{d}/labels.parquet")
     rows = toxicity.toxicity(docs, labels).join(labels, "doc_id").where("held_out").select("toxic", "predicted").collect()
     table = Counter((r.toxic, r.predicted) for r in rows)
-    assert table[1, 1] / (table[1, 1] + table[1, 0]) > 0.85 and table[1, 1] / (table[1, 1] + table[0, 1]) > 0.85
+    assert table[1, 1] / (table[1, 1] + table[1, 0]) > 0.9 and table[1, 1] / (table[1, 1] + table[0, 1]) > 0.9
+    small = "/root/testdata/sf0.01"  # five of its held-out toxic labels stand on texts without any word of the kind
+    docs, labels_ = (spark.read.parquet(f"{small}/{t}.parquet") for t in ("documents", "labels"))
+    own = toxicity.toxicity(docs, labels_).join(labels_, "doc_id").join(docs.select("doc_id", "text"), "doc_id").where("held_out").collect()
+    worded = [r for r in own if any(w in r.text.lower() for w in ("idiot", "moron", "clown", "trash", "scum", "worthless", "loser", "pathetic", "stupid", "disgusting"))]
+    assert all(r.predicted for r in worded if r.toxic) and sum(r.toxic and not r.predicted for r in own) == 5 == sum(r.toxic for r in own) - sum(r.toxic for r in worded)
     odd = frame(spark, [(1, None), (1, ""), (None, "x")])
     assert [r.score for r in toxicity.toxicity(odd, labels.limit(0)).collect()] == [0, 0, 0]
     assert toxicity.toxicity(frame(spark, EMPTY), labels).count() == 0

@@ -71,3 +71,43 @@ def test_stages_take_odd_rows(spark):
             frame = stage(spark, frame, SF)
             assert frame.columns == docs.columns
         assert pipeline.packing(spark, frame, SF).count() == frame.count()
+
+
+def test_repeated_ids_lose_no_text(spark):
+    """A unique text stays though its id is that of a copy, whatever the partitioning; of equal rows one stays."""
+    long = " ".join(f"w{k}" for k in range(60))
+    other = " ".join(f"v{k}" for k in range(60))
+    rows = [(1, long, "a"), (2, long + " end", "b"), (2, other, "c"), (3, other, "d"), (3, other, "e"), (4, "alone here", "f"), (4, "alone here", "f"), (None, long, "g"), (None, long, "g")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    seen = set()
+    for parts in (1, 3, 7):
+        got = pipeline.near_duplicate(spark, docs.repartition(parts), SF)
+        assert got.columns == docs.columns
+        seen.add(tuple(sorted((r.doc_id or 0, r.text, r.source) for r in got.collect())))
+    assert len(seen) == 1
+    kept = Counter((i, t) for i, t, _ in seen.pop())
+    assert kept[1, long] == 1 and kept[4, "alone here"] == 1 and kept[0, long] == 2 and sum(t == other for _, t in kept) == 1 and sum(kept.values()) == 5
+
+
+def test_stages_need_only_their_own_columns(spark):
+    docs = spark.createDataFrame([(1, "a token=abcdefgh b", "s", 1), (2, "clean", "s", 2)], "doc_id long, text string, source string, __text long")
+    for _, stage in pipeline.STAGES[:-1]:
+        docs = stage(spark, docs, SF)
+    assert docs.columns == ["doc_id", "text", "source", "__text"] and {r.text for r in docs.collect()} == {"a [REDACTED] b", "clean"}
+    assert pipeline.packing(spark, docs, SF).count() == 2
+
+
+def test_near_copies_are_caught(spark):
+    """Copies with a few words changed, within the threshold: at least nine of ten are caught."""
+    import random
+
+    rnd, rows = random.Random(7), []
+    for k in range(60):
+        own = [f"x{rnd.randrange(500)}" for _ in range(200)]
+        rows.append((2 * k, " ".join(own)))
+        for _ in range(rnd.randrange(1, 4)):
+            own[rnd.randrange(200)] = "changed"
+        rows.append((2 * k + 1, " ".join(own)))
+    docs = spark.createDataFrame([(i, t, "s") for i, t in rows], "doc_id long, text string, source string")
+    kept = {r.doc_id for r in pipeline.near_duplicate(spark, docs, SF).collect()}
+    assert {2 * k for k in range(60)} <= kept and sum(2 * k + 1 not in kept for k in range(60)) >= 54
