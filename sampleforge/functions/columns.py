@@ -7,6 +7,7 @@ from __future__ import annotations
 
 import math
 
+import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -69,8 +70,6 @@ def with_skewed_price(df: DataFrame, z: float, relation: str = "lineitem", name:
 
 def zipf_udf(z: float):
     """The same lookup as an Arrow-batched function of a hash column, for values too many to join."""
-    import pandas as pd
-
     values = zipf_values(z)
 
     @F.pandas_udf("long")

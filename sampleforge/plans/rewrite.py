@@ -44,7 +44,19 @@ def approx_sql(spark: SparkSession, text: str, catalog: Catalog, relations: dict
     return on_sample(query, sample.rows, known).withColumn("approximate", F.lit(True))
 
 
-def exists_flag(outer: DataFrame, inner: DataFrame, key: str, inner_key: str, name: str) -> DataFrame:
-    """outer with a boolean that tells whether inner has its key: what an IN or EXISTS subquery selects, for tagging."""
+def exists_flag(outer: DataFrame, inner: DataFrame, key: str, inner_key: str, name: str, negated: bool = False) -> DataFrame:
+    """outer with a boolean that tells whether inner has its key (or, negated, has it not): what an IN or EXISTS subquery selects,
+    for tagging."""
     own = inner.select(F.col(inner_key).alias(key)).distinct().withColumn(name, F.lit(True))
-    return outer.join(own, key, "left").withColumn(name, F.coalesce(name, F.lit(False)))
+    found = F.coalesce(name, F.lit(False))
+    return outer.join(own, key, "left").withColumn(name, ~found if negated else found)
+
+
+def scalar_flag(outer: DataFrame, scalar: DataFrame, column: str, op: str, name: str) -> DataFrame:
+    """outer with a boolean that compares a column with the one value of a scalar subquery (null without a row)."""
+    if op not in ("=", "<", ">", "<=", ">=", "<>"):
+        raise ValueError(op)
+    row = scalar.first()  # one value
+    value = F.lit(row[0] if row else None).cast(scalar.schema[0].dataType)
+    tests = {"=": lambda c: c == value, "<": lambda c: c < value, ">": lambda c: c > value, "<=": lambda c: c <= value, ">=": lambda c: c >= value, "<>": lambda c: c != value}
+    return outer.withColumn(name, F.coalesce(tests[op](F.col(column)), F.lit(False)))

@@ -480,6 +480,19 @@ def lifted_nested(s, d):
     return estimate.estimate(lifted.build(df, NESTED, budget(df), PARAMS).rows, NESTED).select("qid", "e", F.round("est", 4).alias("answer"))
 
 
+_NEST = "SELECT l.*, NOT EXISTS (SELECT 1 FROM orders WHERE o_orderkey = l_orderkey AND o_totalprice > 100000) AS small_order, l_quantity > (SELECT avg(l_quantity) FROM lineitem) AS above FROM lineitem l"
+NESTS = Workload((AggQuery(1, "small_order"), AggQuery(2, "above"), AggQuery(3, "above AND NOT small_order")), CENTS).normalised()
+
+
+@query(oracle.answers(oracle.tagged(NESTS, _NEST), NESTS, "tagged", "1", "ans").select("SELECT qid, e, answer FROM ans"))
+def lifted_nested_kinds(s, d):
+    """Queries with a NOT EXISTS and with a scalar subquery."""
+    orders = s.read.parquet(f"{d}/orders.parquet").where("o_totalprice > 100000")
+    df = rewrite.exists_flag(line(s, d), orders, "l_orderkey", "o_orderkey", "small_order", negated=True)
+    df = rewrite.scalar_flag(df, line(s, d).agg(F.avg("l_quantity")), "l_quantity", ">", "above")
+    return estimate.estimate(lifted.build(df, NESTS, budget(df), PARAMS).rows, NESTS).select("qid", "e", F.round("est", 4).alias("answer"))
+
+
 ORDERS = Workload((AggQuery(1, "o_orderpriority = '1-URGENT'", relation="orders"), AggQuery(2, "o_totalprice > 200000", relation="orders")), {}).normalised()
 
 
@@ -699,9 +712,38 @@ def _stream(s, d):
 
 
 def _drained(s, df, mode="complete"):
-    import uuid
+    return windows.drain(df, f"{_temp(s)}/stream", mode)
+
+
+def _arriving(s, d):
+    """The events in four files, a part of the first stretch's rows only with the last."""
+    return windows.source(s, windows.arrivals(s.read.parquet(f"{d}/events.parquet"), f"{_temp(s)}/arrivals", "event_id % 20 = 0"))
+
+
+# What the watermark leaves: rows of the first quarter of time that come with the last file are too late.
+_IN_TIME = "SELECT * FROM (SELECT *, floor(4 * (floor(epoch(ts)) - (SELECT floor(epoch(min(ts))) FROM events)) / (SELECT floor(epoch(max(ts))) - floor(epoch(min(ts))) FROM events)) AS part_no FROM events) WHERE NOT (part_no = 0 AND event_id % 20 = 0)"
 
-    return windows.drain(df, f"q_{uuid.uuid4().hex[:10]}", mode)
+
+@query(f"SELECT ts::DATE::VARCHAR AS day, event_type, count(*) AS n, sum(round(value * 100)::BIGINT)::BIGINT AS cents FROM ({_IN_TIME}) GROUP BY 1, 2")
+def stream_late_rows(s, d):
+    """Daily counts over several batches: state is carried from batch to batch, and rows that come after the watermark are dropped."""
+    rows = _drained(s, windows.tumbling(_arriving(s, d)), "update")
+    last = rows.groupBy("window", "event_type").agg(F.max_by(F.struct("n", "cents"), "batch").alias("x"))
+    return last.select(F.date_format("window.start", "yyyy-MM-dd").alias("day"), "event_type", "x.n", "x.cents")
+
+
+@query(f"SELECT event_id FROM (SELECT event_id, row_number() OVER (PARTITION BY event_type ORDER BY {row_hash('events', 42, 'duckdb')}) AS r FROM events) WHERE r <= 50")
+def stream_bottom_k_batches(s, d):
+    """The sample of a stream that comes in four batches is that of all its rows."""
+    path = _temp(s)
+    return windows.bottom_k(_arriving(s, d), 50, f"{path}/sample", f"{path}/log").select("event_id")
+
+
+@query("SELECT user_id, count(*) AS n, sum(value_cents)::BIGINT AS cents FROM (SELECT user_id, round(value * 100)::BIGINT AS value_cents FROM events) GROUP BY user_id")
+def stream_totals_batches(s, d):
+    """Totals by user over four batches, without a watermark: no row is dropped."""
+    rows = _arriving(s, d).groupBy("user_id").agg(F.count("*").alias("n"), F.sum(F.round(F.col("value") * 100).cast("long")).alias("cents"))
+    return _drained(s, rows, "complete")
 
 
 @query("SELECT ts::DATE::VARCHAR AS day, event_type, count(*) AS n, sum(round(value * 100)::BIGINT)::BIGINT AS cents FROM events GROUP BY 1, 2")
@@ -783,8 +825,12 @@ def objective_l1_rounds(s, d):
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return dict(QUERIES)
+    from sampleforge import queries_relational
+
+    return QUERIES | queries_relational.QUERIES
 
 
 def oracle_sql() -> dict[str, str]:
-    return dict(SQL)
+    from sampleforge import queries_relational
+
+    return SQL | queries_relational.SQL

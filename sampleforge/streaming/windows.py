@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from sampleforge.functions.columns import row_hash
 
@@ -63,8 +64,35 @@ def bottom_k(events: DataFrame, k: int, path: str, checkpoint: str, stratum: str
     return spark.read.parquet(f"{path}/v{query.lastProgress['batchId']}") if query.lastProgress else None
 
 
-def drain(df: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """Runs a stream over what is there and gives its result as a table in memory."""
-    query = df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+def drain(df: DataFrame, path: str, mode: str = "append") -> DataFrame:
+    """Runs a stream over what is there and gives its output, written to one table a batch: all batches of "append", the last of
+    "complete", and for "update" every batch, told apart by the column `batch`.
+
+    A batch that is replayed after a failure overwrites its own table, so nothing is counted twice.
+    """
+    spark, schema, batches = df.sparkSession, df.schema, []
+
+    def keep(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/rows/batch={number}")
+        batches.append(number)
+
+    query = df.writeStream.foreachBatch(keep).outputMode(mode).option("checkpointLocation", f"{path}/log").trigger(availableNow=True).start()
     query.awaitTermination()
-    return df.sparkSession.table(name)
+    if not batches:
+        empty = spark.createDataFrame([], schema)
+        return empty.withColumn("batch", F.lit(0)) if mode == "update" else empty
+    rows = spark.read.schema(T.StructType([*schema.fields, T.StructField("batch", T.IntegerType())])).parquet(f"{path}/rows")
+    if mode == "complete":
+        rows = rows.where(F.col("batch") == max(batches))
+    return rows if mode == "update" else rows.drop("batch")
+
+
+def arrivals(events: DataFrame, path: str, late: str, files: int = 4) -> str:
+    """events as files that arrive one after the other, by even stretches of time; rows of the first stretch that satisfy `late` come
+    with the last file."""
+    lo, hi = events.agg(F.min(F.unix_timestamp(F.col("ts").cast("timestamp"))), F.max(F.unix_timestamp(F.col("ts").cast("timestamp")))).first()
+    at = F.least(F.lit(files - 1), F.floor(files * (F.unix_timestamp(F.col("ts").cast("timestamp")) - lo) / F.lit(max(1, hi - lo))))
+    placed = events.withColumn("__at", F.when((at == 0) & F.expr(late), files - 1).otherwise(at))
+    for k in range(files):
+        placed.where(F.col("__at") == k).drop("__at").coalesce(1).write.mode("append").parquet(path)
+    return path
