@@ -258,6 +258,13 @@ def _alike(pairs: DataFrame, nodes: DataFrame, how: Forest) -> DataFrame:
     return through(pairs.join(left, "a").join(right, "b").select("a", "b", "sa", "sb"), run, "a long, b long").distinct()
 
 
+def _tied(stars: DataFrame, found: DataFrame, scratch: Scratch) -> DataFrame:
+    """Components after more links: one edge a node stands for all links before, so earlier links are not contracted again."""
+    if found.isEmpty():
+        return stars
+    return components(stars.select(F.col("node").alias("u"), F.col("comp").alias("v")).unionByName(found), scratch)
+
+
 def near_duplicates(docs: DataFrame, how: Forest = Forest()) -> DataFrame:  # noqa: B008 - frozen
     """(doc_id, n_shingles, component_id, kept) for every row of docs(doc_id, text); see the module's text."""
     spark = docs.sparkSession
@@ -292,18 +299,15 @@ def near_duplicates(docs: DataFrame, how: Forest = Forest()) -> DataFrame:  # no
     own = F.coalesce("comp", "node").alias("comp")
     few, many, whole = _regions(members.join(stars, "node", "left").select("tree", "key", "node", own), how, scratch)
     if not many.isEmpty():
-        links = links.unionByName(scratch.write(_blocks(many, docs, how), "blocks"))
-        stars = components(links, scratch)
+        stars = _tied(stars, scratch.write(_blocks(many, docs, how), "blocks"), scratch)
         few, whole = (x.select("region", "node").join(stars, "node", "left").select("region", "node", own) for x in (few, whole))
     if not whole.isEmpty():
         whole = scratch.write(whole.join(_mixed(whole), "region"), "whole")
-        links = links.unionByName(scratch.write(_blocks(whole, docs, how), "blocks"))
-        stars = components(links, scratch)
+        stars = _tied(stars, scratch.write(_blocks(whole, docs, how), "blocks"), scratch)
         few = few.select("region", "node").join(stars, "node", "left").select("region", "node", own)
     more = scratch.write(_alike(_pairs(few), nodes, how).join(pairs, ["a", "b"], "left_anti"), "across")
     if not more.isEmpty():
-        found = scratch.write(_confirm(more, _texts(docs, more, how), how), "confirmed")
-        stars = components(links.unionByName(found), scratch)
+        stars = _tied(stars, scratch.write(_confirm(more, _texts(docs, more, how), how), "confirmed"), scratch)
 
     named = nodes.join(stars, "node", "left").select("hi", "lo", F.coalesce("comp", "node").alias("comp"))
     joined = rows.select("doc_id", "hi", "lo", "n_shingles").join(named, ["hi", "lo"], "left")
