@@ -11,7 +11,8 @@ equal runs hold the same anchor at the same place. The steps:
    against every level and against itself, which gives the keys that several documents share; levels of equal size are
    merged before the next batch comes, so a suffix is rewritten a logarithmic number of times;
 3. around each shared anchor, the runs for which it is the anchor are compared in full: runs are hashed and the least id of
-   each is found, key by key. Keys that more than ``hot`` documents share first fold equal surroundings to one, in SQL;
+   each is found, key by key. Keys that more than ``hot`` documents share first fold equal surroundings to one, in SQL, and
+   meet the runs found by a broadcast of the most frequent ones, so that no task holds all rows of a passage;
 4. the removed runs are joined to their documents and cut.
 
 Edge cases: null text is empty, and nothing of it is removed; rows with a null id keep all bytes and remove none elsewhere; rows
@@ -29,7 +30,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from sampleforge.llm.common import Scratch, finish, parts_of, small, through
+from sampleforge.llm.common import Scratch, finish, narrow_semi, parts_of, small, through
 
 
 @dataclass(frozen=True)
@@ -41,6 +42,8 @@ class Levels:
     chunk_bytes: int = 1 << 20
     broadcast_rows: int = 200_000  # copied texts (24 bytes each)
     broadcast_spans: int = 20_000  # documents with cuts
+    broadcast_ids: int = 1_000_000  # documents with a hot key (8 bytes each)
+    broadcast_parts: int = 50_000  # most frequent surroundings and runs of hot keys (about 200 bytes each)
 
 
 _R = 0x9E3779B97F4A7C15
@@ -252,21 +255,20 @@ def _shared(blocks: DataFrame, how: Levels, buckets: int) -> DataFrame:
 
 
 def _surroundings(docs: DataFrame, how: Levels) -> DataFrame:
-    """(key, doc, t1, at, part, busy): for each shared anchor, the bytes of the runs it stands for, and where they start."""
+    """(key, doc, t1, at, part): for each anchor in keys, the bytes of the runs it stands for, and where they start."""
 
     def run(batches):
         for batch in small(batches, 500):
-            want = np.unique(batch.column(3).flatten().to_numpy())
-            hot = np.unique(batch.column(4).flatten().to_numpy())  # a key shared in one text is shared in all
+            want = np.unique(batch.column(3).flatten().to_numpy())  # a key shared in one text is shared in all
             ids, t1 = batch.column(0).to_numpy(), batch.column(2).to_numpy()
             for own, first, last, key, data, begins in _anchored(_bytes(batch.column(1).to_pylist()), how):
                 key = key.astype(np.int64)
                 pick = np.flatnonzero(want[np.minimum(np.searchsorted(want, key), len(want) - 1)] == key)
                 own, first, buffer = own[pick], first[pick], data.tobytes()
                 parts = [buffer[a:b] for a, b in zip(first.tolist(), (last[pick] + how.span).tolist(), strict=True)]
-                yield pa.RecordBatch.from_arrays([pa.array(key[pick]), pa.array(ids[own]), pa.array(t1[own]), pa.array(first - begins[pick]), pa.array(parts, pa.binary()), pa.array(np.isin(key[pick], hot))], ["key", "doc", "t1", "at", "part", "busy"])
+                yield pa.RecordBatch.from_arrays([pa.array(key[pick]), pa.array(ids[own]), pa.array(t1[own]), pa.array(first - begins[pick]), pa.array(parts, pa.binary())], ["key", "doc", "t1", "at", "part"])
 
-    return through(docs.select("doc_id", "text", "t1", "keys", "hots"), run, "key long, doc long, t1 long, at long, part binary, busy boolean")
+    return through(docs.select("doc_id", "text", "t1", "keys"), run, "key long, doc long, t1 long, at long, part binary")
 
 
 def _compare(how: Levels):
@@ -318,16 +320,32 @@ def _compare(how: Levels):
     return run
 
 
-def _compare_hot(rows: DataFrame, how: Levels) -> DataFrame:
-    """The same for keys of very many documents: equal surroundings are one row, and runs meet in aggregations only."""
-    folded = rows.groupBy("key", "part").agg(F.min("doc").alias("doc"))
-    runs = folded.select("key", "part", "doc", F.explode(F.expr(f"sequence(1, length(part) - {how.span - 1})")).alias("i"))
+def _meet(rows: DataFrame, known: DataFrame, on: list[str], how: Levels) -> DataFrame:
+    """rows joined with known(on, n, ...), a written table: its entries of largest n are broadcast, so the rows of a frequent
+    one stay where they are; all others, none of them frequent, meet their rows in a shuffle."""
+    if known.limit(how.broadcast_parts + 1).count() <= how.broadcast_parts:
+        return rows.join(F.broadcast(known), on)
+    often = F.broadcast(known.orderBy(F.desc("n"), *on).limit(how.broadcast_parts))
+    rest = [x.join(F.broadcast(often.select(*on)), on, "left_anti") for x in (rows, known)]
+    return rows.join(often, on).unionByName(rest[0].join(rest[1], on))
+
+
+def _compare_hot(rows: DataFrame, how: Levels, scratch: Scratch) -> DataFrame:
+    """The same for keys of very many documents: equal surroundings are one row, and runs meet in aggregations only. Runs that
+    follow each other and are first met in the same document make one stretch."""
+    folded = rows.groupBy("key", "part").agg(F.min("doc").alias("low"), F.max("doc").alias("high"), F.count("*").alias("m"))
+    runs = folded.select("key", "part", "low", "high", "m", F.explode(F.expr(f"sequence(1, length(part) - {how.span - 1})")).alias("i"))
     runs = runs.withColumn("run", F.xxhash64(F.expr(f"substring(part, i, {how.span})")))
-    least = runs.groupBy("key", "run").agg(F.min("doc").alias("least"))
-    known = runs.join(least, ["key", "run"]).groupBy("key", "part").agg(F.collect_list(F.struct("i", "least")).alias("runs"))
-    met = rows.join(known, ["key", "part"]).select("doc", "t1", "at", F.explode(F.filter("runs", lambda r: r["least"] < F.col("doc"))).alias("r"))
-    lo = F.col("at") + F.col("r.i") - 1
-    return met.select("doc", "t1", lo.alias("lo"), (lo + how.span).alias("hi"))
+    least = runs.groupBy("key", "run").agg(F.min("low").alias("least"), F.max("high").alias("most"), F.count("*").alias("n"))
+    least = scratch.write(least.where("least < most").select("key", "run", "least", "n"), "runs")
+    met = _meet(runs.select("key", "part", "m", "i", "run"), least, ["key", "run"], how)
+    known = met.groupBy("key", "part").agg(F.max("m").alias("n"), F.array_sort(F.collect_list(F.struct("i", "least"))).alias("r"))
+    apart = "r[k{0}1].least <> x.least or abs(r[k{0}1].i - x.i) > 1"
+    first = f"filter(r, (x, k) -> k = 0 or {apart.format('-')})"
+    last = f"filter(r, (x, k) -> k = size(r) - 1 or {apart.format('+')})"
+    known = scratch.write(known.select("key", "part", "n", F.expr(f"zip_with({first}, {last}, (a, b) -> struct(a.i as lo, b.i as hi, a.least as least))").alias("runs")), "known")
+    found = _meet(rows, known, ["key", "part"], how).select("doc", "t1", "at", F.explode(F.filter("runs", lambda r: r["least"] < F.col("doc"))).alias("r"))
+    return found.select("doc", "t1", (F.col("at") + F.col("r.lo") - 1).alias("lo"), (F.col("at") + F.col("r.hi") - 1 + how.span).alias("hi"))
 
 
 def removed(docs: DataFrame, how: Levels = Levels()) -> tuple[DataFrame, DataFrame]:  # noqa: B008
@@ -346,19 +364,18 @@ def removed(docs: DataFrame, how: Levels = Levels()) -> tuple[DataFrame, DataFra
     number = F.size(F.filter(F.array(*map(F.lit, bounds)).cast("array<long>"), lambda x: x < F.col("doc_id"))) if bounds else F.lit(0)
     buckets = 4 * parts_of(docs)  # a task holds one at a time, and small batches cost the engine less memory
     pairs = _shared(_sampled(unique.withColumn("batch", number), how, buckets), how, buckets)
-    owned = scratch.write(pairs.groupBy("doc").agg(F.collect_list("key").alias("keys"), F.collect_list(F.when(F.col("busy"), F.col("key"))).alias("hots")), "owned")
+    owned = scratch.write(pairs.groupBy("doc").agg(F.collect_list(F.when(~F.col("busy"), F.col("key"))).alias("keys"), F.collect_list(F.when(F.col("busy"), F.col("key"))).alias("hots")), "owned")
     spark.sparkContext._jvm.System.gc()  # lets Spark's cleaner delete the shuffle files of the steps above
 
-    around = _surroundings(unique.join(owned.withColumnRenamed("doc", "doc_id"), "doc_id"), how)
-
-    def compared(x):
-        return through(x.drop("busy").repartition(parts_of(docs), "key").sortWithinPartitions("key"), _compare(how), "doc long, t1 long, lo long, hi long")
+    def owners(kind):
+        return owned.where(F.size(kind) > 0).select(F.col("doc").alias("doc_id"), F.col(kind).alias("keys"))
 
-    if owned.where(F.size("hots") > 0).isEmpty():
-        found = compared(around)
-    else:
-        around = scratch.write(around, "around")
-        found = compared(around.where("not busy")).unionByName(_compare_hot(around.where("busy").drop("busy"), how))
+    around = _surroundings(unique.join(owners("keys"), "doc_id"), how)
+    found = through(around.repartition(parts_of(docs), "key").sortWithinPartitions("key"), _compare(how), "doc long, t1 long, lo long, hi long")
+    hot = owners("hots")
+    if not hot.isEmpty():
+        few = narrow_semi(unique, hot.select("doc_id"), "doc_id", how.broadcast_ids)
+        found = found.unionByName(_compare_hot(scratch.write(_surroundings(few.join(hot, "doc_id"), how), "around"), how, scratch))
     spans = found.groupBy("doc", "t1").agg(F.array_sort(F.collect_set(F.struct("lo", "hi"))).alias("cuts"))
     return rows, scratch.write(spans, "spans")
 

@@ -361,7 +361,7 @@ def _brute_removed(rows, span):
     return sorted(out)
 
 
-@pytest.mark.parametrize("how", [suffix_levels.Levels(), suffix_levels.Levels(batches=7, hot=2), suffix_levels.Levels(chunk_bytes=300, batches=1)])
+@pytest.mark.parametrize("how", [suffix_levels.Levels(), suffix_levels.Levels(batches=7, hot=2), suffix_levels.Levels(hot=2, broadcast_parts=3, broadcast_ids=1), suffix_levels.Levels(chunk_bytes=300, batches=1)])
 def test_repeated_passages_equal_brute_force(spark, how):
     rows = [r if r[0] != 1005 else (1005, "x " * 3000) for r in corpus()]
     got = sorted((-1 if r.doc_id is None else r.doc_id, r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in suffix_levels.digest(frame(spark, rows), how).collect())
