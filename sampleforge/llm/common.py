@@ -73,11 +73,13 @@ def small(batches, rows: int = 1000):
 class Scratch:
     """Tables written once to the shared folder, so that no later step or lost executor repeats the work.
 
-    Tables that the returned plan still reads stay until the driver's process ends; `drop` removes the others early.
+    Tables that the returned plan still reads stay until the driver's process ends; `drop` removes the others early. With
+    `own_shuffles` the shuffle files of a table go as soon as it is written, not when the driver next collects garbage.
     """
 
-    def __init__(self, spark: SparkSession, name: str):
+    def __init__(self, spark: SparkSession, name: str, own_shuffles: bool = False):
         self.spark = spark
+        self.own_shuffles = own_shuffles
         self.root = f"{shared_root(spark)}/{name}-{uuid.uuid4().hex[:12]}"
         self.count = 0
         atexit.register(self.drop)
@@ -85,7 +87,15 @@ class Scratch:
     def write(self, df: DataFrame, name: str = "t") -> DataFrame:
         self.count += 1
         path = f"{self.root}/{self.count:03d}-{name}"
-        df.write.mode("overwrite").parquet(path)
+        conf, key = self.spark.conf, "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+        before = conf.get(key, None)
+        try:
+            if self.own_shuffles:
+                conf.set(key, "true")
+            df.write.mode("overwrite").parquet(path)
+        finally:
+            if self.own_shuffles:
+                conf.set(key, before) if before is not None else conf.unset(key)
         out = self.spark.read.schema(df.schema).parquet(path)
         out._scratch_path = path
         return out

@@ -351,7 +351,7 @@ def _compare_hot(rows: DataFrame, how: Levels, scratch: Scratch) -> DataFrame:
 def removed(docs: DataFrame, how: Levels = Levels()) -> tuple[DataFrame, DataFrame]:  # noqa: B008
     """(rows, spans): rows are docs as (doc_id, text, t1, t2, copy) and spans (doc, t1, cuts) the stretches that go."""
     spark = docs.sparkSession
-    scratch = Scratch(spark, "suffix")
+    scratch, steps = Scratch(spark, "suffix", own_shuffles=True), Scratch(spark, "suffix-steps", own_shuffles=True)
     rows = _named(docs)
     least = rows.select("doc_id", "t1", "t2").groupBy("t1", "t2").agg(F.min("doc_id").alias("least"), F.max("doc_id").alias("most")).where("least < most").select("t1", "t2", "least")
     least = scratch.write(least, "copies")
@@ -364,8 +364,7 @@ def removed(docs: DataFrame, how: Levels = Levels()) -> tuple[DataFrame, DataFra
     number = F.size(F.filter(F.array(*map(F.lit, bounds)).cast("array<long>"), lambda x: x < F.col("doc_id"))) if bounds else F.lit(0)
     buckets = 4 * parts_of(docs)  # a task holds one at a time, and small batches cost the engine less memory
     pairs = _shared(_sampled(unique.withColumn("batch", number), how, buckets), how, buckets)
-    owned = scratch.write(pairs.groupBy("doc").agg(F.collect_list(F.when(~F.col("busy"), F.col("key"))).alias("keys"), F.collect_list(F.when(F.col("busy"), F.col("key"))).alias("hots")), "owned")
-    spark.sparkContext._jvm.System.gc()  # lets Spark's cleaner delete the shuffle files of the steps above
+    owned = steps.write(pairs.groupBy("doc").agg(F.collect_list(F.when(~F.col("busy"), F.col("key"))).alias("keys"), F.collect_list(F.when(F.col("busy"), F.col("key"))).alias("hots")), "owned")
 
     def owners(kind):
         return owned.where(F.size(kind) > 0).select(F.col("doc").alias("doc_id"), F.col(kind).alias("keys"))
@@ -375,9 +374,11 @@ def removed(docs: DataFrame, how: Levels = Levels()) -> tuple[DataFrame, DataFra
     hot = owners("hots")
     if not hot.isEmpty():
         few = narrow_semi(unique, hot.select("doc_id"), "doc_id", how.broadcast_ids)
-        found = found.unionByName(_compare_hot(scratch.write(_surroundings(few.join(hot, "doc_id"), how), "around"), how, scratch))
+        found = found.unionByName(_compare_hot(steps.write(_surroundings(few.join(hot, "doc_id"), how), "around"), how, steps))
     spans = found.groupBy("doc", "t1").agg(F.array_sort(F.collect_set(F.struct("lo", "hi"))).alias("cuts"))
-    return rows, scratch.write(spans, "spans")
+    spans = scratch.write(spans, "spans")
+    steps.drop()
+    return rows, spans
 
 
 def _union(cuts: list[tuple[int, int]]) -> list[tuple[int, int]]:
